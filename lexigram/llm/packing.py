@@ -151,8 +151,7 @@ def cut_pieces(docs: DataFrame, capacity: int = 4096, vocabulary: str | None = N
         code, pid = encoder(vocabulary, end_id), TaskContext.get().partitionId()
         for batch in batches:
             rows = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                coded = code.encode(text)
+            for doc_id, coded in zip(batch.column(0).to_pylist(), code.encode_all(batch.column(1).to_pylist()), strict=True):
                 for piece, at in enumerate(range(0, len(coded), 4 * capacity)):
                     own = coded[at : at + 4 * capacity]
                     rows.append((pid, doc_id, piece, at // 4, len(own) // 4, zlib.crc32(own), *([np.frombuffer(own, "<u4").tolist()] if with_ids else [])))

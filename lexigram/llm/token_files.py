@@ -19,6 +19,8 @@ an empty table gives a store without parts.
 from __future__ import annotations
 
 import json
+import os
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -30,8 +32,8 @@ from pyspark.sql import functions as F
 
 from lexigram.llm.shared import Store, bounded_batches, scratch, table, text_or_empty
 
-#: Entries that a worker's memo of encoded words holds before it starts anew; bounds memory, never results.
-MEMO_WORDS = 300_000
+#: Entries of a generation of a worker's memo of encoded words; two are kept, which bounds memory (about 250 MB), never results.
+MEMO_WORDS = 700_000
 _ENCODERS: dict[tuple[str, int], WordMemoEncoder] = {}
 
 
@@ -42,36 +44,72 @@ def default_vocabulary() -> str:
 
 
 class WordMemoEncoder:
-    """Encodes texts with a tokenizer whose pre-tokenizer drops white space and never joins across it.
+    """Encodes texts with a tokenizer whose pre-tokenizer drops white space, never joins across it, and whose normaliser lower-cases.
 
-    Such a tokenizer gives the ids of a text as the ids of its parts between ASCII white space, so each distinct part
-    is encoded by the library once and remembered. For other tokenizers pass ``by_word=False``: whole texts go to the library.
+    Such a tokenizer gives the ids of a text as the ids of its parts between ASCII white space, so each distinct part is encoded by the
+    library once and remembered. Parts that are Latin letters only, for which normalising is lower-casing, go straight to the library's
+    model; a comma or full stop after such a part is an id of its own. All others go through the library's whole pipeline.
+    For other tokenizers pass ``by_word=False``: whole texts go to the library.
     """
 
     def __init__(self, path: str, end_id: int | None = 1, by_word: bool = True):
         from tokenizers import Tokenizer
+        from tokenizers.pre_tokenizers import ByteLevel
 
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # the executor's cores are dealt out by Spark
         self.tokenizer = Tokenizer.from_file(path)
-        self.end = b"" if end_id is None else np.array([end_id], "<u4").tobytes()
+        self.end = b"" if end_id is None else struct.pack("<I", end_id)
         self.by_word = by_word
         self.memo: dict[bytes, bytes] = {}
+        self.older: dict[bytes, bytes] = {}
+        self.packed = [struct.pack("<I", i) for i in range(self.tokenizer.get_vocab_size())]
+        level = ByteLevel(add_prefix_space=False, use_regex=False)
+        #: the model's letters for the bytes of two-byte Latin letters, by letter
+        self.letters = {c: level.pre_tokenize_str(chr(c))[0][0] for c in range(0xC0, 0x250)}
 
-    def _learn(self, words: list[bytes]) -> None:
+    def _library(self, words: list[bytes]) -> None:
         coded = self.tokenizer.encode_batch_fast([w.decode() for w in words], add_special_tokens=False)
-        self.memo.update(zip(words, (np.array(c.ids, "<u4").tobytes() for c in coded), strict=True))
+        self.memo.update((w, b"".join([self.packed[i] for i in c.ids])) for w, c in zip(words, coded, strict=True))
+
+    def _learn(self, words: set[bytes]) -> None:
+        memo, older, packed, model, rest = self.memo, self.older, self.packed, self.tokenizer.model, []
+        self._library([b",", b"."])
+        ends = {x: memo[x] for x in (b",", b".")}
+        for w in words:
+            if w in older:
+                memo[w] = older[w]
+                continue
+            end = ends.get(w[-1:])
+            core = w[:-1] if end else w
+            ids = memo.get(core) if end else None
+            if ids is None:
+                if core.isalpha():  # ASCII letters
+                    ids = b"".join([packed[t.id] for t in model.tokenize(core.decode())])
+                elif (s := core.decode()).isalpha() and max(s) < "\u0250" and "\u0130" not in s:
+                    ids = b"".join([packed[t.id] for t in model.tokenize(s.lower().translate(self.letters))])
+                else:
+                    rest.append(w)
+                    continue
+            memo[w] = ids + end if end else ids
+        self._library(rest)
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """Ids of whole texts, each with the end id, as little-endian 32-bit integers."""
+        if not self.by_word:
+            whole = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
+            return [np.array(c.ids, "<u4").tobytes() + self.end for c in whole]
+        # lower case first, for fewer distinct words, unless that could make up a special token
+        parts = [(data if b"<|" in data else data.lower()).split() for data in (t.encode() for t in texts)]
+        if len(self.memo) > MEMO_WORDS:
+            self.memo, self.older = {}, self.memo
+        new = set().union(*parts).difference(self.memo)
+        if new:
+            self._learn(new)
+        look = self.memo.__getitem__
+        return [b"".join(map(look, words)) + self.end for words in parts]
 
     def encode(self, text: str) -> bytes:
-        """Ids of a whole text, end id included, as little-endian 32-bit integers."""
-        if not self.by_word:
-            return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes() + self.end
-        words, memo = text.encode().split(), self.memo
-        try:
-            return b"".join(map(memo.__getitem__, words)) + self.end
-        except KeyError:
-            if len(memo) > MEMO_WORDS:
-                memo.clear()
-            self._learn([w for w in dict.fromkeys(words) if w not in memo])
-            return b"".join(map(memo.__getitem__, words)) + self.end
+        return self.encode_all([text])[0]
 
 
 def encoder(path: str, end_id: int | None) -> WordMemoEncoder:
@@ -100,10 +138,10 @@ def write_token_files(docs: DataFrame, uri: str | None = None, vocabulary: str |
         code, store, pid = encoder(vocabulary, end_id), Store(uri), TaskContext.get().partitionId()
         offsets, ids, nulls, own, out, name = [0], [], [], None, None, f"part-{pid:05d}"
         for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for doc_id, ids32 in zip(batch.column(0).to_pylist(), code.encode_all(batch.column(1).to_pylist()), strict=True):
                 if out is None:
                     own, out = store.private(f"{name}.bin")
-                coded = np.frombuffer(code.encode(text), "<u4")
+                coded = np.frombuffer(ids32, "<u4")
                 out.write(coded.astype(width).tobytes())
                 offsets.append(offsets[-1] + len(coded))
                 ids.append(doc_id or 0)
