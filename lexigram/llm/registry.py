@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
-from lexigram.llm import packing, token_files
+from lexigram.llm import mixing, mpeg, order_minhash, packing, pseudonyms, token_files, toxicity, warc
 
 
 def queries() -> dict:
     return {
         "op1_token_files": token_files.op1_token_files,
+        "op2_toxicity": toxicity.op2_toxicity,
+        "op3_source_mixing": mixing.op3_source_mixing,
+        "op4_order_minhash": order_minhash.op4_order_minhash,
+        "op5_warc": warc.op5_warc,
+        "op6_mpeg_audio": mpeg.op6_mpeg_audio,
+        "op7_pseudonyms": pseudonyms.op7_pseudonyms,
         "op10_best_fit_packing": packing.op10_best_fit_packing,
     }
 
