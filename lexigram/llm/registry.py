@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from lexigram.llm import mixing, mpeg, order_minhash, packing, pseudonyms, token_files, toxicity, warc
+from lexigram.llm import chosen_path, mixing, mpeg, order_minhash, packing, ppm, pseudonyms, token_files, toxicity, warc
 
 
 def queries() -> dict:
@@ -14,6 +14,8 @@ def queries() -> dict:
         "op5_warc": warc.op5_warc,
         "op6_mpeg_audio": mpeg.op6_mpeg_audio,
         "op7_pseudonyms": pseudonyms.op7_pseudonyms,
+        "op8_chosen_path_join": chosen_path.op8_chosen_path_join,
+        "op9_ppm_scores": ppm.op9_ppm_scores,
         "op10_best_fit_packing": packing.op10_best_fit_packing,
     }
 
