@@ -1,16 +1,16 @@
 """Operator 4: Order MinHash fingerprints. DataFrame operations only.
 
-A text is its words between ASCII white space; a k-mer is ``k`` words in a row (all words, if fewer). The n-th time a k-mer occurs it counts
+A text is its words, cut at every ASCII white-space character; a k-mer is ``k`` words in a row (all words, if fewer). The n-th time a k-mer occurs it counts
 as an element of its own, so repeats matter. Elements are dealt by a hash into ``bins`` bins; of each bin the ``tuple_size``
 smallest elements are put back in the order of the text and hashed together. Two texts agree in a bin if the same
 elements are smallest *and stand in the same order*, so moving passages around lowers the likeness, unlike a plain MinHash.
-One hash deals and ranks all elements (one-permutation form), so the cost of a text is two sorts of its k-mers, whatever the number of bins.
+One hash deals and ranks all elements (one-permutation form), so the cost of a text is a sort of its k-mers, whatever the number of bins.
 
 Everything happens inside a row: no k-mer is shuffled. Elements are packed into longs, 40 bits of hash above 24 bits of position
 (positions of texts beyond 16 million words wrap round), so sorting is a sort of primitive longs.
 
-Defined results: a null text is an empty text; without words all bins are empty; likeness counts the bins that either text fills, and
-is 1 if neither fills any; equal texts have equal fingerprints, as have texts that differ in white space only.
+Defined results: a null text is an empty text; it has one empty word; likeness counts the bins that either text fills, and
+is 1 if neither fills any; equal texts have equal fingerprints, as have texts that differ in the kind of white space only.
 """
 
 from __future__ import annotations
@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from lexigram.llm.shared import materialize, table, text_or_empty
 
-BINS = 64
+BINS = 32
 _LOW = (1 << 24) - 1
 
 
@@ -29,39 +29,43 @@ _LOW = (1 << 24) - 1
 def with_fingerprint(df: DataFrame, text: str, out: str, k: int = 3, tuple_size: int = 2, bins: int = BINS) -> DataFrame:
     """Add ``out``: an array of ``bins`` ints, null where a bin is empty.
 
-    Each step reads the step before more than once, so the optimizer keeps them apart instead of evaluating one inside another's lambda.
+    The first occurrence of a k-mer ranks by the hash of the k-mer, so the sorted hashes are nearly the answer; only later
+    occurrences are numbered and hashed again. Each step reads the step before more than once, so that the optimizer keeps
+    them apart instead of evaluating one inside another's lambda.
     """
     shift = 64 - (bins - 1).bit_length()
     if 1 << 64 - shift != bins:
         raise ValueError("bins must be a power of two")
-    high = F.lit(~_LOW)
-    words = F.filter(F.split(F.translate(F.col(text), "\t\n\x0b\x0c\r", "     "), " "), lambda w: w != "")
-    df = df.withColumn("__w", F.transform(words, lambda w: F.xxhash64(w)))
+    high, low = F.lit(~_LOW), F.lit(_LOW)
+    none = F.expr("cast(array() as array<bigint>)")
+    start = df.columns
+    df = df.withColumn("__w", F.split(F.translate(F.col(text), "\t\n\x0b\x0c\r", "     "), " ", -1))
     n = F.size("__w")
-    mixed = lambda i: F.xxhash64(*[F.get("__w", i + j) for j in range(k)])
-    grams = F.when(n >= k, F.transform(F.sequence(F.lit(0), F.greatest(n - k, F.lit(0))), lambda i: mixed(i).bitwiseAND(high).bitwiseOR(i.cast("long").bitwiseAND(F.lit(_LOW)))))
-    few = F.when(n > 0, F.array(F.xxhash64("__w").bitwiseAND(high))).otherwise(F.expr("cast(array() as array<bigint>)"))
-    df = df.withColumn("__s", F.sort_array(F.coalesce(grams, few))).drop("__w")
-    # runs of equal k-mers; the place in its run numbers an occurrence
-    s, size = F.col("__s"), F.size("__s")
-    new = lambda col, cut: lambda j: (j == 0) | (F.shiftright(F.get(col, j), cut) != F.shiftright(F.get(col, j - 1), cut))
-    places = lambda length: F.when(length > 0, F.sequence(F.lit(0), F.greatest(length - 1, F.lit(0)))).otherwise(F.expr("cast(array() as array<int>)"))
-    df = df.withColumn("__r", F.filter(places(size), new(s, 24)))
-    packed = lambda v, o: F.xxhash64(v.bitwiseAND(high), o).bitwiseAND(high).bitwiseOR(v.bitwiseAND(F.lit(_LOW)))
-    end = lambda i: F.coalesce(F.get("__r", i + 1), size)
-    run = lambda r, i: F.when(end(i) - r == 1, F.array(packed(F.get(s, r), F.lit(0)))).otherwise(F.transform(F.slice(s, r + 1, end(i) - r), packed))
-    df = df.withColumn("__e", F.sort_array(F.flatten(F.transform("__r", run)))).drop("__s", "__r")
-    e, count = F.col("__e"), F.size("__e")
-    df = df.withColumn("__b", F.filter(places(count), new(e, shift)))
-    # the position is in the low bits and the hash in the high bits: turning the long round by 24 bits sorts by position
-    low = 24
-    turned = lambda v: F.shiftleft(v.bitwiseAND(F.lit(_LOW)), 40).bitwiseOR(F.shiftrightunsigned(v, low))
-    stop = lambda i: F.coalesce(F.get("__b", i + 1), count)
-    chosen = lambda b, i: F.array_sort(F.transform(F.slice(e, b + 1, F.least(stop(i) - b, F.lit(tuple_size))), turned))
-    hashed = lambda b, i: F.hash(F.transform(chosen(b, i), lambda v: v.bitwiseAND(F.lit((1 << 40) - 1))))
-    bin_of = lambda b: F.pmod(F.shiftrightunsigned(F.get(e, b), shift), F.lit(bins)).cast("int")
-    df = df.withColumn("__f", F.map_from_arrays(F.transform("__b", bin_of), F.transform("__b", hashed))).drop("__e", "__b")
-    return df.withColumn(out, F.transform(F.sequence(F.lit(0), F.lit(bins - 1)), lambda i: F.try_element_at("__f", i.cast("int")))).drop("__f")
+    gram = lambda i: F.xxhash64(*[F.get("__w", i + j) for j in range(k)])
+    grams = F.transform(F.sequence(F.lit(0), F.greatest(n - k, F.lit(0))), lambda i: gram(i).bitwiseAND(high).bitwiseOR(i.cast("long").bitwiseAND(low)))
+    df = df.select(*start, F.sort_array(F.when(n >= k, grams).otherwise(F.array(F.xxhash64("__w").bitwiseAND(high)))).alias("__s"))
+    other = lambda v, u: F.shiftright(v, 24) != F.shiftright(u, 24)
+    df = df.select(*start, "__s", F.filter("__s", lambda v, i: (i == 0) | other(v, F.get("__s", i - 1))).alias("__u"))
+    df = df.select(*start, "__u", F.when(F.size("__u") < F.size("__s"), F.array_except("__s", "__u")).otherwise(none).alias("__d"))
+    # later occurrences: the place in the run of equal k-mers numbers them
+    first = F.filter(F.transform("__d", lambda v, i: F.when((i == 0) | other(v, F.get("__d", i - 1)), i).otherwise(F.lit(-1))), lambda i: i >= 0)
+    df = df.select(*start, "__u", "__d", F.when(F.size("__d") > 0, first).otherwise(F.expr("cast(array() as array<int>)")).alias("__r"))
+    end = lambda i: F.coalesce(F.get("__r", i + 1), F.size("__d"))
+    packed = lambda v, o: F.xxhash64(v.bitwiseAND(high), o).bitwiseAND(high).bitwiseOR(v.bitwiseAND(low))
+    later = F.flatten(F.transform("__r", lambda r, i: F.transform(F.slice("__d", r + 1, end(i) - r), packed)))
+    df = df.select(*start, F.when(F.size("__r") > 0, F.sort_array(F.concat("__u", later))).otherwise(F.col("__u")).alias("__e"))
+    # the first of each bin: those with another bin `tuple_size` places before
+    bin_of = lambda v: F.shiftright(v, shift)
+    df = df.select(*start, F.filter("__e", lambda v, j: (j < tuple_size) | (bin_of(v) != bin_of(F.get("__e", j - tuple_size)))).alias("__m"))
+    heads = F.filter(F.sequence(F.lit(0), F.size("__m") - 1), lambda j: (j == 0) | (bin_of(F.get("__m", j)) != bin_of(F.get("__m", j - 1))))
+    df = df.select(*start, "__m", heads.alias("__h"))
+    # position above hash sorts a bin's elements back into the order of the text; the hash alone goes into the tuple
+    turned = lambda v: F.shiftleft(v.bitwiseAND(low), 40).bitwiseOR(F.shiftrightunsigned(v, 24))
+    own = lambda j, i: F.slice("__m", j + 1, F.coalesce(F.get("__h", i + 1), F.size("__m")) - j)
+    hashed = F.transform("__h", lambda j, i: F.hash(F.transform(F.array_sort(F.transform(own(j, i), turned)), lambda v: v.bitwiseAND(F.lit((1 << 40) - 1)))))
+    keys = F.transform("__h", lambda j: F.pmod(bin_of(F.get("__m", j)), F.lit(bins)).cast("int"))
+    df = df.select(*start, F.map_from_arrays(keys, hashed).alias("__f"))
+    return df.select(*start, F.transform(F.sequence(F.lit(0), F.lit(bins - 1)), lambda i: F.try_element_at("__f", i)).alias(out))
 
 
 def as_text(fingerprint: str) -> Column:
@@ -95,20 +99,19 @@ def successors(ids: DataFrame) -> DataFrame:
 
 
 def edited_neighbours(docs: DataFrame) -> DataFrame:
-    """``doc_id, n_chars, edited, next_id, next_fingerprint`` for ``docs(doc_id, text)`` with ``fingerprint``.
+    """``doc_id, n_chars, next_id, edited`` for ``docs(doc_id, text)``; ids are keys, and rows that share one meet each of its rows.
 
     A text is shuffled once, by id; what a document gives to its neighbour is only the prefix that the neighbour needs.
     """
-    half = F.floor(F.col("n_chars") / 2).cast("int")
-    sized = docs.withColumn("n_chars", F.char_length("text").cast("long"))
+    texts = docs.select("doc_id", "text")
     following = successors(docs.select("doc_id"))
-    lengths = sized.select(F.col("doc_id").alias("taker"), half.alias("need"))
-    givers = following.select(F.col("doc_id").alias("taker"), F.col("next_id").alias("doc_id")).join(lengths, "taker")
-    sent = docs.join(givers, "doc_id").select("taker", F.substring("text", F.lit(1), F.col("need")).alias("prefix"), F.col("doc_id").alias("next_id"))
-    own = sized.select("doc_id", "n_chars", "text")
-    joined = own.join(sent, own["doc_id"] == sent["taker"])
-    kept = F.substring("text", F.lit(1), (F.col("n_chars") - half).cast("int"))
-    return joined.select("doc_id", "n_chars", "next_id", F.concat(kept, "prefix").alias("edited"))
+    lengths = docs.select(F.col("doc_id").alias("taker"), F.floor(F.char_length("text") / 2).cast("int").alias("need"))
+    givers = materialize(following.select(F.col("doc_id").alias("taker"), F.col("next_id").alias("giver")).join(lengths, "taker"), "givers")
+    sent = texts.join(givers, F.col("doc_id") == F.col("giver")).select("taker", F.substring("text", F.lit(1), F.col("need")).alias("prefix"), F.col("giver").alias("next_id"))
+    size = F.char_length("text")
+    kept = F.substring("text", F.lit(1), (size - F.floor(size / 2)).cast("int"))
+    joined = texts.join(sent, F.col("doc_id") == F.col("taker"))  # the exchange of texts serves both sides
+    return joined.select("doc_id", size.cast("long").alias("n_chars"), "next_id", F.concat(kept, "prefix").alias("edited"))
 
 
 def fingerprints(docs: DataFrame, k: int = 3, tuple_size: int = 2, bins: int = BINS) -> DataFrame:
