@@ -327,7 +327,7 @@ def sorted_saving(spark: SparkSession, sf_dir: str) -> DataFrame:
 _POINTERS_SQL = "SELECT count(*) * length(bin(CAST(sum(n_bytes) AS BIGINT) - 1)) AS pointer_bits FROM (" + with_(lex_sql(), select="SELECT n_bytes FROM lex") + ")"
 
 
-@register("vs_pointer_array", f"SELECT n, total_bits, pointer_bits FROM ({index_size_sql(2, 16, 'doubling', 'sorted')}), ({_POINTERS_SQL})")
+@register("vs_pointer_array", f"SELECT s.n, s.total_bits, p.pointer_bits FROM ({index_size_sql(2, 16, 'doubling', 'sorted')}) s, ({_POINTERS_SQL}) p")
 def vs_pointer_array(spark: SparkSession, sf_dir: str) -> DataFrame:
     words = lexicon(spark, sf_dir, "sorted")
     totals = measures.lexicon_totals(words)
