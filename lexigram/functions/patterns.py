@@ -63,7 +63,7 @@ def pattern_grams(patterns: DataFrame, n: int, skip_prefix: bool = False) -> Dat
 
 # Single patterns, on the driver.
 
-_PART = re.compile(r"\\(.)|\[([^\]]+)\]|(\*)|(.)", re.S)
+_PART = re.compile(r"\\([*\[])|\[([^\]]+)\]|(\*)|(.)", re.S)
 
 
 def parse(pattern: str) -> list[list[frozenset[str]]]:
