@@ -120,8 +120,8 @@ def solve_multipliers(sizes: DataFrame, sources: DataFrame, cap: float = 3.0, to
 def copies_by_diffusion(rated: DataFrame, cap: float = 3.0) -> DataFrame:
     """Whole ``copies`` for ``rated(doc_id, source, size, rate, n_docs)``.
 
-    Buckets are dealt by a hash of the id; within one, documents go longest first and each takes the number of
-    copies that leaves the smaller error in tokens.
+    Buckets are dealt by a hash of the id; within one, documents go longest first and each takes the number of copies that leaves
+    the smallest error in tokens, among the rate rounded either way and one copy more or less.
     """
     buckets = F.greatest(F.ceil(F.col("n_docs") / F.lit(BUCKET)), F.lit(1))
     keyed = rated.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "size"), buckets))
@@ -133,7 +133,7 @@ def copies_by_diffusion(rated: DataFrame, cap: float = 3.0) -> DataFrame:
         owed = state["error"] + r["rate"] * r["size"]
         whole = F.floor(r["rate"])
         n = F.when(r["size"] == 0, F.greatest(whole, F.lit(0))).otherwise(F.least(F.greatest(F.round(owed / r["size"]), F.lit(0)), F.lit(int(cap))))
-        n = F.least(F.greatest(n, whole), F.ceil(r["rate"])).cast("int")
+        n = F.least(F.greatest(n, whole - 1, F.lit(0)), F.ceil(r["rate"]) + 1, F.lit(int(cap))).cast("int")
         return F.struct((owed - n * r["size"]).cast("double").alias("error"), F.concat(state["copies"], F.array(n)).alias("copies"))
 
     folded = grouped.select("source", F.explode(F.arrays_zip("rows", F.aggregate("rows", start, take)["copies"].alias("copies"))).alias("p"))

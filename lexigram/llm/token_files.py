@@ -20,6 +20,7 @@ from __future__ import annotations
 
 import json
 import os
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -34,6 +35,8 @@ from lexigram.llm.shared import Store, bounded_batches, scratch, table, text_or_
 
 #: Entries of a generation of a worker's memo of encoded words; two are kept, which bounds memory (about 250 MB), never results.
 MEMO_WORDS = 700_000
+#: Latin letters that are their own composed form and lower-case one by one.
+LATIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+").fullmatch
 _ENCODERS: dict[tuple[str, int], WordMemoEncoder] = {}
 
 
@@ -81,15 +84,16 @@ class WordMemoEncoder:
                 continue
             end = ends.get(w[-1:])
             core = w[:-1] if end else w
+            if core.isalpha():  # ASCII letters
+                plain = core.decode().lower()
+            elif LATIN(s := core.decode()):
+                plain = s.lower().translate(self.letters)
+            else:
+                rest.append(w)
+                continue
             ids = memo.get(core) if end else None
             if ids is None:
-                if core.isalpha():  # ASCII letters
-                    ids = b"".join([packed[t.id] for t in model.tokenize(core.decode())])
-                elif (s := core.decode()).isalpha() and max(s) < "\u0250" and "\u0130" not in s:
-                    ids = b"".join([packed[t.id] for t in model.tokenize(s.lower().translate(self.letters))])
-                else:
-                    rest.append(w)
-                    continue
+                ids = b"".join([packed[t.id] for t in model.tokenize(plain)])
             memo[w] = ids + end if end else ids
         self._library(rest)
 

@@ -1,0 +1,76 @@
+import hashlib
+import re
+from datetime import date
+
+import pytest
+from pyspark.sql import functions as F
+
+from lexigram.llm import pseudonyms as ps
+from tests.conftest import SF
+
+
+def luhn(s):
+    digits = [int(c) for c in reversed(s)]
+    return sum(d if i % 2 == 0 else d * 2 - 9 * (d > 4) for i, d in enumerate(digits)) % 10 == 0
+
+
+def brute_feistel(symbols, radices, key, kind):
+    v = list(symbols)
+    mid = len(v) // 2
+    for r in range(ps.ROUNDS):
+        first = r % 2 == 0
+        other = v[mid:] if first else v[:mid]
+        seed = "|".join([key, kind, str(r), ",".join(map(str, other))])
+        v = [(x + int(hashlib.sha256(f"{seed}#{i}".encode()).hexdigest()[:12], 16)) % radices[i] if (i < mid) == first else x for i, x in enumerate(v)]
+    return v
+
+
+def test_feistel_against_brute_force_and_bijective(spark):
+    df = spark.range(10_000).select(F.array(*[(F.floor(F.col("id") / 10**p) % 10).cast("long") for p in range(4)]).alias("s"), F.array(*[F.lit(10).cast("long")] * 4).alias("r"))
+    rows = df.select("s", ps.feistel(F.col("s"), F.col("r"), "k", F.lit("x")).alias("f")).collect()
+    assert len({tuple(r.f) for r in rows}) == 10_000
+    assert all(list(r.f) == brute_feistel(r.s, [10] * 4, "k", "x") for r in rows[::97])
+
+
+VALUES = ["jane.doe+7@mail.example.com", "+1 (017) 555-7713", "+44 20 7946 0958"[:0] or "+4 (207) 946-0958", "97.51.17.173", "4111111111111111", "4111-1111-1111-1111", "378282246310005", "123-45-6789", "2021-02-28", "28/02/2021"]
+LEFT = ["4111111111111112", "2021-02-30", "31/02/2021", "1850-01-01", "999.1.1.1", "1.2.3", "v1.2.3.4.5", "12345", "a@b"]
+
+
+def test_formats_links_and_restoring(spark):
+    text = " ; ".join(VALUES + LEFT) + ' token = "0123456789abcdef0123" password=Hunter2x99'
+    docs = spark.createDataFrame([(1, text), (2, "again " + text)], "doc_id long, text string")
+    out = ps.pseudonymize(docs, "key").orderBy("doc_id").collect()
+    a, b = out[0].text, out[1].text
+    assert b == "again " + a
+    old, new = text.split(" ; "), a.split(" ; ")
+    for x, y in zip(old, new, strict=True):
+        if x in VALUES:
+            assert x != y and re.sub(r"[a-z]", "a", re.sub(r"\d+", "9", x)) == re.sub(r"[a-z]", "a", re.sub(r"\d+", "9", y))
+        elif x in LEFT:
+            assert x == y
+    assert all(luhn(re.sub(r"\D", "", y)) for y in new[4:7]) and len(new[5]) == 19
+    assert all(0 <= int(o) < 256 for o in new[3].split("."))
+    date.fromisoformat(new[8])
+    assert "0123456789abcdef0123" not in a and "Hunter2x99" not in a
+    assert out[0].kinds == ["address", "card", "date", "email", "phone", "secret", "ssn"] and out[0].n_values == len(VALUES) + 2
+    back = ps.pseudonymize(docs.sparkSession.createDataFrame([(r.doc_id, r.text) for r in out], "doc_id long, text string"), "key", restore=True).orderBy("doc_id").collect()
+    assert back[0].text == text
+    assert ps.pseudonymize(docs, "other").first().text != a
+
+
+def test_odd_rows(spark):
+    docs = spark.createDataFrame([(1, None, 3, "x"), (2, "", 3, "x"), (3, "no digits", 3, "x"), (4, "4111111111111111 " * 3000, 3, "x"), (4, "4111111111111111 " * 3000, 3, "x"), (None, "a.b@c.de", 3, "x")], "doc_id long, text string, n_values long, __new string")
+    out = ps.pseudonymize(docs.drop("__new"), "k").collect()
+    assert [r.n_values for r in out] == [0, 0, 0, 3000, 3000, 1] and out[0].text is None and out[2].text == "no digits" and out[3].text == out[4].text
+    assert ps.pseudonymize(docs.limit(0).drop("__new"), "k").count() == 0
+
+
+@pytest.mark.parametrize("pattern", [r"[\w.+-]+@[\w-]+\.[\w.]+", r"\+\d \(\d{3}\) \d{3}-\d{4}"])
+def test_nothing_is_left_in_the_documents(spark, pattern):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    new = {r.doc_id: r.text for r in ps.op7_pseudonyms(spark, SF).collect()}
+    for r in docs.collect():
+        found = re.findall(pattern, r.text or "")
+        assert all(v not in new[r.doc_id] for v in found)
+        if not re.search(r"[\d@]", r.text or ""):
+            assert new[r.doc_id] == r.text
