@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from lexigram.functions import codes, grams, patterns
 from lexigram.operators import baselines, blocks, measures, postings, search, sorted_lexicon, updates, workload
 from lexigram.operators import lexicon as lex
+from lexigram.plans import planner
 from lexigram.plans.storage import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -513,6 +514,19 @@ def repeat_query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lex.fetch(words, cands).where(F.col("word").rlike("(the).*\\1")).select("word")
 
 
+@register("planner_paths", with_(QUERY_SQL, "px AS (SELECT qid, kind, string_split(pattern, '*')[1] AS prefix FROM q)", pattern_grams_sql(3, skip_prefix=True), select="SELECT qid, CASE WHEN kind = 'full' THEN 'lookup' WHEN qid IN (SELECT qid FROM pg) THEN 'index' WHEN prefix <> '' THEN 'range' ELSE 'scan' END AS path FROM px"))
+def planner_paths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How each sample pattern is answered in a sorted lexicon."""
+    return queries(spark, sf_dir).select("qid", planner.path("pattern", 3, True).alias("path"))
+
+
+@register("planner_estimate", with_(lex_sql(), pairs_sql(3), QUERY_SQL, pattern_grams_sql(3), RANKED_SQL, select="SELECT qid, min(p) AS shortest, max(k) AS grams, least(min(p), (SELECT count(*) FROM lex)) AS words_at_most, min(p) + least(min(p), (SELECT count(*) FROM lex)) < (SELECT count(*) FROM lex) AS use_index FROM ranked GROUP BY qid"))
+def planner_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the shortest list says about the cost of each sample pattern."""
+    words = lexicon(spark, sf_dir)
+    return planner.estimate(queries(spark, sf_dir), postings.pairs(words, 3), 3, measures.lexicon_totals(words)[0])
+
+
 # Sorted lexicon.
 
 
