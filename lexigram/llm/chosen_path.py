@@ -6,8 +6,10 @@ Sets are the distinct five-word shingles of texts; equal texts are one set with
 2. A run starts with all sets in one node. A node samples tokens (each place with probability ``1 / (threshold * SIGNATURE)``, decided by a
    hash of the node, so all members agree without talking) and sends its members to a child per sampled token value. Children with one
    member are dropped, those with up to ``bucket`` members are brute-forced on their signatures, larger ones split further.
-   A node that is still large after ``depth`` splits holds sets that share most tokens; its members are linked to its least member.
-3. Runs are repeated in rounds until a round's links were known from earlier rounds but for a share of ``1 - recall``.
+   A large node that kept ``alike`` of its parent's members holds sets that share most tokens, which more splits would not part: members
+   that agree with its least member are linked to it and end there, the others are split on. So are all after ``depth`` splits.
+3. Runs are repeated in rounds, two at least, until of the texts that a round links by signatures that reach the threshold
+   at most a share of ``1 - recall`` had no link in earlier rounds.
 4. These links are candidates. Their connected components bound where true links can be; within each component all pairs are
    compared exactly on whole shingle sets, in blocks of bounded size, pruned by set size. That yields each set's exact number of
    links, and a spanning forest of true links, whose components are the classes.
@@ -36,6 +38,8 @@ from lexigram.llm.shingles import mix, shingle_sets, signatures
 SIGNATURE = 64
 #: Shingles that a block of the exact comparison holds.
 BLOCK = 1_000_000
+#: Bits of the map of members (4 MB).
+MARKS = 1 << 25
 _U = np.uint64
 
 
@@ -70,7 +74,7 @@ def _children(nodes: np.ndarray, sigs: np.ndarray, threshold: float) -> tuple[np
 
 
 def _first_split(sets: DataFrame, runs: range, threshold: float) -> DataFrame:
-    """``node, id`` for the children of the roots of these runs."""
+    """``node, id, parent`` for the children of the roots of these runs; ``parent`` is the size of the node split, here without bound."""
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -79,23 +83,24 @@ def _first_split(sets: DataFrame, runs: range, threshold: float) -> DataFrame:
             for run in runs:
                 root = mix(np.array([run + 1], np.uint64))
                 r, child = _children(np.broadcast_to(root, len(ids)), sigs, threshold)
-                yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r])], ["node", "id"])
+                yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r]), pa.array(np.full(len(r), 1 << 62))], ["node", "id", "parent"])
 
-    return sets.select("id", "signature").mapInArrow(split, "node long, id long")
+    return sets.select("id", "signature").mapInArrow(split, "node long, id long, parent long")
 
 
 def _next_split(members: DataFrame, threshold: float) -> DataFrame:
-    """The same one level down, for ``members(node, id, signature)``."""
+    """The same one level down, for ``members(node, id, m, signature)`` of nodes of m members; the few rows that come here carry their signatures on."""
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             nodes = b.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
             ids = b.column(1).to_numpy(zero_copy_only=False)
-            sigs = np.frombuffer(b"".join(b.column(2).to_pylist()), np.uint32).reshape(-1, SIGNATURE)
+            size = b.column(2).to_numpy(zero_copy_only=False)
+            sigs = np.frombuffer(b"".join(b.column(3).to_pylist()), np.uint32).reshape(-1, SIGNATURE)
             r, child = _children(nodes, sigs, threshold)
-            yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r])], ["node", "id"])
+            yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r]), pa.array(size[r]), pa.array([s.tobytes() for s in sigs[r]], pa.binary())], ["node", "id", "parent", "signature"])
 
-    return members.select("node", "id", "signature").mapInArrow(split, "node long, id long")
+    return members.select("node", "id", "m", "signature").mapInArrow(split, "node long, id long, parent long, signature binary")
 
 
 def _grouped(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[list]]:
@@ -114,22 +119,36 @@ def _grouped(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[list
         yield held
 
 
-def _brute_force(small: DataFrame, least: float) -> DataFrame:
-    """Candidate links ``a, b`` (a < b) within small nodes ``small(node, id, signature)`` whose signatures agree in ``least`` of all places."""
+def _brute_force(small: DataFrame, least: float, strong: float) -> DataFrame:
+    """Candidate links ``a, b`` (a < b) within small nodes ``small(node, id, signature)`` whose signatures agree in ``least`` of all places;
+    ``strong`` if in as many as the threshold."""
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, ids, sig in _grouped(batches, 1):
             s = np.frombuffer(b"".join(sig), np.uint32).reshape(-1, SIGNATURE)
-            near = (s[:, None, :] == s[None, :, :]).mean(2) >= least
-            i, j = np.nonzero(np.triu(near, 1))
+            agree = (s[:, None, :] == s[None, :, :]).mean(2)
+            i, j = np.nonzero(np.triu(agree >= least, 1))
             if len(i):
                 x = np.array(ids)
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x[i], x[j])), pa.array(np.maximum(x[i], x[j]))], ["a", "b"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x[i], x[j])), pa.array(np.maximum(x[i], x[j])), pa.array(agree[i, j] >= strong)], ["a", "b", "strong"])
 
-    return small.repartition("node").sortWithinPartitions("node").select("node", "id", "signature").mapInArrow(compare, "a long, b long")
+    return small.repartition("node").sortWithinPartitions("node").select("node", "id", "signature").mapInArrow(compare, "a long, b long, strong boolean")
 
 
-def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.999, bucket: int = 24, depth: int = 8, runs_a_round: int = 6, most_rounds: int = 12) -> DataFrame:
+def _near_least(large: DataFrame, least: float) -> DataFrame:
+    """``large(node, id, least, m, from_m, signature)`` with ``near``: whether a signature agrees with that of the node's least member."""
+    hubs = large.where("id = least").select("node", F.col("signature").alias("hub"))
+    both = large.join(hubs, "node").select("node", "id", "least", "m", "from_m", "signature", "hub")
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            own, hub = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint32).reshape(-1, SIGNATURE) for i in (5, 6))
+            yield pa.RecordBatch.from_arrays([*b.columns[:6], pa.array((own == hub).mean(1) >= least)], [*b.schema.names[:6], "near"])
+
+    return both.mapInArrow(compare, "node long, id long, least long, m long, from_m long, signature binary, near boolean")
+
+
+def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.999, bucket: int = 40, depth: int = 6, alike: float = 0.7, runs_a_round: int = 8, most_rounds: int = 12) -> DataFrame:
     """Links ``a, b`` between ids of ``sets(id, signature)`` that chosen paths find, in rounds until ``recall``.
 
     Signatures estimate similarity with a standard error of at most 0.0625, so ``threshold - 0.22`` lets all but about one link in 3,000 pass.
@@ -141,29 +160,32 @@ def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.9
         steps = _first_split(sets, range(round_ * runs_a_round, (round_ + 1) * runs_a_round), threshold)
         for level in range(depth):
             nodes = materialize(steps, "path-steps")
-            sizes = nodes.groupBy("node").agg(F.count("*").alias("m"), F.min("id").alias("least")).where("m > 1")
-            sized = nodes.join(sizes, "node")
-            found.append(materialize(_brute_force(sized.where(F.col("m") <= bucket).join(sets.select("id", "signature"), "id"), threshold - 0.22).distinct(), "path-links"))
-            large = materialize(sized.where(F.col("m") > bucket).select("node", "id", "least"), "path-large")
-            if large.isEmpty():
+            sizes = nodes.groupBy("node").agg(F.count("*").alias("m"), F.min("id").alias("least"), F.max("parent").alias("from_m")).where("m > 1")
+            shared = materialize(nodes.join(sizes, "node"), "path-shared")
+            if not level:  # only members of nodes with company need their signatures
+                shared = materialize(shared.join(sets.select("id", "signature"), "id"), "path-shared")
+            found.append(_brute_force(shared.where(F.col("m") <= bucket), threshold - 0.22, threshold))
+            large = materialize(_near_least(shared.where(F.col("m") > bucket), threshold - 0.22), "path-large")
+            over = level == depth - 1
+            ended = F.col("near") & (F.lit(over) | (F.col("m") >= alike * F.col("from_m")))
+            found.append(large.where(ended & (F.col("id") > F.col("least"))).select(F.col("least").alias("a"), F.col("id").alias("b"), F.lit(False).alias("strong")))
+            if over or large.where(~ended).isEmpty():
                 break
-            if level == depth - 1:
-                found.append(large.where("id > least").select(F.col("least").alias("a"), F.col("id").alias("b")))
-            else:
-                steps = _next_split(large.join(sets.select("id", "signature"), "id"), threshold)
+            steps = _next_split(large.where(~ended), threshold)
         links = found[0]
         for f in found[1:]:
             links = links.unionByName(f)
         links = materialize(links.distinct(), "path-round")
+        ends = lambda of: of.select(F.explode(F.array("a", "b")).alias("id")).distinct()
         if known is None:
-            known = links
+            known, seen = links, materialize(ends(links), "path-seen")
             continue
-        total = links.count()
-        fresh = materialize(links.join(known, ["a", "b"], "left_anti"), "path-fresh")
-        known = known.unionByName(fresh)
-        if fresh.count() <= (1 - recall) * total:
+        sure = materialize(ends(links.where("strong")), "path-sure")
+        total, new = sure.count(), sure.join(seen, "id", "left_anti").count()
+        known, seen = known.unionByName(links), materialize(seen.unionByName(ends(links)).distinct(), "path-seen")
+        if new <= (1 - recall) * total:
             break
-    return known if known is not None else spark.createDataFrame([], "a long, b long")
+    return known if known is not None else spark.createDataFrame([], "a long, b long, strong boolean")
 
 
 def components(links: DataFrame, most_rounds: int = 40) -> DataFrame:
@@ -248,10 +270,23 @@ def compare_block(left: list[tuple[int, int, np.ndarray]], right: list[tuple[int
     return dict(zip(ids[linked].tolist(), counts[linked].tolist(), strict=True)), forest
 
 
+def _marked(members: DataFrame) -> np.ndarray:
+    """A bitmap of ``MARKS`` bits with those of the members' hashed ids set, so that other texts are passed over where they are read.
+
+    Its size does not depend on the number of members; a full one would let all texts pass, which costs time but no result.
+    """
+    at = F.pmod(F.xxhash64("id"), F.lit(MARKS)) + 1
+    rows = members.select(at.alias("at")).groupBy(F.bitmap_bucket_number("at").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("at")).alias("bits")).collect()
+    marks = np.zeros(MARKS // 8, np.uint8)
+    for r in rows:  # at most MARKS / 32768 rows of 4 kB
+        marks[(r.bucket - 1) * 4096 : r.bucket * 4096] = np.frombuffer(r.bits, np.uint8)
+    return marks
+
+
 def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: float = 0.8) -> tuple[DataFrame, DataFrame]:
     """Exact links within the components of the candidates: ``id, links`` (copies counted) and a forest ``a, b``.
 
-    Texts of members only are read again for their shingles. A component of several blocks is compared block by block with each pair of
+    Texts are read again, and those of members become shingles where they are read: no text is shuffled. A component of several blocks is compared block by block with each pair of
     blocks whose set sizes can meet the threshold; every pair has a task of its own.
     """
     spark = docs.sparkSession
@@ -264,16 +299,18 @@ def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: f
     sides = pairs.select("root", F.col("i").alias("block"), "i", "j").unionByName(pairs.where("i <> j").select("root", F.col("j").alias("block"), "i", "j"))
     bounded_batches(spark)
 
+    marks = _marked(blocked)
+
     def shingle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            texts_ = b.column(5).to_pylist()
-            right = [hashlib.blake2b(t.encode(), digest_size=16).digest() == key for t, key in zip(texts_, b.column(4).to_pylist(), strict=True)]
-            kept = b.filter(pa.array(right))
-            sets_ = [s.tobytes() for s in shingle_sets([t for t, r in zip(texts_, right, strict=True) if r])]
-            yield pa.RecordBatch.from_arrays([*kept.columns[:4], pa.array(sets_, pa.binary())], ["id", "root", "copies", "block", "shingles"])
-
-    texts = docs.select(F.col("doc_id").cast("long").alias("id"), text_or_empty().alias("text"))
-    shingled = blocked.join(texts, "id").select("id", "root", "copies", "block", "key", "text").mapInArrow(shingle, "id long, root long, copies long, block long, shingles binary")
+            at = b.column(1).to_numpy(zero_copy_only=False)
+            own = b.filter(pa.array((marks[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1))
+            texts = own.column(2).to_pylist()
+            keys = [hashlib.blake2b(t.encode(), digest_size=16).digest() for t in texts]
+            yield pa.RecordBatch.from_arrays([own.column(0), pa.array(keys, pa.binary()), pa.array([s.tobytes() for s in shingle_sets(texts)], pa.binary())], ["id", "key", "shingles"])
+
+    texts = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("id"), F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(MARKS)).alias("at"), text_or_empty().alias("text"))
+    shingled = blocked.select("id", "root", "copies", "block", "key").join(texts.mapInArrow(shingle, "id long, key binary, shingles binary"), ["id", "key"])
     dealt = shingled.join(sides, ["root", "block"]).select("root", "i", "j", "block", "id", "copies", "shingles")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

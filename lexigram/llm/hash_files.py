@@ -18,7 +18,7 @@ from lexigram.llm.shared import Store
 from lexigram.llm.shingles import mix
 
 #: Keys that a shard holds on average.
-SHARD_KEYS = 2_000_000
+SHARD_KEYS = 1_000_000
 
 
 def _slots(n: int) -> int:

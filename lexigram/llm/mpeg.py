@@ -322,7 +322,7 @@ def store_texts(docs: DataFrame) -> DataFrame:
             media = [store_payload(*payload_of(t)) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(media, pa.binary())], ["doc_id", "media"])
 
-    return materialize(docs.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(write, "doc_id long, media binary"), "media")
+    return materialize(docs.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(write, "doc_id long, media binary"), "media", "zstd")
 
 
 def media_features(df: DataFrame, media: str = "media") -> DataFrame:

@@ -33,14 +33,14 @@ def scratch(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/lexigram/{tag}-{uuid.uuid4().hex}"
 
 
-def materialize(df: DataFrame, tag: str, partition_by: list[str] | None = None) -> DataFrame:
-    """Write ``df`` to shared storage once and return the table read back: cuts lineage, survives lost executors."""
+def materialize(df: DataFrame, tag: str, codec: str = "snappy") -> DataFrame:
+    """Write ``df`` to shared storage once and return the table read back: cuts lineage, survives lost executors.
+
+    Many small tables are better off with the default codec, which keeps no native state per file; ``zstd`` is for whole texts.
+    """
     spark = df.sparkSession
     path = scratch(spark, tag)
-    writer = df.write.option("compression", "zstd")
-    if partition_by:
-        writer = writer.partitionBy(*partition_by)
-    writer.parquet(path)
+    df.write.option("compression", codec).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -174,7 +174,7 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-3) -> tuple[float,
 def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", sample_rows: int = 30_000, held_out_fold: tuple[int, int] = (5, 0), drift: float = 0.1) -> ToxicityModel:
     """Learn weights and calibration from labelled rows outside the held-out fold."""
     bounded_batches(docs.sparkSession)
-    sample = materialize(training_rows(docs, labels, label, sample_rows, held_out_fold), "toxic-sample")
+    sample = materialize(training_rows(docs, labels, label, sample_rows, held_out_fold), "toxic-sample", "zstd")
     weights, shares = log_odds(_frequencies(sample))
     scale = walk_scale(weights, shares, drift)
     raw = ToxicityModel(weights, drift, scale)
