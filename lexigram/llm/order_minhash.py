@@ -62,10 +62,11 @@ def with_fingerprint(df: DataFrame, text: str, out: str, k: int = 3, tuple_size:
     # position above hash sorts a bin's elements back into the order of the text; the hash alone goes into the tuple
     turned = lambda v: F.shiftleft(v.bitwiseAND(low), 40).bitwiseOR(F.shiftrightunsigned(v, 24))
     own = lambda j, i: F.slice("__m", j + 1, F.coalesce(F.get("__h", i + 1), F.size("__m")) - j)
-    hashed = F.transform("__h", lambda j, i: F.hash(F.transform(F.array_sort(F.transform(own(j, i), turned)), lambda v: v.bitwiseAND(F.lit((1 << 40) - 1)))))
+    hashed = F.transform("__h", lambda j, i: F.hash(F.transform(F.sort_array(F.transform(own(j, i), turned)), lambda v: v.bitwiseAND(F.lit((1 << 40) - 1)))))
     keys = F.transform("__h", lambda j: F.pmod(bin_of(F.get("__m", j)), F.lit(bins)).cast("int"))
     df = df.select(*start, F.map_from_arrays(keys, hashed).alias("__f"))
-    return df.select(*start, F.transform(F.sequence(F.lit(0), F.lit(bins - 1)), lambda i: F.try_element_at("__f", i)).alias(out))
+    aligned = F.transform(F.sequence(F.lit(0), F.lit(bins - 1)), lambda i: F.try_element_at("__f", i))
+    return df.select(*start, F.when(F.size("__f") > 0, aligned).alias(out))  # read twice: else the map would be made anew for every bin
 
 
 def as_text(fingerprint: str) -> Column:
