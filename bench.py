@@ -15,6 +15,7 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
 from pyspark.sql import DataFrame, SparkSession  # noqa: E402
 
+from lexigram import surface  # noqa: E402, F401  (registers its queries)
 from lexigram.operators import baselines, measures, postings, search, sorted_lexicon  # noqa: E402
 from lexigram.plans.storage import materialize  # noqa: E402
 from lexigram.workloads import QUERIES, lexicon, queries  # noqa: E402
