@@ -6,10 +6,14 @@ Everything that must outlive a task goes below the folder that the cluster names
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import os
 import tempfile
 import uuid
+from collections.abc import Callable
 
+import pyarrow as pa
 from pyarrow import fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -53,6 +57,27 @@ def bounded_batches(spark: SparkSession, rows: int = 256) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
+_FORGET: list[Callable[[], None]] = []
+
+
+def forgettable(f: Callable[[], None]) -> Callable[[], None]:
+    """Register what drops a worker's memos."""
+    _FORGET.append(f)
+    return f
+
+
+def release_memory(memos: bool = True) -> None:
+    """At the end of a task: give back what Arrow and the C library keep for later, since workers live on.
+
+    Memos of other operators go too, unless the task is of the operator that uses them.
+    """
+    for forget in _FORGET if memos else ():
+        forget()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def text_or_empty(col: str = "text"):
     return F.coalesce(F.col(col).cast("string"), F.lit(""))
 

@@ -2,6 +2,7 @@
 
 1. Tokens are weighed by log-odds between toxic and clean labelled documents under a Dirichlet prior whose shape is the
    pooled document frequency of the token; a weight counts only where its z-score passes ``sqrt(2 ln m)`` for ``m`` tested tokens.
+   Tokens are words and, for words with many endings, their first letters (``PREFIXES``); a word weighs what its heaviest token does.
 2. Every other token costs a small drift, so a random walk over a clean text falls. A linear-time scan finds all maximal
    segments of positive sum, whatever the length of the text.
 3. A segment's score is judged by extreme-value statistics of such walks: ``lambda`` solves ``E[exp(lambda * s)] = 1`` over
@@ -30,9 +31,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexigram.llm.shared import bounded_batches, materialize, table, text_or_empty
+from lexigram.llm.shared import bounded_batches, materialize, release_memory, table, text_or_empty
 
 TOKEN = re.compile(r"[^\W\d_]+")
+#: Lengths of the word beginnings that are tokens of their own.
+PREFIXES = (4, 5, 6, 7)
+#: Words whose weight a worker remembers; bounds memory, never results.
+MEMO_WORDS = 200_000
 PASSAGES = "array<struct<begin:int,end:int,score:double,expected:double>>"
 
 
@@ -42,6 +47,27 @@ def lowered(text: str) -> str:
     return low if len(low) == len(text) else "".join(c.lower() if len(c.lower()) == 1 else c for c in text)
 
 
+def units(word: str) -> list[str]:
+    """A word and its beginnings, which end in a hyphen."""
+    return [word, *[word[:k] + "-" for k in PREFIXES if len(word) > k]]
+
+
+class WordWeights(dict):
+    """Weights of words, worked out when first asked for."""
+
+    def __init__(self, weights: dict[str, float]):
+        super().__init__()
+        self.weights = weights
+
+    def __missing__(self, word: str) -> float:
+        found = [self.weights[u] for u in units(word) if u in self.weights]
+        value = max(found, default=0.0)
+        if len(self) >= MEMO_WORDS:
+            self.clear()
+        self[word] = value
+        return value
+
+
 @dataclass(frozen=True)
 class ToxicityModel:
     """Weights of the significant tokens, and the calibration."""
@@ -53,9 +79,8 @@ class ToxicityModel:
     intercept: float = -3.0
     slope: float = 1.0
 
-    def hits(self, words: list[str]) -> list[tuple[int, float]]:
-        w = self.weights
-        return [(i, w[x]) for i, x in enumerate(words) if x in w]
+    def hits(self, words: list[str], look: WordWeights) -> list[tuple[int, float]]:
+        return [(i, s) for i, s in enumerate([look[x] for x in words]) if s]
 
     def expected(self, score: float, n: int) -> float:
         """Segments of this score or more that ``n`` clean tokens have by chance."""
@@ -115,7 +140,7 @@ def _frequencies(sample: DataFrame) -> DataFrame:
         seen: tuple[Counter, Counter] = (Counter(), Counter())
         for b in batches:
             for text, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                seen[y > 0].update(set(TOKEN.findall(lowered(text))))
+                seen[y > 0].update({u for w in set(TOKEN.findall(lowered(text))) for u in units(w)})
         words = list(seen[0] | seen[1])
         yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array([seen[1][w] for w in words], pa.int64()), pa.array([seen[0][w] for w in words], pa.int64())], ["token", "toxic", "clean"])
 
@@ -135,7 +160,8 @@ def log_odds(counts: DataFrame, prior_share: float = 1.0, least: int = 3) -> tup
     a, b = F.col("toxic") + prior, F.col("clean") + prior
     delta = F.log(a / (F.lit(t + mass) - a)) - F.log(b / (F.lit(c + mass) - b))
     z = delta / F.sqrt(1 / a + 1 / b)
-    kept = counts.where(F.col("toxic") + F.col("clean") >= least).select("token", "clean", delta.alias("d"), z.alias("z")).where(F.abs("z") >= math.sqrt(2 * math.log(max(m, 2))))
+    enough = F.col("toxic") + F.col("clean") >= F.when(F.endswith("token", F.lit("-")), 4 * least).otherwise(least)  # a beginning stands for several words
+    kept = counts.where(enough).select("token", "clean", delta.alias("d"), z.alias("z")).where(F.abs("z") >= math.sqrt(2 * math.log(max(m, 2))))
     rows = kept.collect()  # significant tokens of the bounded sample
     return {r.token: r.d for r in rows}, {r.token: r.clean / c for r in rows}
 
@@ -180,9 +206,10 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, label: str = "toxic", sampl
     raw = ToxicityModel(weights, drift, scale)
 
     def peaks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        look = WordWeights(raw.weights)
         for b in batches:
             words = [TOKEN.findall(lowered(t)) for t in b.column(0).to_pylist()]
-            best = [max((s for _, _, s in maximal_segments(raw.hits(w), drift)), default=0.0) for w in words]
+            best = [max((s for _, _, s in maximal_segments(raw.hits(w, look), drift)), default=0.0) for w in words]
             yield pa.RecordBatch.from_arrays([pa.array([len(w) for w in words], pa.int64()), pa.array(best, pa.float64()), b.column(1)], ["n", "best", "y"])
 
     seen = sample.select("text", "y").mapInArrow(peaks, "n long, best double, y int").toPandas()  # three numbers a sampled row
@@ -202,10 +229,10 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, significance: float =
     source = docs.select(*kept, text_or_empty().alias("__text"))
     passage = pa.list_(pa.struct([("begin", pa.int32()), ("end", pa.int32()), ("score", pa.float64()), ("expected", pa.float64())]))
 
-    def scan(text: str) -> tuple[float, list[dict]]:
+    def scan(text: str, look: WordWeights) -> tuple[float, list[dict]]:
         lower = lowered(text)
         words = TOKEN.findall(lower)
-        hits = model.hits(words)
+        hits = model.hits(words, look)
         if not hits:
             return model.probability(0.0), []
         n, found = len(words), maximal_segments(hits, model.drift)
@@ -218,10 +245,12 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel, significance: float =
         return model.probability(model.evidence([best] if best else [], n)), spans
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        look = WordWeights(model.weights)
         for b in batches:
-            out = [scan(t) for t in b.column(b.num_columns - 1).to_pylist()]
+            out = [scan(t, look) for t in b.column(b.num_columns - 1).to_pylist()]
             own = [pa.array([p for p, _ in out], pa.float64()), pa.array([int(p >= 0.5) for p, _ in out], pa.int32()), pa.array([s for _, s in out], passage)]
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], *own], [*kept, "score", "predicted", "passages"])
+        release_memory()
 
     schema = source.drop("__text").schema.add("score", "double").add("predicted", "integer").add("passages", source.selectExpr(f"cast(null as {PASSAGES}) p").schema["p"].dataType)
     return source.mapInArrow(score, schema)
