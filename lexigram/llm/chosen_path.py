@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lexigram.llm.shared import bounded_batches, materialize, table, text_or_empty
+from lexigram.llm.shared import bounded_batches, materialize, release_memory, table, text_or_empty
 from lexigram.llm.shingles import mix, shingle_sets, signatures
 
 SIGNATURE = 64
@@ -54,6 +54,7 @@ def describe(docs: DataFrame) -> DataFrame:
             sig = signatures(sets, SIGNATURE)
             keys = [hashlib.blake2b(t.encode(), digest_size=16).digest() for t in texts]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys, pa.binary()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sig], pa.binary())], ["doc_id", "key", "n", "signature"])
+        release_memory()
 
     rows = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long"), text_or_empty().alias("text"))
     return rows.mapInArrow(read, "doc_id long, key binary, n long, signature binary")
@@ -308,6 +309,7 @@ def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: f
             texts = own.column(2).to_pylist()
             keys = [hashlib.blake2b(t.encode(), digest_size=16).digest() for t in texts]
             yield pa.RecordBatch.from_arrays([own.column(0), pa.array(keys, pa.binary()), pa.array([s.tobytes() for s in shingle_sets(texts)], pa.binary())], ["id", "key", "shingles"])
+        release_memory()
 
     texts = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("id"), F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(MARKS)).alias("at"), text_or_empty().alias("text"))
     shingled = blocked.select("id", "root", "copies", "block", "key").join(texts.mapInArrow(shingle, "id long, key binary, shingles binary"), ["id", "key"])

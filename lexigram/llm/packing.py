@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lexigram.llm.shared import bounded_batches, materialize, table, text_or_empty
+from lexigram.llm.shared import bounded_batches, materialize, release_memory, table, text_or_empty
 from lexigram.llm.token_files import default_vocabulary, encoder
 
 #: Rows of the pattern table up to which it is broadcast; a larger one is joined by a shuffle on length.
@@ -160,6 +160,7 @@ def cut_pieces(docs: DataFrame, capacity: int = 4096, vocabulary: str | None = N
                 names = ["part", "doc_id", "piece", "start", "length", "ids_crc32", "ids"]
                 cols = list(zip(*rows, strict=True))
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=False)], names[: len(cols)])
+        release_memory(memos=False)
 
     return docs.select(F.col("doc_id").cast("long"), text_or_empty().alias("text")).mapInArrow(cut, schema)
 

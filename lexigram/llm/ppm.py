@@ -34,7 +34,7 @@ ORDER = 5
 END = b"\n"
 _U = np.uint64
 #: Bytes that are counted or scored together.
-CHUNK = 4 << 20
+CHUNK = 1 << 20
 
 
 def normalized(text: str) -> bytes:
@@ -146,8 +146,10 @@ def training_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
             if len(words):
                 held[1].append(np.unique(words, return_counts=True))
             for kind in (0, 1):
-                if sum(len(k) for k, _ in held[kind]) > 4_000_000:
-                    yield out(kind)
+                if sum(len(k) for k, _ in held[kind]) > 1_000_000:  # bounds a task's memory
+                    held[kind][:] = [_summed(held[kind])]
+                    if len(held[kind][0][0]) > 700_000:
+                        yield out(kind)
         for kind in (0, 1):
             if held[kind]:
                 yield out(kind)
