@@ -33,8 +33,8 @@ from pyspark.sql import functions as F
 
 from lexigram.llm.shared import Store, bounded_batches, forgettable, scratch, table, text_or_empty
 
-#: Entries of a generation of a worker's memo of encoded words; two are kept, which bounds memory (about 170 MB), never results.
-MEMO_WORDS = 500_000
+#: Entries of a generation of a worker's memo of encoded words; two are kept, which bounds memory (about 200 MB), never results.
+MEMO_WORDS = 600_000
 #: Latin letters that are their own composed form and lower-case one by one.
 LATIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+").fullmatch
 _ENCODERS: dict[tuple[str, int], WordMemoEncoder] = {}
