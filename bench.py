@@ -63,7 +63,7 @@ def main() -> None:
     pairs3 = postings.pairs(words["sorted"], 3)
     timed("relational_part_n3", lambda: search.match(q["part"], words["sorted"], 3, pairs_=pairs3))
     timed("sorted_full_lookup", lambda: sorted_lexicon.lookup(words["sorted"], q["full"]))
-    for key in ("gram_census", "index_size_t8", "trace_t1000", "docs_for_pattern", "side_data"):
+    for key in ("gram_census", "index_size_t8", "trace_t1000", "docs_for_pattern_all", "side_data"):
         timed(key, lambda: QUERIES[key](spark, SF))
     for name in [k for k in seconds if k.startswith(("scan_", "index_part", "index_full"))]:
         facts[f"ms_per_query_{name}"] = round(1000 * seconds[name] / 250, 3)

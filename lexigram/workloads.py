@@ -556,6 +556,13 @@ def docs_for_pattern(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search.expand_to_docs(found, lex.tokens(docs))
 
 
+@register("docs_for_pattern_all", with_(lex_sql(), QUERY_SQL, select="SELECT DISTINCT qid, doc FROM (SELECT qid, word FROM lex JOIN part ON word LIKE replace(pattern, '*', '%')) JOIN tok USING (word)"))
+def docs_for_pattern_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents of all sample patterns; ``docs_for_pattern`` and its SQL hold the first 20."""
+    docs = documents(spark, sf_dir)
+    return search.expand_to_docs(search.match(queries(spark, sf_dir, "part"), lex.build(docs), 3), lex.tokens(docs))
+
+
 @register("docs_all_of", with_(lex_sql(), select="SELECT doc FROM tok GROUP BY doc HAVING bool_or(word LIKE 'th%') AND bool_or(word LIKE '%ing')"))
 def docs_all_of(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
@@ -618,6 +625,7 @@ def rotation_front_coded(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 register("rotation_match", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL + " WHERE q.qid % 10 = 0"))(lambda s, d: (lambda w: baselines.rotation_match(baselines.rotations(w), queries(s, d).where("qid % 10 = 0"), w).select("qid", "word"))(lexicon(s, d)))
+register("rotation_match_all", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: (lambda w: baselines.rotation_match(baselines.rotations(w), queries(s, d), w).select("qid", "word"))(lexicon(s, d)))
 
 ILLUSTRATION = ["in*th*e", "an*d", "*tion*s"]
 _PIECES = [("in*th*e", ["th", "e|in"]), ("an*d", ["d|an"]), ("*tion*s", ["tion", "s|"])]
@@ -634,6 +642,7 @@ def rotation_ranges(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 register("suffix_match", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL + " WHERE q.qid % 10 = 0"))(lambda s, d: (lambda w: baselines.suffix_match(baselines.suffixes(w), queries(s, d).where("qid % 10 = 0"), w).select("qid", "word"))(lexicon(s, d)))
+register("suffix_match_all", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: (lambda w: baselines.suffix_match(baselines.suffixes(w), queries(s, d), w).select("qid", "word"))(lexicon(s, d)))
 register("signature_match", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: (lambda w: baselines.signature_match(baselines.signatures(w, 3, 63), queries(s, d), w, 3)[1].select("qid", "word"))(lexicon(s, d)))
 register("pointer_lookup", with_(lex_sql("sorted"), QUERY_SQL, select="SELECT qid, ord, word FROM lex JOIN q ON word = pattern"))(lambda s, d: (lambda w: queries(s, d).select("qid", F.col("pattern").alias("word")).join(w, "word").select("qid", "ord", "word"))(lexicon(s, d, "sorted")))
 
