@@ -14,10 +14,15 @@ card        13 to 19 digits, also in fours; Luhn must hold     all digits but th
 address     four octets up to 255                             the 32 bits, as two halves
 ssn         ddd-dd-dddd                                       all digits
 date        yyyy-mm-dd, dd/mm/yyyy from 1901, 72,900 days      the number of the day
-secret      value of ``token = "…"`` or ``password=…``        letters and digits, hexadecimal digits among themselves
+secret      16 or more letters and digits after ``token``,    letters and digits, hexadecimal digits among themselves
+            8 or more after ``password``
 ==========  ================================================  =====================================================
 
-Values that fail their validation stay as they are. Texts without a digit or an ``@`` are passed on untouched, and matching
+Key words of secrets count in any case, also as the end of a longer name, with ``=`` or ``:``, and with or without quotes and spaces or tabs. So a long
+word after ``password:`` in prose is replaced too. A secret has no greatest length; each 128 characters of it are permuted by themselves.
+In upper-case hexadecimal the letters A to F stay in their places among themselves.
+
+Values that fail their validation stay as they are. Texts without a digit, an ``@`` or a key word are passed on untouched, and matching
 and rewriting happen inside a row: no shuffle, whole texts. A permutation may map a value to itself, as often as chance would.
 
 Defined results: a null text stays null, with no values; empty texts stay empty; repeated rows are treated alike; all other columns
@@ -34,10 +39,13 @@ from lexigram.llm.shared import table
 ROUNDS = 8
 FIRST_DAY, DAYS_ROOT = "1901-01-01", 270
 _OCTET = r"(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)"
+#: What stands between a key word and its value; a match has both, and only the value is replaced.
+_GIVEN = r"[\"']?[ \t]*+[=:][ \t]*+[\"']?"
+_NAMED = "^(?i:token|password)" + _GIVEN
 PATTERN = "|".join(
     [
-        r"(?<=token = \")[0-9A-Za-z]{16,128}+(?=\")",
-        r"(?<=password=)[0-9A-Za-z]{8,128}+",
+        "(?i:token)" + _GIVEN + "[0-9A-Za-z]{16,}+",
+        "(?i:password)" + _GIVEN + "[0-9A-Za-z]{8,}+",
         r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@(?:[A-Za-z0-9-]+\.)+[A-Za-z]{2,24}",
         r"(?<![\w+])\+\d{1,3}[ .-]?(?:\(\d{2,4}\)|\d{2,4})[ .-]?\d{3}[ .-]?\d{4}(?!\d)",
         r"(?<![\w.])(?:" + _OCTET + r"\.){3}" + _OCTET + r"(?!\w|\.\d)",
@@ -76,15 +84,16 @@ def _chars(text: Column) -> Column:
     return F.filter(F.split(text, ""), lambda c: c != "")
 
 
-_DIGITS, _LOWER, _UPPER, _HEX = "0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789abcdef"
+_DIGITS, _LOWER, _UPPER, _HEX, _UPPER_HEX = "0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789abcdef", "ABCDEF"
 
 
-def permuted_text(text: Column, key: str, kind: Column, hexadecimal: Column | None = None, restore: bool = False) -> Column:
+def permuted_text(text: Column, key: str, kind: Column, hexadecimal: Column | None = None, restore: bool = False, upper_hexadecimal: Column | None = None) -> Column:
     """Permute letters within their case and digits among digits; other characters keep their places."""
     is_hex = F.lit(False) if hexadecimal is None else hexadecimal
+    is_upper = F.lit(False) if upper_hexadecimal is None else upper_hexadecimal
 
     def alphabet(c: Column) -> Column:
-        return F.when(is_hex & F.lit(_HEX).contains(c), F.lit(_HEX)).when(F.lit(_DIGITS).contains(c), F.lit(_DIGITS)).when(F.lit(_LOWER).contains(c), F.lit(_LOWER)).when(F.lit(_UPPER).contains(c), F.lit(_UPPER))
+        return F.when(is_hex & F.lit(_HEX).contains(c), F.lit(_HEX)).when(F.lit(_DIGITS).contains(c), F.lit(_DIGITS)).when(is_upper & F.lit(_UPPER_HEX).contains(c), F.lit(_UPPER_HEX)).when(F.lit(_LOWER).contains(c), F.lit(_LOWER)).when(F.lit(_UPPER).contains(c), F.lit(_UPPER))
 
     chars = _chars(text)
     moving = F.filter(chars, lambda c: alphabet(c).isNotNull())
@@ -99,6 +108,18 @@ def permuted_text(text: Column, key: str, kind: Column, hexadecimal: Column | No
     return F.when(plain, F.array_join(fresh, "")).otherwise(F.aggregate(chars, start, fill)["out"])
 
 
+def _secret(value: Column, key: str, restore: bool) -> Column:
+    """A secret of any length; the first 128 characters and each 128 after them have permutations of their own."""
+    pieces = F.regexp_extract_all(value, F.lit(".{1,128}"), F.lit(0))
+
+    def whole(h: Column) -> Column:
+        kind = lambda i: F.when(i == 0, F.lit("secret")).otherwise(F.concat(F.lit("secret "), i.cast("string")))
+        return F.array_join(F.transform(pieces, lambda p, i: permuted_text(p, key, kind(i), h["lower"], restore, h["upper"])), "")
+
+    digits = F.struct(value.rlike("^[0-9a-f]+$").alias("lower"), value.rlike("^[0-9A-F]+$").alias("upper"))
+    return F.get(F.transform(F.array(digits), whole), 0)
+
+
 def luhn_sum(digits: Column) -> Column:
     """Luhn sum of a text of digits whose last digit is the check digit's neighbour, that is, without the check digit."""
     doubled = lambda d: F.when(d > 4, d * 2 - 9).otherwise(d * 2)
@@ -145,7 +166,8 @@ def pseudonym(value: Column, key: str, restore: bool = False) -> Column:
 
     iso_ok, iso = day("yyyy-MM-dd")
     slash_ok, slash = day("dd/MM/yyyy")
-    secret = permuted_text(value, key, F.lit("secret"), value.rlike("^[0-9a-f]+$"), restore)
+    name = F.regexp_extract(value, _NAMED, 0)
+    secret = F.concat(name, _secret(F.substr(value, F.length(name) + 1), key, restore))
     ssn = permuted_text(value, key, F.lit("ssn"), restore=restore)
     made = lambda kind, text: F.struct(F.lit(kind).alias("kind"), text.alias("text"))
     left = F.struct(F.lit(None).cast("string").alias("kind"), value.alias("text"))
@@ -165,7 +187,7 @@ def pseudonymize(docs: DataFrame, key: str, restore: bool = False) -> DataFrame:
     """``docs`` with the values in ``text`` replaced, and ``n_values`` and ``kinds`` (sorted, distinct) of those replaced."""
     kept = [c for c in docs.columns if c not in ("n_values", "kinds")]
     text = F.col("text").cast("string")
-    found = F.when(text.rlike("[0-9@]|token = |password="), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0)))
+    found = F.when(text.rlike("[0-9@]|(?i:token|password)"), F.regexp_extract_all(text, F.lit(PATTERN), F.lit(0)))
     marked = docs.select(*kept).withColumn("__found", F.coalesce(found, F.expr("cast(array() as array<string>)")))
     fresh = F.when(F.size("__found") > 0, F.transform("__found", lambda v: pseudonym(v, key, restore)))
     named = marked.withColumn("__new", fresh)

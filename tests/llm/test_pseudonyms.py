@@ -74,3 +74,26 @@ def test_nothing_is_left_in_the_documents(spark, pattern):
         assert all(v not in new[r.doc_id] for v in found)
         if not re.search(r"[\d@]", r.text or ""):
             assert new[r.doc_id] == r.text
+
+
+HEX, UPPER = "0123456789abcdef0123456789abcdef01234567", "9233A8EC0B11D7F49233A8EC0B11D7F400AA11BB"
+SECRETS = [f'TOKEN = "{UPPER}"', f'Token="{HEX}"', f"token: {UPPER}", f'"token": "{HEX}"', "Password = Hunter2x99", "PASSWORD:\tHUNTER2X99", 'password = "Hunter2x99"', "password=correcthorsebattery", f'token = "{HEX * 30}xyz"', "password=" + "Ab9" * 200]
+
+
+@pytest.mark.parametrize("text", SECRETS)
+def test_secrets_in_any_writing(spark, text):
+    docs = spark.createDataFrame([(1, f"a {text} b")], "doc_id long, text string")
+    out = ps.pseudonymize(docs, "key")
+    new = out.first()
+    value = max(re.findall("[0-9A-Za-z]+", text), key=len)
+    fresh = new.text[2:-2].replace(text[: text.index(value)], "").rstrip('"')
+    assert new.kinds == ["secret"] and new.n_values == 1 and len(new.text) == len(text) + 4
+    assert all(value[i : i + 8] != fresh[i : i + 8] for i in range(0, len(value) - 7, 8))
+    for digits in ("^[0-9a-f]+$", "^[0-9A-F]+$"):
+        assert not re.search(digits, value) or re.search(digits, fresh)
+    assert ps.pseudonymize(out.select("doc_id", "text"), "key", restore=True).first().text == f"a {text} b"
+
+
+def test_no_case_hides_a_token(spark):
+    docs = spark.createDataFrame([(1, f'token = "{HEX}"'), (2, f'TOKEN = "{HEX.upper()}"')], "doc_id long, text string")
+    assert all(HEX not in r.text.lower() for r in ps.pseudonymize(docs, "key").collect())
