@@ -7,9 +7,10 @@ Sets are the distinct five-word shingles of texts; equal texts are one set with
    hash of the node, so all members agree without talking) and sends its members to a child per sampled token value. Children with one
    member are dropped, those with up to ``bucket`` members are brute-forced on their signatures, larger ones split further.
    A large node that kept ``alike`` of its parent's members holds sets that share most tokens, which more splits would not part: members
-   that agree with its least member are linked to it and end there, the others are split on. So are all after ``depth`` splits.
-3. Runs are repeated in rounds, two at least, until of the texts that a round links by signatures that reach the threshold
-   at most a share of ``1 - recall`` had no link in earlier rounds.
+   that agree with its hub, one that a hash of the node picks, are linked to it and end there, the others are split on. After ``depth`` splits this holds
+   for every large node, and what agrees with no hub is split until it is in small nodes.
+3. Runs are repeated in rounds, two at least, until the links of a round whose signatures reach the threshold join at most a share of ``1 - recall``
+   as many pairs of components as were known. A limit of rounds or splits that is met is an error.
 4. These links are candidates. Their connected components bound where true links can be; within each component all pairs are
    compared exactly on whole shingle sets, in blocks of bounded size, pruned by set size. That yields each set's exact number of
    links, and a spanning forest of true links, whose components are the classes.
@@ -136,20 +137,28 @@ def _brute_force(small: DataFrame, least: float, strong: float) -> DataFrame:
     return small.repartition("node").sortWithinPartitions("node").select("node", "id", "signature").mapInArrow(compare, "a long, b long, strong boolean")
 
 
-def _near_least(large: DataFrame, least: float) -> DataFrame:
-    """``large(node, id, least, m, from_m, signature)`` with ``near``: whether a signature agrees with that of the node's least member."""
-    hubs = large.where("id = least").select("node", F.col("signature").alias("hub"))
-    both = large.join(hubs, "node").select("node", "id", "least", "m", "from_m", "signature", "hub")
+def _near_hub(large: DataFrame, least: float, strong: float) -> DataFrame:
+    """``large(node, id, hub, m, from_m, signature)`` with ``near`` and ``strong``: whether a signature agrees with that of the node's hub in as many places."""
+    hubs = large.where("id = hub").select("node", F.col("signature").alias("of_hub"))
+    both = large.join(hubs, "node").select("node", "id", "hub", "m", "from_m", "signature", "of_hub")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             own, hub = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint32).reshape(-1, SIGNATURE) for i in (5, 6))
-            yield pa.RecordBatch.from_arrays([*b.columns[:6], pa.array((own == hub).mean(1) >= least)], [*b.schema.names[:6], "near"])
+            agree = (own == hub).mean(1)
+            yield pa.RecordBatch.from_arrays([*b.columns[:6], pa.array(agree >= least), pa.array(agree >= strong)], [*b.schema.names[:6], "near", "strong"])
 
-    return both.mapInArrow(compare, "node long, id long, least long, m long, from_m long, signature binary, near boolean")
+    return both.mapInArrow(compare, "node long, id long, hub long, m long, from_m long, signature binary, near boolean, strong boolean")
 
 
-def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.999, bucket: int = 40, depth: int = 6, alike: float = 0.7, runs_a_round: int = 8, most_rounds: int = 12) -> DataFrame:
+def _joined(links: DataFrame, groups: DataFrame) -> int:
+    """Pairs of the components ``groups(id, root)`` that strong links join; a text in none is one of its own."""
+    of = lambda end, root: groups.select(F.col("id").alias(end), F.col("root").alias(root))
+    ends = links.where("strong").join(of("a", "ra"), "a", "left").join(of("b", "rb"), "b", "left").select(F.coalesce("ra", "a").alias("ra"), F.coalesce("rb", "b").alias("rb"))
+    return ends.where("ra <> rb").select(F.least("ra", "rb"), F.greatest("ra", "rb")).distinct().count()
+
+
+def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.999, bucket: int = 40, depth: int = 6, alike: float = 0.7, runs_a_round: int = 8, most_rounds: int = 12, most_splits: int = 64) -> DataFrame:
     """Links ``a, b`` between ids of ``sets(id, signature)`` that chosen paths find, in rounds until ``recall``.
 
     Signatures estimate similarity with a standard error of at most 0.0625, so ``threshold - 0.22`` lets all but about one link in 3,000 pass.
@@ -159,34 +168,35 @@ def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.9
     for round_ in range(most_rounds):
         found: list[DataFrame] = []
         steps = _first_split(sets, range(round_ * runs_a_round, (round_ + 1) * runs_a_round), threshold)
-        for level in range(depth):
+        for level in range(most_splits):
             nodes = materialize(steps, "path-steps")
-            sizes = nodes.groupBy("node").agg(F.count("*").alias("m"), F.min("id").alias("least"), F.max("parent").alias("from_m")).where("m > 1")
+            hub = F.min_by("id", F.xxhash64("node", "id")).alias("hub")
+            sizes = nodes.groupBy("node").agg(F.count("*").alias("m"), hub, F.max("parent").alias("from_m")).where("m > 1")
             shared = materialize(nodes.join(sizes, "node"), "path-shared")
             if not level:  # only members of nodes with company need their signatures
                 shared = materialize(shared.join(sets.select("id", "signature"), "id"), "path-shared")
             found.append(_brute_force(shared.where(F.col("m") <= bucket), threshold - 0.22, threshold))
-            large = materialize(_near_least(shared.where(F.col("m") > bucket), threshold - 0.22), "path-large")
-            over = level == depth - 1
-            ended = F.col("near") & (F.lit(over) | (F.col("m") >= alike * F.col("from_m")))
-            found.append(large.where(ended & (F.col("id") > F.col("least"))).select(F.col("least").alias("a"), F.col("id").alias("b"), F.lit(False).alias("strong")))
-            if over or large.where(~ended).isEmpty():
+            large = materialize(_near_hub(shared.where(F.col("m") > bucket), threshold - 0.22, threshold), "path-large")
+            ended = F.col("near") & (F.lit(level >= depth - 1) | (F.col("m") >= alike * F.col("from_m")))
+            found.append(large.where(ended & (F.col("id") != F.col("hub"))).select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"), "strong"))
+            if large.where(~ended).isEmpty():
                 break
             steps = _next_split(large.where(~ended), threshold)
+        else:
+            raise RuntimeError(f"nodes of more than {bucket} members are left after {most_splits} splits")
         links = found[0]
         for f in found[1:]:
             links = links.unionByName(f)
         links = materialize(links.distinct(), "path-round")
-        ends = lambda of: of.select(F.explode(F.array("a", "b")).alias("id")).distinct()
         if known is None:
-            known, seen = links, materialize(ends(links), "path-seen")
+            known = links
             continue
-        sure = materialize(ends(links.where("strong")), "path-sure")
-        total, new = sure.count(), sure.join(seen, "id", "left_anti").count()
-        known, seen = known.unionByName(links), materialize(seen.unionByName(ends(links)).distinct(), "path-seen")
+        groups = materialize(components(known), "path-groups")
+        new, total = _joined(links, groups), groups.select("root").distinct().count()
+        known = known.unionByName(links)
         if new <= (1 - recall) * total:
-            break
-    return known if known is not None else spark.createDataFrame([], "a long, b long, strong boolean")
+            return known
+    raise RuntimeError(f"links were still joining components after {most_rounds} rounds")
 
 
 def components(links: DataFrame, most_rounds: int = 40) -> DataFrame:
@@ -206,6 +216,8 @@ def components(links: DataFrame, most_rounds: int = 40) -> DataFrame:
         if state == last:
             break
         last = state
+    else:
+        raise RuntimeError(f"components still changed after {most_rounds} rounds")
     members = edges.select(F.col("u").alias("id"), F.col("v").alias("root"))
     return members.unionByName(edges.select(F.col("v").alias("id"), F.col("v").alias("root"))).groupBy("id").agg(F.min("root").alias("root"))
 

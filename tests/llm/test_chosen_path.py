@@ -110,3 +110,28 @@ def test_components(spark):
     chain = [(i, i + 1) for i in range(0, 40)] + [(100, 101), (103, 101), (7, 7)]
     out = {r.id: r.root for r in cp.components(spark.createDataFrame(chain, "a long, b long")).collect()}
     assert out == {i: 0 for i in range(41)} | {100: 100, 101: 100, 103: 100}
+
+
+def test_large_nodes_are_split_to_the_end(spark):
+    rng = random.Random(3)
+    place = lambda i: np.array([i * 64 + k for k in range(64)], np.uint32)
+    common, rows = place(0), []
+    for pair in range(150):  # all share half of the places; only partners share most others
+        own = common.copy()
+        for k in rng.sample(range(64), 32):
+            own[k] = place(pair + 1)[k]
+        rows += [(2 * pair, bytearray(own.tobytes())), (2 * pair + 1, bytearray(own.tobytes()))]
+    sets = spark.createDataFrame(rows, "id long, signature binary")
+    found = {(r.a, r.b) for r in cp.candidate_links(sets, bucket=5, depth=1).collect()}
+    assert all((2 * pair, 2 * pair + 1) in found for pair in range(150))
+
+
+def test_limits_are_errors(spark):
+    sets = spark.createDataFrame([(i, bytearray(np.full(64, 7, np.uint32).tobytes())) for i in range(3)], "id long, signature binary")
+    with pytest.raises(RuntimeError, match="rounds"):
+        cp.candidate_links(sets, most_rounds=1)
+    with pytest.raises(RuntimeError, match="rounds"):
+        cp.components(spark.createDataFrame([(i, i + 1) for i in range(40)], "a long, b long"), most_rounds=1)
+    groups = spark.createDataFrame([(1, 1), (2, 1), (3, 3), (4, 3)], "id long, root long")
+    links = spark.createDataFrame([(1, 2, True), (2, 3, True), (1, 4, True), (4, 9, True), (1, 8, False)], "a long, b long, strong boolean")
+    assert cp._joined(links, groups) == 2
