@@ -20,7 +20,8 @@ and a forest. Components are found by large-star/small-star rounds over tables i
 
 Defined results: a null text is an empty text; texts without words have no shingles, so each row of one is a class of its own with no
 links, however many there are; texts of fewer than five words are one shingle; equal texts always link; rows whose ``doc_id`` is null are left out; rows that repeat an
-id with the same text are counted as copies; of different texts under one id that with the least digest takes part, the other rows are the class of their id. An empty table gives no rows. Other columns are ignored.
+id with the same text are counted as copies; sets are numbered by a 64-bit hash of the text's digest, so different texts under one id all take part. A class is
+named by the least id of its rows, so two classes that share a repeated id may share a name. An empty table gives no rows. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -53,7 +54,7 @@ def describe(docs: DataFrame) -> DataFrame:
             texts = b.column(1).to_pylist()
             sets = shingle_sets(texts)
             sig = signatures(sets, SIGNATURE)
-            keys = [hashlib.blake2b(t.encode(), digest_size=16).digest() for t in texts]
+            keys = [hashlib.sha256(t.encode()).digest()[:16] for t in texts]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys, pa.binary()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sig], pa.binary())], ["doc_id", "key", "n", "signature"])
         release_memory()
 
@@ -233,7 +234,7 @@ def _blocks(members: DataFrame) -> DataFrame:
     inside = F.pmod(F.xxhash64("id"), F.greatest(F.col("m"), F.lit(1)))  # spreads the members of one size evenly over its stretch
     joined = members.join(placed.withColumnRenamed("root", "r").withColumnRenamed("n", "s"), (F.col("root") == F.col("r")) & (F.col("n") == F.col("s")))
     at = F.col("before") + inside * F.col("n")
-    return joined.withColumn("block", F.floor(at / BLOCK)).select("id", "root", "n", "copies", "key", "block")
+    return joined.withColumn("block", F.floor(at / BLOCK)).select("id", "root", "n", "copies", "key", "doc", "block")
 
 
 def compare_block(left: list[tuple[int, int, np.ndarray]], right: list[tuple[int, int, np.ndarray]] | None, threshold: float) -> tuple[dict[int, int], list[tuple[int, int]]]:
@@ -284,11 +285,11 @@ def compare_block(left: list[tuple[int, int, np.ndarray]], right: list[tuple[int
 
 
 def _marked(members: DataFrame) -> np.ndarray:
-    """A bitmap of ``MARKS`` bits with those of the members' hashed ids set, so that other texts are passed over where they are read.
+    """A bitmap of ``MARKS`` bits with those of the members' hashed document ids set, so that other texts are passed over where they are read.
 
     Its size does not depend on the number of members; a full one would let all texts pass, which costs time but no result.
     """
-    at = F.pmod(F.xxhash64("id"), F.lit(MARKS)) + 1
+    at = F.pmod(F.xxhash64("doc"), F.lit(MARKS)) + 1
     rows = members.select(at.alias("at")).groupBy(F.bitmap_bucket_number("at").alias("bucket")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("at")).alias("bits")).collect()
     marks = np.zeros(MARKS // 8, np.uint8)
     for r in rows:  # at most MARKS / 32768 rows of 4 kB
@@ -303,7 +304,7 @@ def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: f
     blocks whose set sizes can meet the threshold; every pair has a task of its own.
     """
     spark = docs.sparkSession
-    members = components(candidates).join(sets.select("id", "n", "copies", "key"), "id")
+    members = components(candidates).join(sets.select("id", "n", "copies", "key", "doc"), "id")
     blocked = materialize(_blocks(members), "blocks")
     spans = blocked.groupBy("root", "block").agg(F.min("n").alias("low"), F.max("n").alias("high"))
     spans_b = spans.select(F.col("root").alias("root_b"), F.col("block").alias("block_b"), F.col("low").alias("low_b"), F.col("high").alias("high_b"))
@@ -319,12 +320,12 @@ def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: f
             at = b.column(1).to_numpy(zero_copy_only=False)
             own = b.filter(pa.array((marks[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1))
             texts = own.column(2).to_pylist()
-            keys = [hashlib.blake2b(t.encode(), digest_size=16).digest() for t in texts]
-            yield pa.RecordBatch.from_arrays([own.column(0), pa.array(keys, pa.binary()), pa.array([s.tobytes() for s in shingle_sets(texts)], pa.binary())], ["id", "key", "shingles"])
+            keys = [hashlib.sha256(t.encode()).digest()[:16] for t in texts]
+            yield pa.RecordBatch.from_arrays([own.column(0), pa.array(keys, pa.binary()), pa.array([s.tobytes() for s in shingle_sets(texts)], pa.binary())], ["doc", "key", "shingles"])
         release_memory()
 
-    texts = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("id"), F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(MARKS)).alias("at"), text_or_empty().alias("text"))
-    shingled = blocked.select("id", "root", "copies", "block", "key").join(texts.mapInArrow(shingle, "id long, key binary, shingles binary"), ["id", "key"])
+    texts = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc"), F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(MARKS)).alias("at"), text_or_empty().alias("text"))
+    shingled = blocked.select("id", "root", "copies", "block", "key", "doc").join(texts.mapInArrow(shingle, "doc long, key binary, shingles binary"), ["doc", "key"])
     dealt = shingled.join(sides, ["root", "block"]).select("root", "i", "j", "block", "id", "copies", "shingles")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -347,18 +348,23 @@ def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: f
     return done.where("links is not null").groupBy(F.col("a").alias("id")).agg(F.sum("links").alias("links")), done.where("links is null").select("a", "b")
 
 
-def near_duplicates(docs: DataFrame, threshold: float = 0.8, recall: float = 0.999) -> DataFrame:
-    """``doc_id, class_id, n_links`` for ``docs(doc_id, text)``: the least id of the class, and the documents at ``threshold`` or more."""
+def _classes(docs: DataFrame, threshold: float, recall: float) -> DataFrame:
+    """``doc_id, key, class_id, n_links, of`` of every row that has an id; ``of`` numbers the classes of texts with words."""
     described = materialize(describe(docs), "described")
-    texts = described.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("id"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("signature").alias("signature"))
-    one = F.row_number().over(Window.partitionBy("id").orderBy("key"))
-    sets = materialize(texts.withColumn("nth", one).where("nth = 1").drop("nth"), "sets")
+    texts = described.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("doc"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("signature").alias("signature"))
+    sets = materialize(texts.withColumn("id", F.xxhash64("key")), "sets")
     links, forest = verify(docs, sets, candidate_links(sets, threshold, recall), threshold)
-    classes = components(forest)
-    of_set = sets.select("key", "id", "copies").join(classes, "id", "left").join(links, "id", "left")
-    facts = of_set.select("key", F.coalesce("root", "id").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
-    with_words = described.where("n > 0").select("doc_id", "key").join(facts, "key", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
-    return with_words.unionByName(described.where("n = 0").select("doc_id", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links")))
+    of_set = sets.select("key", "id", "copies", "doc").join(components(forest), "id", "left").join(links, "id", "left").withColumn("of", F.coalesce("root", "id"))
+    names = of_set.where("root is not null").groupBy("of").agg(F.min("doc").alias("class_id"))
+    facts = of_set.join(names, "of", "left").select("key", "of", F.coalesce("class_id", "doc").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    columns = ["doc_id", "key", "class_id", "n_links", "of"]
+    with_words = described.where("n > 0").select("doc_id", "key").join(facts, "key").select(*columns)
+    return with_words.unionByName(described.where("n = 0").select("doc_id", "key", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"), F.lit(None).cast("long").alias("of")))
+
+
+def near_duplicates(docs: DataFrame, threshold: float = 0.8, recall: float = 0.999) -> DataFrame:
+    """``doc_id, class_id, n_links`` for ``docs(doc_id, text)``: the least id of the class, and the documents at ``threshold`` or more."""
+    return _classes(docs, threshold, recall).select("doc_id", "class_id", "n_links")
 
 
 def op8_chosen_path_join(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -367,8 +373,16 @@ def op8_chosen_path_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: of each class the document with the least id stays (once, if rows repeat it); rows without an id stay."""
-    kept = near_duplicates(docs).where("doc_id = class_id").select(F.col("doc_id").alias("__id")).distinct()
-    first = F.row_number().over(Window.partitionBy("__id").orderBy(F.lit(1)))
-    own = docs.join(kept, F.col("doc_id").cast("long") == F.col("__id")).withColumn("__n", first).where("__n = 1").select(*docs.columns)
+    """Pipeline stage: one row of each class stays, that with the least id, of ids with one text if it has any; rows without an id stay.
+
+    Texts without words stay once for each id.
+    """
+    rows = materialize(_classes(docs, 0.8, 0.999).select("doc_id", "key", "of"), "classes")
+    several = rows.groupBy("doc_id").agg((F.min("key") != F.max("key")).alias("mixed")).where("mixed")
+    ranked = rows.join(several, "doc_id", "left").select("of", F.struct(F.coalesce("mixed", F.lit(False)).alias("mixed"), "doc_id", "key").alias("row"))
+    first = ranked.where("of is not null").groupBy("of").agg(F.min("row").alias("row")).select("row.doc_id", "row.key")
+    kept = first.unionByName(rows.where("of is null").select("doc_id", "key").distinct()).select(F.col("doc_id").alias("__id"), F.col("key").alias("__key"))
+    one = F.row_number().over(Window.partitionBy("__id", "__key").orderBy(F.lit(1)))
+    keyed = docs.withColumn("__of", F.unhex(F.substring(F.sha2(text_or_empty(), 256), 1, 32)))
+    own = keyed.join(kept, (F.col("doc_id").cast("long") == F.col("__id")) & (F.col("__of") == F.col("__key"))).withColumn("__n", one).where("__n = 1").select(*docs.columns)
     return own.unionByName(docs.where(F.col("doc_id").isNull()))

@@ -135,3 +135,15 @@ def test_limits_are_errors(spark):
     groups = spark.createDataFrame([(1, 1), (2, 1), (3, 3), (4, 3)], "id long, root long")
     links = spark.createDataFrame([(1, 2, True), (2, 3, True), (1, 4, True), (4, 9, True), (1, 8, False)], "a long, b long, strong boolean")
     assert cp._joined(links, groups) == 2
+
+
+def test_several_texts_under_one_id(spark):
+    texts = [" ".join(f"{c}{i}" for i in range(20)) for c in "abcdefgh"]
+    for k in (0, 2):
+        rows = [(1, texts[k]), (1, texts[k + 1]), (5, texts[k]), (6, texts[k + 1]), (7, texts[k + 1]), (8, "other"), (8, "another")]
+        out = run(spark, rows)
+        assert out == [(1, 1, 1), (1, 1, 2), (5, 1, 1), (6, 1, 2), (7, 1, 2), (8, 8, 0), (8, 8, 0)]
+        if not k:
+            docs = spark.createDataFrame([*rows, (9, ""), (9, ""), (9, None)], "doc_id long, text string")
+            kept = sorted((r.doc_id, r.text or "") for r in cp.drop_near_duplicates(spark, docs, SF).collect())
+            assert kept == [(5, texts[0]), (6, texts[1]), (8, "another"), (8, "other"), (9, "")]
