@@ -48,12 +48,9 @@ class ComplementPacker:
             self.left[length] += n
         self.patterns: list[tuple[tuple[int, ...], int]] = []
         there = (self.left > 0).astype(np.float64)
-        sums = np.zeros(capacity + 1, bool)  # sums that some pair had at the start; counts only fall, so none is added
-        if capacity <= 1 << 16:
-            size = 1 << (2 * capacity + 1).bit_length()
-            spectrum = np.fft.rfft(there, size)
-            sums = np.fft.irfft(spectrum * spectrum, size)[: capacity + 1] > 0.5
-        self.pair_sums = sums
+        size = 1 << (2 * capacity + 1).bit_length()
+        spectrum = np.fft.rfft(there, size)
+        self.pair_sums = np.fft.irfft(spectrum * spectrum, size)[: capacity + 1] > 0.5  # sums that some pair had at the start; counts only fall, so none is added
 
     def _take(self, lengths: tuple[int, ...]) -> None:
         need = {x: lengths.count(x) for x in lengths}

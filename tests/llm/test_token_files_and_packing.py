@@ -116,3 +116,11 @@ def test_exact_complements_are_found():
     p.exact()
     assert sorted((sorted(x), n) for x, n in p.patterns) == [([10, 20, 70], 1)][:0] + [([15, 25, 60], 1), ([40, 60], 1), ([100], 2)]
     assert p.left[60] == 1 and p.left[10] == 1 and p.left[20] == 1
+
+
+def test_complements_at_any_capacity():
+    for capacity in (70, 70_000, 1_000_000):
+        unit = capacity // 70
+        packer = packing.ComplementPacker({40 * unit: 3, 20 * unit: 3, 10 * unit: 3}, 70 * unit)
+        packer.exact()
+        assert not packer.left.any() and sum(times for _, times in packer.patterns) == 3
