@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lexigram.llm.shared import bounded_batches, materialize, release_memory, table, text_or_empty
+from lexigram.llm.shared import bounded_batches, claim, materialize, release_memory, table, text_or_empty
 from lexigram.llm.token_files import default_vocabulary, encoder
 
 #: Rows of the pattern table up to which it is broadcast; a larger one is joined by a shuffle on length.
@@ -145,6 +145,7 @@ def cut_pieces(docs: DataFrame, capacity: int = 4096, vocabulary: str | None = N
     schema = "part int, doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<long>" * with_ids
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("encoder")
         code, pid = encoder(vocabulary, end_id), TaskContext.get().partitionId()
         for batch in batches:
             rows = []

@@ -6,9 +6,11 @@ Everything that must outlive a task goes below the folder that the cluster names
 
 from __future__ import annotations
 
+import atexit
 import contextlib
 import ctypes
 import os
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable
@@ -29,12 +31,31 @@ def shared_dir(spark: SparkSession) -> str:
     app = spark.sparkContext.applicationId
     if app not in _OWN_DIR:
         _OWN_DIR[app] = tempfile.mkdtemp(prefix="lexigram-")
+        atexit.register(shutil.rmtree, _OWN_DIR[app], ignore_errors=True)
     return _OWN_DIR[app]
 
 
 def scratch(spark: SparkSession, tag: str) -> str:
-    """A fresh folder name (not yet created) in shared storage."""
-    return f"{shared_dir(spark)}/lexigram/{tag}-{uuid.uuid4().hex}"
+    """A fresh folder name (not yet created) in shared storage, below one of this application."""
+    return f"{shared_dir(spark)}/lexigram/{spark.sparkContext.applicationId}/{tag}-{uuid.uuid4().hex}"
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder of shared storage, through the file system that the cluster has for it."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Delete materialised tables that nothing reads any more."""
+    for df in tables:
+        if df is not None and getattr(df, "stored_at", None):
+            remove(df.sparkSession, df.stored_at)
+
+
+def clear(spark: SparkSession) -> None:
+    """Delete all that this application wrote to shared storage; call it when no result is read any more."""
+    remove(spark, f"{shared_dir(spark)}/lexigram/{spark.sparkContext.applicationId}")
 
 
 def materialize(df: DataFrame, tag: str, codec: str = "snappy") -> DataFrame:
@@ -45,7 +66,9 @@ def materialize(df: DataFrame, tag: str, codec: str = "snappy") -> DataFrame:
     spark = df.sparkSession
     path = scratch(spark, tag)
     df.write.option("compression", codec).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -58,6 +81,7 @@ def bounded_batches(spark: SparkSession, rows: int = 256) -> None:
 
 
 _FORGET: list[Callable[[], None]] = []
+_OWNER = [""]
 
 
 def forgettable(f: Callable[[], None]) -> Callable[[], None]:
@@ -78,6 +102,13 @@ def release_memory(memos: bool = True) -> None:
         ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
+def claim(owner: str) -> None:
+    """At the start of a task: drop what tasks of another operator left in this worker, which lives on from task to task."""
+    if _OWNER[0] != owner:
+        _OWNER[0] = owner
+        release_memory()
+
+
 def text_or_empty(col: str = "text"):
     return F.coalesce(F.col(col).cast("string"), F.lit(""))
 

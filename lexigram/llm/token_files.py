@@ -31,10 +31,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lexigram.llm.shared import Store, bounded_batches, forgettable, scratch, table, text_or_empty
+from lexigram.llm.shared import Store, bounded_batches, claim, forgettable, release_memory, scratch, table, text_or_empty
 
-#: Entries of a generation of a worker's memo of encoded words; two are kept, which bounds memory (about 200 MB), never results.
-MEMO_WORDS = 600_000
+#: Bytes, as estimated, of a generation of a worker's memo of encoded words; two are kept, which bounds memory, never results.
+MEMO_BYTES = 64 << 20
+#: What an entry takes besides its letters and ids.
+MEMO_ENTRY = 150
 #: Latin letters that are their own composed form and lower-case one by one.
 LATIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+").fullmatch
 _ENCODERS: dict[tuple[str, int], WordMemoEncoder] = {}
@@ -46,23 +48,37 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def works_by_word(tokenizer) -> bool:
+    """Whether ids of a text are those of its parts between ASCII white space: it lower-cases, makes white space plain, drops it, never joins across it."""
+    spec = json.loads(tokenizer.to_str())
+    steps = lambda part, inner: [] if not spec[part] else spec[part][inner] if spec[part]["type"] == "Sequence" else [spec[part]]
+    normal, cuts = steps("normalizer", "normalizers"), steps("pre_tokenizer", "pretokenizers")
+    plain = [n["type"] for n in normal] == ["NFC", "Replace", "Lowercase"] and normal[1]["pattern"] == {"Regex": r"\s+"} and normal[1]["content"] == " "
+    split = [c["type"] for c in cuts] == ["Split", "ByteLevel"] and cuts[0]["behavior"] == "Removed" and cuts[0]["invert"] and not (cuts[1]["add_prefix_space"] or cuts[1]["use_regex"])
+    # what the split keeps are runs of letters, single numbers and runs of other marks, none with white space, a comma or full stop apart from letters
+    kept = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+    special = all(a["content"].startswith("<|") and not a["normalized"] for a in spec["added_tokens"])
+    return plain and split and cuts[0]["pattern"] == {"Regex": kept} and special and spec["model"]["type"] == "BPE" and not spec["model"]["dropout"]
+
+
 class WordMemoEncoder:
     """Encodes texts with a tokenizer whose pre-tokenizer drops white space, never joins across it, and whose normaliser lower-cases.
 
     Such a tokenizer gives the ids of a text as the ids of its parts between ASCII white space, so each distinct part is encoded by the
     library once and remembered. Parts that are Latin letters only, for which normalising is lower-casing, go straight to the library's
     model; a comma or full stop after such a part is an id of its own. All others go through the library's whole pipeline.
-    For other tokenizers pass ``by_word=False``: whole texts go to the library.
+    Other tokenizers, told by their normaliser and pre-tokenizer (or by ``by_word=False``), get whole texts.
     """
 
-    def __init__(self, path: str, end_id: int | None = 1, by_word: bool = True):
+    def __init__(self, path: str, end_id: int | None = 1, by_word: bool | None = None):
         from tokenizers import Tokenizer
         from tokenizers.pre_tokenizers import ByteLevel
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # the executor's cores are dealt out by Spark
         self.tokenizer = Tokenizer.from_file(path)
         self.end = b"" if end_id is None else struct.pack("<I", end_id)
-        self.by_word = by_word
+        self.by_word = works_by_word(self.tokenizer) if by_word is None else by_word
+        self.held = 0
         self.memo: dict[bytes, bytes] = {}
         self.older: dict[bytes, bytes] = {}
         self.packed = [struct.pack("<I", i) for i in range(self.tokenizer.get_vocab_size())]
@@ -96,6 +112,7 @@ class WordMemoEncoder:
                 ids = b"".join([packed[t.id] for t in model.tokenize(plain)])
             memo[w] = ids + end if end else ids
         self._library(rest)
+        self.held += sum(len(w) + len(memo[w]) + MEMO_ENTRY for w in words)
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         """Ids of whole texts, each with the end id, as little-endian 32-bit integers."""
@@ -104,8 +121,8 @@ class WordMemoEncoder:
             return [np.array(c.ids, "<u4").tobytes() + self.end for c in whole]
         # lower case first, for fewer distinct words, unless that could make up a special token
         parts = [(data if b"<|" in data else data.lower()).split() for data in (t.encode() for t in texts)]
-        if len(self.memo) > MEMO_WORDS:
-            self.memo, self.older = {}, self.memo
+        if self.held > MEMO_BYTES:
+            self.memo, self.older, self.held = {}, self.memo, 0
         new = set().union(*parts).difference(self.memo)
         if new:
             self._learn(new)
@@ -128,7 +145,7 @@ def encoder(path: str, end_id: int | None) -> WordMemoEncoder:
 def _forget() -> None:
     """Drop the memos; the encoders stay."""
     for e in _ENCODERS.values():
-        e.memo, e.older = {}, {}
+        e.memo, e.older, e.held = {}, {}, 0
 
 
 def _width(path: str) -> str:
@@ -146,6 +163,7 @@ def write_token_files(docs: DataFrame, uri: str | None = None, vocabulary: str |
     bounded_batches(spark)
 
     def part(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("encoder")
         code, store, pid = encoder(vocabulary, end_id), Store(uri), TaskContext.get().partitionId()
         offsets, ids, nulls, own, out, name = [0], [], [], None, None, f"part-{pid:05d}"
         for batch in batches:
@@ -160,6 +178,7 @@ def write_token_files(docs: DataFrame, uri: str | None = None, vocabulary: str |
         if out is None:
             return
         out.close()
+        release_memory(memos=False)
         store.publish(own, f"{name}.bin")
         for kind, values in (("off", np.array(offsets, "<i8")), ("doc", np.array(ids, "<i8")), ("nul", np.packbits(nulls))):
             store.write(f"{name}.{kind}", [values.tobytes()])

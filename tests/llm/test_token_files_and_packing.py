@@ -124,3 +124,26 @@ def test_complements_at_any_capacity():
         packer = packing.ComplementPacker({40 * unit: 3, 20 * unit: 3, 10 * unit: 3}, 70 * unit)
         packer.exact()
         assert not packer.left.any() and sum(times for _, times in packer.patterns) == 3
+
+
+def test_other_tokenizers_get_whole_texts(spark, tmp_path):
+    from tokenizers import Tokenizer
+    from tokenizers.models import BPE
+
+    path = str(tmp_path / "joins_across_space.json")
+    Tokenizer(BPE({"a": 3, "b": 4, " ": 5, "c": 6, " c": 7, "ab": 14, "b c": 8, "ab c": 9}, [("a", "b"), (" ", "c"), ("ab", " c")])).save(path)
+    library = Tokenizer.from_file(path)
+    assert token_files.works_by_word(Tokenizer.from_file(token_files.default_vocabulary())) and not token_files.works_by_word(library)
+    docs = spark.createDataFrame([(1, "ab c"), (2, "a b")], "doc_id long, text string")
+    rows = token_files.read_token_files(spark, token_files.write_token_files(docs, vocabulary=path), with_ids=True).collect()
+    assert {r.doc_id: list(r.ids) for r in rows} == {i: [*library.encode(t).ids, 1] for i, t in ((1, "ab c"), (2, "a b"))} and len(rows[0].ids) == 2
+    pieces = packing.cut_pieces(docs, 16, path, with_ids=True).collect()
+    assert {r.doc_id: list(r.ids) for r in pieces} == {r.doc_id: list(r.ids) for r in rows}
+
+
+def test_memo_is_bounded_in_bytes(monkeypatch):
+    monkeypatch.setattr(token_files, "MEMO_BYTES", 100_000)
+    enc = token_files.WordMemoEncoder(token_files.default_vocabulary())
+    for k in range(40):
+        enc.encode_all([" ".join(f"w{k}x{i}" for i in range(100))])
+        assert len(enc.memo) + len(enc.older) <= 2 * (100_000 // token_files.MEMO_ENTRY + 102)
