@@ -94,3 +94,48 @@ def test_whole_query(spark):
         assert r.n_chars == len(docs[r.doc_id]) and r.edited_sha256 == hashlib.sha256(edited.encode()).hexdigest()
     mean = spark.createDataFrame(out).agg(F.avg("near_edited"), F.avg("near_next")).first()
     assert mean[0] > 0.05 > mean[1]
+
+
+def by_definition(docs):
+    """Rows of the query for ``docs``, from lists: ids and digests of the edited texts, and the likeness of bins found by definition."""
+    import hashlib
+
+    key = lambda d: hashlib.sha256(f"{'null' if d[0] is None else d[0]}:{d[1]}".encode()).digest()
+    order = sorted(docs, key=lambda d: (d[0] is not None, d[0] or 0, key(d)), reverse=True)
+    out = []
+    for (i, t), (_, after) in zip(order, order[1:] + order[:1], strict=True):
+        half = len(t) // 2
+        edited = t[: len(t) - half] + after[:half]
+        bins = [bins_of(x) for x in (t, edited, after)]
+        near = []
+        for other in bins[1:]:
+            if bins[0] is None or other is None:
+                near.append(None)
+            else:
+                near.append(sum(bins[0].get(b) == v for b, v in other.items()) / len({*bins[0], *other}))
+        out.append((i, len(t), hashlib.sha256(edited.encode()).hexdigest(), *near))
+    return out
+
+
+def test_query_against_the_definition_with_odd_ids(spark, tmp_path):
+    import random
+
+    rng = random.Random(5)
+    text = lambda n: " ".join(f"w{rng.randrange(60)}" for _ in range(n))
+    docs = [(i, text(rng.randint(3, 90))) for i in range(30)]
+    docs += [(1, docs[1][1])] * 2 + [(2, text(40)), (2, text(40)), (None, text(30)), (None, text(30)), (None, docs[4][1]), (None, docs[4][1]), (2**62, docs[4][1]), (-7, docs[4][1] * 3)]
+    spark.createDataFrame([(*d, "x") for d in docs], "doc_id long, text string, key string").write.parquet(str(tmp_path / "documents.parquet"))
+    rows = omh.op4_order_minhash(spark, str(tmp_path)).collect()
+    found = sorted((repr(r.doc_id), r.n_chars, r.edited_sha256, r.near_edited, r.near_next) for r in rows)
+    want = sorted((repr(i), *more) for i, *more in by_definition(docs))
+    assert [f[:3] for f in found] == [w[:3] for w in want]
+    pairs = [(f[k], w[k]) for f, w in zip(found, want, strict=True) for k in (3, 4) if w[k] is not None]
+    assert len(pairs) > 60 and all(abs(a - b) < 1e-9 for a, b in pairs)
+    spark.createDataFrame([], "doc_id long, text string").write.parquet(str(tmp_path / "none" / "documents.parquet"))
+    assert omh.op4_order_minhash(spark, str(tmp_path / "none")).count() == 0
+
+
+def test_single_rows_follow_themselves(spark, tmp_path):
+    spark.createDataFrame([(5, "a b c d e f")], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    (r,) = omh.op4_order_minhash(spark, str(tmp_path)).collect()
+    assert (r.doc_id, r.near_next) == (5, 1.0)
