@@ -2,15 +2,16 @@
 
 Writing. Every page becomes one record in its own gzip member of a ``part-NNNNN.warc.gz`` file, a file per task. Of pages with equal
 payloads of at least ``least_bytes`` the one with the largest ``page_id`` is stored as a response, the others as revisits that refer
-to it. Copies are found by digest on rows without payloads: counts are added up per task before the shuffle, and what comes back is
-joined on ``page_id``, so a payload that makes up a third of all pages never meets in one task.
+to it. Copies are found by digest on rows without payloads: counts are added up per task before the shuffle, the owner of a payload is joined
+back in ``SPREAD`` copies dealt by page, and what comes out is joined on the page, so a payload that makes up a third of all pages never meets in one task.
 
 Index. Captures are sorted by reversed-host key (range shuffle of small rows) and written as blocks of ``block_lines`` compressed lines;
 each part has a sparse directory with the first key of every block, and a top file has the first key of every part. A lookup is
 two binary searches, one block and one range read.
 
-Defined results: a null html is an empty payload; a null or odd url is indexed as it is, under the key ``-`` if null; page ids must not
-be null (such rows are refused); rows with the same id and payload are all responses where that id is the largest, else all revisits;
+Defined results: a null html is an empty payload; a null or odd url is indexed as it is, under the key ``-`` if null; a page without an id is written under a
+record id made from its payload's digest and read back without one, and is a revisit where a page with an id has the same payload, since a null id is
+less than any other, else a response; rows with the same id and payload are all responses where that id is the largest, else all revisits;
 an empty table gives an archive without files and no rows. Other columns are ignored.
 """
 
@@ -32,6 +33,10 @@ from pyspark.sql import functions as F
 
 from lexigram.llm.shared import Store, bounded_batches, materialize, scratch, table
 
+#: Copies of an owner's row, among which the pages with its payload are dealt.
+SPREAD = 16
+#: The beginning of record ids of pages without an id.
+NAMELESS = "4c58474e"
 DATE = "2024-01-01T00:00:00Z"
 CAPTURE = "key string, page_id long, file string, offset long, length long, kind string, digest string"
 
@@ -54,8 +59,10 @@ def reversed_host_key(url: str | None) -> str:
     return f"{where}){path.lower()}"
 
 
-def record_id(page_id: int) -> str:
+def record_id(page_id: int | None, digest: str = "") -> str:
     """A version-8 UUID whose free low bits are the page id, so that a reference can be resolved without a table."""
+    if page_id is None:
+        return f"<urn:uuid:{NAMELESS}-{digest[:4]}-8{digest[4:7]}-8{digest[7:10]}-{digest[10:22]}>"
     v = page_id & (1 << 64) - 1
     h = f"{(v >> 62) | 0x4C584752 << 16:012x}8000{(0x8 << 60) | (v & (1 << 60) - 1):016x}"
     top = (v >> 60) & 3
@@ -63,19 +70,22 @@ def record_id(page_id: int) -> str:
     return f"<urn:uuid:{h[:8]}-{h[8:12]}-{h[12:16]}-{h[16:20]}-{h[20:]}>"
 
 
-def page_of(record: str) -> int:
+def page_of(record: str) -> int | None:
     h = record.strip("<>").removeprefix("urn:uuid:").replace("-", "")
+    if h.startswith(NAMELESS):
+        return None
     high = int(h[:12], 16) & 3
     v = high << 62 | int(h[15], 16) << 60 | int(h[16:], 16) & (1 << 60) - 1
     return v - (1 << 64) if v >> 63 else v
 
 
-def warc_record(page_id: int, url: str | None, payload: bytes, refers_to: int | None, date: str = DATE) -> bytes:
+def warc_record(page_id: int | None, url: str | None, payload: bytes, refers_to: int | None, date: str = DATE) -> bytes:
     """One record, uncompressed. A revisit keeps the HTTP header, whose Content-Length is that of the full payload."""
-    digest = base64.b32encode(hashlib.sha1(payload).digest()).decode()
+    sha1 = hashlib.sha1(payload)
+    digest = base64.b32encode(sha1.digest()).decode()
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {len(payload)}\r\n\r\n".encode()
     block = http + payload if refers_to is None else http
-    lines = ["WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: {record_id(page_id)}", f"WARC-Date: {date}"]
+    lines = ["WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: {record_id(page_id, sha1.hexdigest())}", f"WARC-Date: {date}"]
     if url is not None:
         lines.append(f"WARC-Target-URI: {quote(url, safe=':/?#[]@!$&()*+,;=%~')}")
     if refers_to is not None:
@@ -110,11 +120,14 @@ def parse_record(raw: bytes) -> dict:
 def with_references(pages: DataFrame, least_bytes: int = 1000) -> DataFrame:
     """``page_id, url, html, refers_to``: the page whose record holds the payload, null if it is the page's own."""
     html = F.coalesce(F.col("html").cast("string"), F.lit(""))
-    keyed = pages.select(F.col("page_id").cast("long").alias("page_id"), F.sha1(html).alias("digest"), F.octet_length(html).alias("n")).where(F.col("n") >= least_bytes)
-    owners = keyed.groupBy("digest").agg(F.max("page_id").alias("owner"), F.min("page_id").alias("other")).where("owner > other").select("digest", "owner")
-    revisits = keyed.join(owners, "digest").where("page_id < owner").select("page_id", F.col("digest").alias("r_digest"), F.col("owner").alias("refers_to")).distinct()
+    dealt = F.pmod(F.xxhash64("page_id", "digest"), F.lit(SPREAD)).cast("int")
+    keyed = pages.select(F.col("page_id").cast("long").alias("page_id"), F.sha1(html).alias("digest"), F.octet_length(html).alias("n")).where(F.col("n") >= least_bytes).select("page_id", "digest").distinct()
+    owners = keyed.groupBy("digest").agg(F.max("page_id").alias("owner"), F.count("*").alias("m")).where("m > 1 and owner is not null")
+    spread = owners.select("digest", F.col("owner").alias("refers_to"), F.explode(F.sequence(F.lit(0), F.lit(SPREAD - 1))).alias("part"))
+    revisits = keyed.withColumn("part", dealt).join(spread, ["digest", "part"]).where("page_id is null or page_id < refers_to")
+    name = lambda page, digest: F.concat_ws(":", F.coalesce(F.col(page).cast("string"), F.lit("null")), F.col(digest))
     own = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), html.alias("html")).withColumn("digest", F.sha1("html"))
-    return own.join(revisits.withColumnRenamed("page_id", "r_id"), (F.col("page_id") == F.col("r_id")) & (F.col("digest") == F.col("r_digest")), "left").select("page_id", "url", "html", "refers_to")
+    return own.withColumn("name", name("page_id", "digest")).join(revisits.select(name("page_id", "digest").alias("name"), "refers_to"), "name", "left").select("page_id", "url", "html", "refers_to")
 
 
 def write_archive(pages: DataFrame, uri: str | None = None, least_bytes: int = 1000, block_lines: int = 3000) -> str:
@@ -130,8 +143,6 @@ def write_archive(pages: DataFrame, uri: str | None = None, least_bytes: int = 1
         for b in batches:
             rows = []
             for page_id, url, html, refers in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                if page_id is None:
-                    raise ValueError("a page has no page_id")
                 if out is None:
                     own, out = store.private(name)
                 payload = html.encode()

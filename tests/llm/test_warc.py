@@ -64,8 +64,12 @@ def test_damage_is_noticed():
 def test_empty_and_null_ids(spark):
     none = spark.createDataFrame([], SCHEMA)
     assert warc.read_archive(spark, warc.write_archive(none)).count() == 0
-    with pytest.raises(Exception, match="page_id"):
-        warc.write_archive(spark.createDataFrame([(None, "u", "h", None, None)], SCHEMA))
+    pages = [(None, "u", "h"), (None, "u", "h"), (None, None, None), (None, "v", BIG), (None, "w", BIG), (3, "u", BIG), (2, "u", BIG), (None, "u", "o" * 2000), (None, "u", "o" * 2000)]
+    uri = warc.write_archive(spark.createDataFrame([(*p, None, None) for p in pages], SCHEMA))
+    out = sorted(((r.page_id or 0), r.payload_bytes, r.record_type, r.refers_to or 0) for r in warc.read_archive(spark, uri).collect())
+    n = len(BIG)
+    assert out == sorted([(0, 1, "response", 0)] * 2 + [(0, 0, "response", 0)] + [(0, n, "revisit", 3)] * 2 + [(3, n, "response", 0), (2, n, "revisit", 3)] + [(0, 2000, "response", 0)] * 2)
+    assert {c[1] for c in warc.CaptureIndex(uri).captures(warc.reversed_host_key("u"))} == {None, 2, 3}
 
 
 def test_repeated_rows(spark):
