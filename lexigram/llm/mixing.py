@@ -12,9 +12,12 @@ bounded size: each bucket ends within about half of its shortest document of wha
 Targets: weights share 100 % of all tokens; a source's target stops at ``cap`` times its tokens and the excess is dealt out
 again by weight among the others until none is above.
 
+Rows alike in source, id, size and a hash of the text are one entry with a number of rows, whose copies are dealt out evenly among
+them; so neither repeated rows nor rows without an id make a bucket large.
+
 Defined results: a null text has no tokens; a document without tokens has rate 1 (its source's target may be 0) and takes none;
-a null source is a source of its own, weighed last; repeated rows count each; an empty table gives no rows. Results depend on ids
-and sizes only, so reruns agree. Columns other than ``doc_id``, ``text``, ``source`` do not matter.
+a null source is a source of its own, weighed last; repeated rows and rows without an id count each; an empty table gives no rows. Results depend on
+ids, sources and texts only, so reruns agree. Columns other than ``doc_id``, ``text``, ``source`` do not matter.
 """
 
 from __future__ import annotations
@@ -24,7 +27,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lexigram.llm.shared import materialize, table
+from lexigram.llm.shared import discard, materialize, table
 
 TOKENS = r"[^\x20\x09-\x0D]+"
 #: Documents that a rounding bucket holds on average.
@@ -96,7 +99,7 @@ def solve_multipliers(sizes: DataFrame, sources: DataFrame, cap: float = 3.0, to
     start = F.when(ratio >= cap * (1 - 1e-9), high).otherwise(F.lit(0.0))
     state = materialize(sources.select("source", "target", mean.alias("mean"), start.alias("multiplier"), low.alias("low"), high.alias("high")), "mix-state")
     for _ in range(most_steps):
-        joined = sizes.join(state.withColumnRenamed("source", "s"), F.col("source").eqNullSafe(F.col("s")))
+        joined = sizes.join(state.drop("done").withColumnRenamed("source", "s"), F.col("source").eqNullSafe(F.col("s")))
         x, m = F.col("size") / F.col("mean"), F.col("multiplier")
         tokens = F.col("n") * F.col("size") * tilt(m, x, cap)
         curved = F.when(m * x < F.log(F.lit(cap)), tokens * x).otherwise(F.lit(0.0))
@@ -110,49 +113,62 @@ def solve_multipliers(sizes: DataFrame, sources: DataFrame, cap: float = 3.0, to
         newton = m - F.try_divide(gap, F.col("slope"))
         done = (F.abs(gap) <= tolerance * F.greatest(F.col("target"), F.lit(1.0))) | (low >= high)
         fresh = F.when(done, m).when((newton > low) & (newton < high), newton).otherwise((low + high) / 2)
-        state = materialize(step.select(F.col("s").alias("source"), "target", "mean", fresh.alias("multiplier"), low.alias("low"), high.alias("high"), done.alias("done")), "mix-state")
+        state, last = materialize(step.select(F.col("s").alias("source"), "target", "mean", fresh.alias("multiplier"), low.alias("low"), high.alias("high"), done.alias("done")), "mix-state"), state
+        discard(last)
         if state.where(~F.col("done")).isEmpty():
             break
-        state = state.drop("done")
     return state.select("source", "target", "mean", "multiplier")
 
 
 def copies_by_diffusion(rated: DataFrame, cap: float = 3.0) -> DataFrame:
-    """Whole ``copies`` for ``rated(doc_id, source, size, rate, n_docs)``.
+    """Whole ``copies`` of all rows together for entries ``rated(doc_id, source, size, h, rows, rate, n_docs)``.
 
-    Buckets are dealt by a hash of the id; within one, documents go longest first and each takes the number of copies that leaves
-    the smallest error in tokens, among the rate rounded either way and one copy more or less.
+    Buckets are dealt by a hash of the entry; within one, entries go longest first and each takes the number of copies that leaves
+    the smallest error in tokens, with a row at the rate rounded either way or one copy more or less.
     """
     buckets = F.greatest(F.ceil(F.col("n_docs") / F.lit(BUCKET)), F.lit(1))
-    keyed = rated.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "size"), buckets))
-    row = F.struct((-F.col("size")).alias("k"), F.xxhash64(F.col("doc_id"), F.lit(17)).alias("h"), "doc_id", "size", "rate")
-    grouped = keyed.groupBy("source", "bucket").agg(F.array_sort(F.collect_list(row)).alias("rows"))
-    start = F.struct(F.lit(0.0).alias("error"), F.expr("cast(array() as array<int>)").alias("copies"))
+    keyed = rated.withColumn("bucket", F.pmod(F.when(F.col("doc_id").isNull(), F.xxhash64("h", "size")).otherwise(F.xxhash64("doc_id", "size")), buckets))
+    row = F.struct((-F.col("size")).alias("k"), F.xxhash64(F.col("doc_id"), F.lit(17)).alias("t"), "doc_id", "size", "h", "rows", "rate")
+    grouped = keyed.groupBy("source", "bucket").agg(F.array_sort(F.collect_list(row)).alias("entries"))
+    start = F.struct(F.lit(0.0).alias("error"), F.expr("cast(array() as array<bigint>)").alias("copies"))
 
     def take(state: Column, r: Column) -> Column:
-        owed = state["error"] + r["rate"] * r["size"]
-        whole = F.floor(r["rate"])
-        n = F.when(r["size"] == 0, F.greatest(whole, F.lit(0))).otherwise(F.least(F.greatest(F.round(owed / r["size"]), F.lit(0)), F.lit(int(cap))))
-        n = F.least(F.greatest(n, whole - 1, F.lit(0)), F.ceil(r["rate"]) + 1, F.lit(int(cap))).cast("int")
+        m, whole = r["rows"], F.floor(r["rate"])
+        owed = state["error"] + r["rate"] * r["size"] * m
+        n = F.when(r["size"] == 0, whole * m).otherwise(F.round(owed / r["size"]))
+        n = F.least(F.greatest(n, (whole - 1) * m, F.lit(0)), (F.ceil(r["rate"]) + 1) * m, F.lit(int(cap)) * m).cast("long")
         return F.struct((owed - n * r["size"]).cast("double").alias("error"), F.concat(state["copies"], F.array(n)).alias("copies"))
 
-    folded = grouped.select("source", F.explode(F.arrays_zip("rows", F.aggregate("rows", start, take)["copies"].alias("copies"))).alias("p"))
-    return folded.select("source", F.col("p.rows.doc_id").alias("doc_id"), F.col("p.rows.size").alias("size"), F.col("p.rows.rate").alias("rate"), F.col("p.copies").alias("copies"))
+    folded = grouped.select("source", F.explode(F.arrays_zip("entries", F.aggregate("entries", start, take)["copies"].alias("copies"))).alias("p"))
+    return folded.select("source", *[F.col(f"p.entries.{c}").alias(c) for c in ("doc_id", "size", "h", "rows", "rate")], F.col("p.copies").alias("copies"))
 
 
-def mix(docs: DataFrame, weigh: Callable[[DataFrame], DataFrame] | None = None, cap: float = 3.0) -> DataFrame:
-    """``doc_id, source, size, source_size, target, rate, copies`` for every row of ``docs(doc_id, text, source)``."""
-    sized = materialize(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), token_count("text").alias("size")), "mix-sizes")
-    histogram = materialize(sized.groupBy("source", "size").agg(F.count("*").alias("n")), "mix-histogram")
+def decide(docs: DataFrame, weigh: Callable[[DataFrame], DataFrame] | None = None, cap: float = 3.0) -> DataFrame:
+    """``doc_id, source, size, h, rows, source_size, target, rate, copies``: an entry per different row of ``docs(doc_id, text, source)``, with the copies of all of them."""
+    h = F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))
+    columns = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), token_count("text").alias("size"), h.alias("h"))
+    sized = materialize(columns.groupBy("doc_id", "source", "size", "h").agg(F.count("*").alias("rows")), "mix-sizes")
+    histogram = materialize(sized.groupBy("source", "size").agg(F.sum("rows").alias("n")), "mix-histogram")
     sources = histogram.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("source_size"), F.sum("n").alias("n_docs"), F.min(F.when(F.col("size") > 0, F.col("size"))).alias("least_size"))
     aimed = materialize(targets((weigh or cycle_weights())(sources), cap), "mix-targets")
     solved = solve_multipliers(histogram.where("size > 0"), aimed.where("source_size > 0"), cap)
     by_source = aimed.select("source", "source_size", "n_docs", "target").join(solved.select(F.col("source").alias("s"), "mean", "multiplier"), F.col("source").eqNullSafe(F.col("s")), "left").drop("s")
     rates = by_source.select(F.col("source").alias("s"), "source_size", "n_docs", "target", F.coalesce("mean", F.lit(1.0)).alias("mean"), F.coalesce("multiplier", F.lit(0.0)).alias("multiplier"))
     rated = sized.join(rates, F.col("source").eqNullSafe(F.col("s"))).withColumn("rate", tilt(F.col("multiplier"), F.col("size") / F.col("mean"), cap))
-    copied = copies_by_diffusion(rated.select("doc_id", "source", "size", "rate", "n_docs"), cap)
+    copied = copies_by_diffusion(rated.select("doc_id", "source", "size", "h", "rows", "rate", "n_docs"), cap)
     facts = rates.select("s", "source_size", "target")
-    return copied.join(facts, F.col("source").eqNullSafe(F.col("s"))).select("doc_id", "source", "size", "source_size", "target", "rate", "copies")
+    return copied.join(facts, F.col("source").eqNullSafe(F.col("s"))).select("doc_id", "source", "size", "h", "rows", "source_size", "target", "rate", "copies")
+
+
+def share(nth: Column, rows: Column, copies: Column) -> Column:
+    """Copies of the ``nth`` (from 1) of ``rows`` rows alike."""
+    return (F.floor(copies / rows) + F.when(nth <= copies % rows, 1).otherwise(0)).cast("int")
+
+
+def mix(docs: DataFrame, weigh: Callable[[DataFrame], DataFrame] | None = None, cap: float = 3.0) -> DataFrame:
+    """``doc_id, source, size, source_size, target, rate, copies`` for every row of ``docs(doc_id, text, source)``."""
+    each = decide(docs, weigh, cap).withColumn("nth", F.explode(F.sequence(F.lit(1).cast("long"), "rows")))
+    return each.select("doc_id", "source", "size", "source_size", "target", "rate", share(F.col("nth"), F.col("rows"), F.col("copies")).alias("copies"))
 
 
 def op3_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -162,10 +178,18 @@ def op3_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def take_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: each document as often as the mix takes it. Rows that share an id are matched in the order of their sizes."""
-    nth = F.row_number().over(Window.partitionBy("__id").orderBy("__size"))
-    chosen = mix(docs).select(F.col("doc_id").alias("__id"), F.col("size").alias("__size"), "copies")
-    chosen = chosen.withColumn("__nth", nth).where("copies > 0").select(F.col("__id").alias("c_id"), F.col("__nth").alias("c_nth"), F.col("copies").alias("__copies"))
-    own = docs.withColumns({"__id": F.col("doc_id").cast("long"), "__size": token_count("text")}).withColumn("__nth", nth)
-    taken = own.join(chosen, F.col("__id").eqNullSafe(F.col("c_id")) & (F.col("__nth") == F.col("c_nth")))
-    return taken.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*docs.columns)
+    """Pipeline stage: each document as often as the mix takes it. Decisions come back by id and text; only rows alike in both are numbered."""
+    name = lambda d, s, n, h: F.concat_ws(":", *[F.coalesce(F.col(c).cast("string"), F.lit("null")) for c in (d, n, h)], F.col(s))
+    taken = materialize(decide(docs).where("copies > 0").select(name("doc_id", "source", "size", "h").alias("__key"), "rows", "copies"), "mix-taken")
+    own = docs.withColumns({"__id": F.col("doc_id").cast("long"), "__source": F.col("source").cast("string"), "__n": token_count("text"), "__h": F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))})
+    own = own.withColumn("__key", name("__id", "__source", "__n", "__h"))
+
+    def copied(rows: DataFrame, nth: Column, some: Column) -> DataFrame:
+        joined = rows.join(taken.where(some).select("__key", F.col("rows").alias("__rows"), F.col("copies").alias("__copies")), "__key")
+        times = joined.withColumn("__nth", nth).withColumn("__times", share(F.col("__nth"), F.col("__rows"), F.col("__copies"))).where("__times > 0")
+        return times.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__times")))).select(*docs.columns)
+
+    single = copied(own, F.lit(1), F.col("rows") == 1)
+    if taken.where("rows > 1").isEmpty():
+        return single
+    return single.unionByName(copied(own, F.row_number().over(Window.partitionBy("__key").orderBy(F.lit(1))), F.col("rows") > 1))

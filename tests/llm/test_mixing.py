@@ -64,3 +64,20 @@ def test_odd_rows(spark):
     assert taken.columns == docs.columns and taken.count() == sum(r.copies for r in out)
     named = mixing.mix(docs, mixing.mapped_weights({"a": 0.0, "b": 2.0})).collect()
     assert {r.target for r in named if r.source == "a"} == {0.0}
+
+
+def test_many_rows_alike_and_without_ids(spark):
+    text = "one two three"
+    rows = [(7, text, "a")] * 20_000 + [(None, f"w {i % 50} x", "a") for i in range(5000)] + [(i, "x " * (i % 40), "b") for i in range(500)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    out = mixing.mix(docs).cache()
+    assert out.count() == len(rows) and out.where("copies < 0 or copies > 3").count() == 0
+    for r in by_source(out).values():
+        assert abs(r.taken - r.target) <= 0.01 * r.target + 120
+    one = [r.copies for r in out.where("doc_id = 7 and source = 'a'").collect()]
+    assert max(one) - min(one) <= 1
+    taken = mixing.take_copies(spark, docs, SF)
+    assert taken.columns == docs.columns
+    counted = {(r.doc_id, r.source): r.n for r in taken.groupBy("doc_id", "source").agg(F.count("*").alias("n")).collect()}
+    want = {(r.doc_id, r.source): r.n for r in out.groupBy("doc_id", "source").agg(F.sum("copies").alias("n")).collect() if r.n}
+    assert counted == want
