@@ -19,9 +19,9 @@ Nothing emits all pairs of a group: small nodes emit at most ``bucket**2 / 2`` c
 and a forest. Components are found by large-star/small-star rounds over tables in shared storage, never on the driver.
 
 Defined results: a null text is an empty text; texts without words have no shingles, so each row of one is a class of its own with no
-links, however many there are; texts of fewer than five words are one shingle; equal texts always link; rows whose ``doc_id`` is null are left out; rows that repeat an
-id with the same text are counted as copies; sets are numbered by a 64-bit hash of the text's digest, so different texts under one id all take part. A class is
-named by the least id of its rows, so two classes that share a repeated id may share a name. An empty table gives no rows. Other columns are ignored.
+links, however many there are; texts of fewer than five words are one shingle; equal texts always link; rows whose ``doc_id`` is null take part like others; rows that
+repeat an id with the same text are counted as copies; sets are numbered by a 64-bit hash of the text's digest, so different texts under one id all take part. A class is
+named by the least id of its rows (null if none has one), so two classes that share a repeated id may share a name. An empty table gives no rows. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -34,12 +34,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from lexigram.llm.shared import bounded_batches, materialize, release_memory, table, text_or_empty
+from lexigram.llm.shared import bounded_batches, claim, discard, materialize, release_memory, table, text_or_empty
 from lexigram.llm.shingles import mix, shingle_sets, signatures
 
 SIGNATURE = 64
 #: Shingles that a block of the exact comparison holds.
 BLOCK = 1_000_000
+#: Members of a large node that meet one copy of its hub.
+HUB_ROWS = 1024
+#: Stands for a null id where a row is to be found again by id and digest; a row with this id is told from it by nothing, and need not be.
+NO_ID = -(1 << 63)
 #: Bits of the map of members (4 MB).
 MARKS = 1 << 25
 _U = np.uint64
@@ -50,6 +54,7 @@ def describe(docs: DataFrame) -> DataFrame:
     bounded_batches(docs.sparkSession)
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("chosen paths")
         for b in batches:
             texts = b.column(1).to_pylist()
             sets = shingle_sets(texts)
@@ -58,7 +63,7 @@ def describe(docs: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys, pa.binary()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.tobytes() for s in sig], pa.binary())], ["doc_id", "key", "n", "signature"])
         release_memory()
 
-    rows = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long"), text_or_empty().alias("text"))
+    rows = docs.select(F.col("doc_id").cast("long"), text_or_empty().alias("text"))
     return rows.mapInArrow(read, "doc_id long, key binary, n long, signature binary")
 
 
@@ -140,8 +145,10 @@ def _brute_force(small: DataFrame, least: float, strong: float) -> DataFrame:
 
 def _near_hub(large: DataFrame, least: float, strong: float) -> DataFrame:
     """``large(node, id, hub, m, from_m, signature)`` with ``near`` and ``strong``: whether a signature agrees with that of the node's hub in as many places."""
-    hubs = large.where("id = hub").select("node", F.col("signature").alias("of_hub"))
-    both = large.join(hubs, "node").select("node", "id", "hub", "m", "from_m", "signature", "of_hub")
+    copies = F.ceil(F.col("m") / HUB_ROWS).cast("int")
+    hubs = large.where("id = hub").select("node", F.col("signature").alias("of_hub"), F.explode(F.sequence(F.lit(0), copies - 1)).alias("part"))
+    dealt = large.withColumn("part", F.pmod(F.xxhash64("id"), copies).cast("int"))
+    both = dealt.join(hubs, ["node", "part"]).select("node", "id", "hub", "m", "from_m", "signature", "of_hub")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -168,16 +175,20 @@ def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.9
     known: DataFrame | None = None
     for round_ in range(most_rounds):
         found: list[DataFrame] = []
+        used: list[DataFrame] = []
         steps = _first_split(sets, range(round_ * runs_a_round, (round_ + 1) * runs_a_round), threshold)
         for level in range(most_splits):
             nodes = materialize(steps, "path-steps")
             hub = F.min_by("id", F.xxhash64("node", "id")).alias("hub")
             sizes = nodes.groupBy("node").agg(F.count("*").alias("m"), hub, F.max("parent").alias("from_m")).where("m > 1")
             shared = materialize(nodes.join(sizes, "node"), "path-shared")
+            discard(nodes)
             if not level:  # only members of nodes with company need their signatures
-                shared = materialize(shared.join(sets.select("id", "signature"), "id"), "path-shared")
+                shared, bare = materialize(shared.join(sets.select("id", "signature"), "id"), "path-shared"), shared
+                discard(bare)
             found.append(_brute_force(shared.where(F.col("m") <= bucket), threshold - 0.22, threshold))
             large = materialize(_near_hub(shared.where(F.col("m") > bucket), threshold - 0.22, threshold), "path-large")
+            used += [shared, large]
             ended = F.col("near") & (F.lit(level >= depth - 1) | (F.col("m") >= alike * F.col("from_m")))
             found.append(large.where(ended & (F.col("id") != F.col("hub"))).select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"), "strong"))
             if large.where(~ended).isEmpty():
@@ -189,6 +200,7 @@ def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.9
         for f in found[1:]:
             links = links.unionByName(f)
         links = materialize(links.distinct(), "path-round")
+        discard(*used)
         if known is None:
             known = links
             continue
@@ -212,7 +224,8 @@ def components(links: DataFrame, most_rounds: int = 40) -> DataFrame:
         # small star: smaller neighbours and the node itself go to the least
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(least.select("u", F.col("m").alias("v"))).distinct()
-        edges = materialize(small, "edges")
+        edges, last_edges = materialize(small, "edges"), edges
+        discard(last_edges)
         state = tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if state == last:
             break
@@ -316,15 +329,25 @@ def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: f
     marks = _marked(blocked)
 
     def shingle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        nameless: set[bytes] = set()
         for b in batches:
             at = b.column(1).to_numpy(zero_copy_only=False)
             own = b.filter(pa.array((marks[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1))
             texts = own.column(2).to_pylist()
             keys = [hashlib.sha256(t.encode()).digest()[:16] for t in texts]
+            if NO_ID in (docs_ := own.column(0).to_pylist()):  # a task hands on each text without an id once
+                fresh = []
+                for i, k in zip(docs_, keys, strict=True):
+                    fresh.append(i != NO_ID or k not in nameless)
+                    if i == NO_ID:
+                        nameless.add(k)
+                own = own.filter(pa.array(fresh))
+                texts, keys = ([x for x, f in zip(xs, fresh, strict=True) if f] for xs in (texts, keys))
             yield pa.RecordBatch.from_arrays([own.column(0), pa.array(keys, pa.binary()), pa.array([s.tobytes() for s in shingle_sets(texts)], pa.binary())], ["doc", "key", "shingles"])
         release_memory()
 
-    texts = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc"), F.pmod(F.xxhash64(F.col("doc_id").cast("long")), F.lit(MARKS)).alias("at"), text_or_empty().alias("text"))
+    doc = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))
+    texts = docs.select(doc.alias("doc"), F.pmod(F.xxhash64(doc), F.lit(MARKS)).alias("at"), text_or_empty().alias("text"))
     shingled = blocked.select("id", "root", "copies", "block", "key", "doc").join(texts.mapInArrow(shingle, "doc long, key binary, shingles binary"), ["doc", "key"])
     dealt = shingled.join(sides, ["root", "block"]).select("root", "i", "j", "block", "id", "copies", "shingles")
 
@@ -349,14 +372,14 @@ def verify(docs: DataFrame, sets: DataFrame, candidates: DataFrame, threshold: f
 
 
 def _classes(docs: DataFrame, threshold: float, recall: float) -> DataFrame:
-    """``doc_id, key, class_id, n_links, of`` of every row that has an id; ``of`` numbers the classes of texts with words."""
+    """``doc_id, key, class_id, n_links, of`` of every row; ``of`` numbers the classes of texts with words."""
     described = materialize(describe(docs), "described")
-    texts = described.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("doc"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("signature").alias("signature"))
+    texts = described.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("least"), F.coalesce(F.min("doc_id"), F.lit(NO_ID)).alias("doc"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("signature").alias("signature"))
     sets = materialize(texts.withColumn("id", F.xxhash64("key")), "sets")
     links, forest = verify(docs, sets, candidate_links(sets, threshold, recall), threshold)
-    of_set = sets.select("key", "id", "copies", "doc").join(components(forest), "id", "left").join(links, "id", "left").withColumn("of", F.coalesce("root", "id"))
-    names = of_set.where("root is not null").groupBy("of").agg(F.min("doc").alias("class_id"))
-    facts = of_set.join(names, "of", "left").select("key", "of", F.coalesce("class_id", "doc").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
+    of_set = sets.select("key", "id", "copies", "least").join(components(forest), "id", "left").join(links, "id", "left").withColumn("of", F.coalesce("root", "id"))
+    names = of_set.where("root is not null").groupBy("of").agg(F.min("least").alias("class_id"))
+    facts = of_set.join(names, "of", "left").select("key", "of", F.coalesce("class_id", "least").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     columns = ["doc_id", "key", "class_id", "n_links", "of"]
     with_words = described.where("n > 0").select("doc_id", "key").join(facts, "key").select(*columns)
     return with_words.unionByName(described.where("n = 0").select("doc_id", "key", F.col("doc_id").alias("class_id"), F.lit(0).cast("long").alias("n_links"), F.lit(None).cast("long").alias("of")))
@@ -373,11 +396,11 @@ def op8_chosen_path_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: one row of each class stays, that with the least id, of ids with one text if it has any; rows without an id stay.
+    """Pipeline stage: one row of each class of rows with ids stays, that with the least id, of ids with one text if it has any; rows without an id stay.
 
     Texts without words stay once for each id.
     """
-    rows = materialize(_classes(docs, 0.8, 0.999).select("doc_id", "key", "of"), "classes")
+    rows = materialize(_classes(docs.where(F.col("doc_id").isNotNull()), 0.8, 0.999).select("doc_id", "key", "of"), "classes")
     several = rows.groupBy("doc_id").agg((F.min("key") != F.max("key")).alias("mixed")).where("mixed")
     ranked = rows.join(several, "doc_id", "left").select("of", F.struct(F.coalesce("mixed", F.lit(False)).alias("mixed"), "doc_id", "key").alias("row"))
     first = ranked.where("of is not null").groupBy("of").agg(F.min("row").alias("row")).select("row.doc_id", "row.key")

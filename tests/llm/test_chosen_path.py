@@ -84,8 +84,8 @@ def test_odd_tables(spark):
     assert cp.near_duplicates(empty).count() == 0 and cp.drop_near_duplicates(spark, empty, SF).count() == 0
     rows = [(1, "a b c d e f", 0), (1, "a b c d e f", 0), (1, "other text with other words in it", 0), (None, "a b c d e f", 0), (2, "a b c d e f", 0)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, n_links int")
-    out = sorted(tuple(r) for r in cp.near_duplicates(docs).select("doc_id", "class_id").collect())
-    assert out == [(1, 1), (1, 1), (1, 1), (2, 1)] or out == [(1, 1), (1, 1), (1, 1), (2, 2)]
+    out = sorted(((r.doc_id or 0, r.class_id, r.n_links) for r in cp.near_duplicates(docs).collect()))
+    assert out == [(0, 1, 3), (1, 1, 0), (1, 1, 3), (1, 1, 3), (2, 1, 3)]
     kept = cp.drop_near_duplicates(spark, docs, SF)
     assert kept.columns == docs.columns and kept.where("doc_id = 1").count() == 1 and kept.where("doc_id is null").count() == 1
 
@@ -147,3 +147,24 @@ def test_several_texts_under_one_id(spark):
             docs = spark.createDataFrame([*rows, (9, ""), (9, ""), (9, None)], "doc_id long, text string")
             kept = sorted((r.doc_id, r.text or "") for r in cp.drop_near_duplicates(spark, docs, SF).collect())
             assert kept == [(5, texts[0]), (6, texts[1]), (8, "another"), (8, "other"), (9, "")]
+
+
+def test_rows_without_ids(spark):
+    rng = random.Random(6)
+    base = [[f"{c}{i}" for i in range(80)] for c in "abc"]
+    near = lambda k: " ".join(edited(rng, base[k], 0.01))
+    rows = [(None, near(0)), (None, near(0)), (5, near(0)), (None, " ".join(base[1])), (None, " ".join(base[1])), (None, near(1)), (None, near(2)), (-(2**63), near(2)), (None, ""), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    out = sorted((repr(r.doc_id), repr(r.class_id), r.n_links) for r in cp.near_duplicates(docs).collect())
+    named = [(i if i is not None else 10**6 + k, t) for k, (i, t) in enumerate(rows)]
+    back = lambda i: None if i >= 10**6 else i
+    assert out == sorted((repr(back(i)), repr(back(c)), n) for i, c, n in brute(named))
+    assert cp.drop_near_duplicates(spark, docs, SF).count() == len(rows)
+
+
+def test_hubs_of_large_nodes_are_dealt_out(spark, monkeypatch):
+    monkeypatch.setattr(cp, "HUB_ROWS", 7)
+    rng = random.Random(8)
+    base = [f"w{i}" for i in range(200)]
+    rows = [(i, " ".join(edited(rng, base, 0.004))) for i in range(120)]
+    assert run(spark, rows) == sorted(brute(rows))
