@@ -1,7 +1,8 @@
 """Large read-only maps from 64-bit keys to columns of numbers, as sharded hash tables in shared storage.
 
-Each shard is an open-addressing table written by one task and memory-mapped by those that look things up, so neither the driver nor a
-worker ever holds a whole map: what is touched comes from the page cache. Empty slots hold the key 0, which is kept apart.
+Each shard is an open-addressing table written by one task and memory-mapped by those that look things up, where the store is mounted, so a
+worker holds no map: what is touched comes from the page cache, and in the end that is all of it. Where the store is not mounted a worker reads
+whole shards, the memory of which it must have. The driver holds one line per shard. Empty slots hold the key 0, which is kept apart.
 """
 
 from __future__ import annotations

@@ -13,7 +13,7 @@ scoring tasks look up batch by batch. The gathered counts grow with the corpus;
 ``score_adaptive`` gives the code length of each document on its own.
 
 Defined results: a null text is an empty text: one end token; repeated rows are scored each and count each in training; without training rows the model
-is the uniform one. Columns besides ``doc_id`` and ``text`` are ignored.
+is the uniform one. A null id counts as the empty text where the fold is told, so its row trains. Columns besides ``doc_id`` and ``text`` are ignored.
 """
 
 from __future__ import annotations
@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexigram.llm.hash_files import HashMap, write_map
-from lexigram.llm.shared import bounded_batches, materialize, scratch, table, text_or_empty
+from lexigram.llm.shared import bounded_batches, claim, forgettable, materialize, release_memory, scratch, table, text_or_empty
 from lexigram.llm.shingles import word_hashes
 
 ORDER = 5
@@ -48,6 +48,12 @@ class ByteTrie:
         self.order = order
         self.counts: dict[bytes, dict[int, int]] = {}
 
+    def copy(self) -> ByteTrie:
+        """A trie of its own with the same counts."""
+        out = ByteTrie(self.order)
+        out.counts = {c: dict(n) for c, n in self.counts.items()}
+        return out
+
     def cost(self, context: bytes, symbol: int) -> float:
         """Log10 of the probability of a byte after ``context``."""
         total, seen = 0.0, frozenset()
@@ -131,6 +137,7 @@ def training_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
     bounded_batches(docs.sparkSession)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("ppm")
         held: list[list[tuple[np.ndarray, np.ndarray]]] = [[], []]
         texts_seen = 0
 
@@ -155,6 +162,7 @@ def training_counts(docs: DataFrame, order: int = ORDER) -> DataFrame:
                 yield out(kind)
         if texts_seen:
             yield pa.RecordBatch.from_arrays([pa.array([2], pa.int32()), pa.array([1], pa.int64()), pa.array([texts_seen], pa.int64())], ["kind", "key", "n"])
+        release_memory(memos=False)
 
     counted = docs.select("doc_id", "text").mapInArrow(count, "kind int, key long, n long")
     return counted.groupBy("kind", "key").agg(F.sum("n").alias("n"))
@@ -214,6 +222,11 @@ def fit_ppm(training: DataFrame, order: int = ORDER) -> PpmModel:
 _MAPS: dict[str, HashMap] = {}
 
 
+@forgettable
+def _close() -> None:
+    _MAPS.clear()
+
+
 def _map(uri: str) -> HashMap:
     if uri not in _MAPS:
         if len(_MAPS) > 6:
@@ -264,6 +277,7 @@ def score_ppm(docs: DataFrame, model: PpmModel) -> DataFrame:
     floor = tokens + 1.0 * (distinct + 1)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("ppm")
         grams, contexts, words = _map(g), _map(c), _map(w)
         for ids, texts in _in_chunks(batches):
             n = len(texts)
@@ -287,12 +301,14 @@ def score_adaptive(docs: DataFrame, order: int = ORDER, prime: list[str] | None
     bounded_batches(docs.sparkSession)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        claim("ppm")
+        first = ByteTrie(order)
+        for p in primed:
+            first.train(p)
         for b in batches:
             out = []
             for t in b.column(1).to_pylist():
-                trie = ByteTrie(order)
-                for p in primed:
-                    trie.train(p)
+                trie = first.copy()
                 out.append(trie.score(normalized(t)))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.float64())], ["doc_id", "score"])
 
@@ -302,6 +318,6 @@ def score_adaptive(docs: DataFrame, order: int = ORDER, prime: list[str] | None
 def op9_ppm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Score all whole ``documents``; learned from those whose crc32(doc_id) mod 7 is not 2."""
     docs = table(spark, sf_dir, "documents").select("doc_id", text_or_empty().alias("text"))
-    held = F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(7)) == 2
-    out = score_ppm(docs, fit_ppm(docs.where(~F.coalesce(held, F.lit(False)))))
+    held = F.pmod(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), F.lit(7)) == 2  # a null id counts as the empty text
+    out = score_ppm(docs, fit_ppm(docs.where(~held)))
     return out.select("doc_id", held.alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
