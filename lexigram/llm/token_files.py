@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from lexigram.llm.shared import Store, bounded_batches, claim, forgettable, release_memory, scratch, table, text_or_empty
 
 #: Bytes, as estimated, of a generation of a worker's memo of encoded words; two are kept, which bounds memory, never results.
-MEMO_BYTES = 64 << 20
+MEMO_BYTES = 24 << 20
 #: What an entry takes besides its letters and ids.
 MEMO_ENTRY = 150
 #: Latin letters that are their own composed form and lower-case one by one.
