@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from lexigram.llm import chosen_path, mixing, mpeg, order_minhash, packing, ppm, pseudonyms, token_files, toxicity, warc
+from lexigram.llm import chosen_path, facts, mixing, mpeg, order_minhash, packing, ppm, pseudonyms, token_files, toxicity, warc
 
 
 def queries() -> dict:
@@ -17,8 +17,9 @@ def queries() -> dict:
         "op8_chosen_path_join": chosen_path.op8_chosen_path_join,
         "op9_ppm_scores": ppm.op9_ppm_scores,
         "op10_best_fit_packing": packing.op10_best_fit_packing,
+        **facts.QUERIES,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(facts.SQL)
