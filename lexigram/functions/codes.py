@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -66,7 +67,7 @@ def bits(code: str, x: Column, b: Column, items: int) -> Column:
     return {"gamma": lambda: bits_gamma(x), "delta": lambda: bits_delta(x), "uniform": lambda: bits_uniform(x, b), "doubling": lambda: bits_doubling(x, b)}[code]()
 
 
-# The codec: bit strings in, bit strings out.
+# The codec of single numbers: bit strings in, bit strings out. It is the reference for the one of whole lists below.
 
 
 def _unary(k: int) -> str:
@@ -196,6 +197,110 @@ def from_gaps(gaps: list[int]) -> list[int]:
     return out
 
 
+# The codec of whole lists.
+
+
+def bit_lengths(x: np.ndarray) -> np.ndarray:
+    """Binary digits of positive numbers below 2**53."""
+    return np.frexp(x.astype(np.float64))[1].astype(np.int64)
+
+
+def _tails(x: np.ndarray, code: str, b: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Code words of numbers: all bits from the first one on, how many they are, and how many with the zeros before."""
+    one = np.int64(1)
+    if code == "raw":
+        t = np.full(len(x), width, np.int64)
+        return x - 1, t, t
+    if code == "gamma":
+        n = bit_lengths(x)
+        return x, n, 2 * n - 1
+    if code == "delta":
+        n = bit_lengths(x)
+        z = bit_lengths(n)
+        return (n << (n - 1)) | (x - (one << (n - 1))), z + n - 1, 2 * z - 1 + n - 1
+    if code == "uniform":
+        zeros, d, v = (x - 1) // b, (x - 1) % b, b
+    else:
+        zeros = bit_lengths(-(-x // b)) - 1
+        v = b << zeros
+        d = x - b * ((one << zeros) - 1) - 1
+    k = bit_lengths(v) - 1
+    short = (np.int64(2) << k) - v
+    rest = np.where(d < short, d, d + short)
+    n = np.where(d < short, k, k + 1)
+    return (one << n) | rest, n + 1, zeros + n + 1
+
+
+def encode_lists(gaps: np.ndarray, sizes: np.ndarray, code: str, b: np.ndarray, width: int = 32) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Entries of many lists of gaps, one after another: their bytes, where each starts and ends, and the bits of each.
+
+    ``gaps`` holds the lists in turn, ``sizes`` their lengths and ``b`` their parameters. All bits are set at once, one place of the code words after the other.
+    """
+    sizes, b = sizes.astype(np.int64), b.astype(np.int64)
+    owner = np.repeat(np.arange(len(sizes)), sizes)
+    tail, t, length = _tails(gaps.astype(np.int64), code, b[owner], width)
+    ends = np.concatenate([[0], np.cumsum(length)])
+    last = np.cumsum(sizes)
+    bits = ends[last] - ends[last - sizes]
+    offsets = np.concatenate([[0], np.cumsum(-(-bits // 8))])
+    stop = ends[1:] - (ends[last - sizes] - 8 * offsets[:-1])[owner]
+    out = np.zeros(8 * int(offsets[-1]), np.uint8)
+    for j in range(int(t.max(initial=0))):
+        on = (t > j) & (tail >> j & 1 == 1)
+        out[stop[on] - 1 - j] = 1
+    return np.packbits(out), offsets, bits
+
+
+def decode_array(payload: bytes, code: str, p: int, b: int = 1, width: int = 32) -> np.ndarray:
+    """The ``p`` gaps of an entry.
+
+    Where a code word ends is known only when it has been read, so they are read in turn (working out all bits at once was measured
+    and is no faster); runs of zeros are found by the interpreter's own search.
+    """
+    if code == "raw":
+        bits = np.unpackbits(np.frombuffer(payload, np.uint8))[: p * width].reshape(p, width)
+        return bits @ (np.int64(1) << np.arange(width - 1, -1, -1, dtype=np.int64)) + 1
+    s = format(int.from_bytes(payload, "big"), f"0{8 * len(payload)}b") if payload else ""
+    find, out, at = s.index, [], 0
+    add = out.append
+    if code == "uniform":
+        k = b.bit_length() - 1
+        short = (2 << k) - b
+        for _ in range(p):
+            one = find("1", at)
+            x = (one - at) * b + 1
+            at = one + 1 + k
+            d = int(s[one + 1 : at], 2) if k else 0
+            if d >= short:
+                at += 1
+                d = int(s[one + 1 : at], 2) - short
+            add(x + d)
+    elif code == "doubling":
+        for _ in range(p):
+            one = find("1", at)
+            v = b << one - at
+            k = v.bit_length() - 1
+            at = one + 1 + k
+            d = int(s[one + 1 : at], 2) if k else 0
+            if d >= (2 << k) - v:
+                at += 1
+                d = int(s[one + 1 : at], 2) - (2 << k) + v
+            add(v - b + d + 1)
+    elif code == "gamma":
+        for _ in range(p):
+            one = find("1", at)
+            at = 2 * one - at + 1
+            add(int(s[one:at], 2))
+    else:
+        for _ in range(p):
+            one = find("1", at)
+            end = 2 * one - at + 1
+            n = int(s[one:end], 2) - 1
+            at = end + n
+            add(1 << n | int(s[end:at], 2) if n else 1)
+    return np.array(out, np.int64)
+
+
 def encode_entries(entries: DataFrame, code: str, items: int) -> DataFrame:
     """Add ``payload, bits`` to ``entries(..., gaps, b)``; batches of entries, each on its own."""
     width = bits_raw(items)
@@ -204,10 +309,16 @@ def encode_entries(entries: DataFrame, code: str, items: int) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            gaps = batch.column(at).to_pylist()
-            # raw entries hold the numbers themselves
-            coded = [encode(from_gaps(g) if code == "raw" else g, code, b, width) for g, b in zip(gaps, batch.column(b_at).to_pylist(), strict=True)]
-            own = [pa.array([x for x, _ in coded], pa.binary()), pa.array([n for _, n in coded], pa.int64())]
+            lists, b = batch.column(at), batch.column(b_at).to_numpy(zero_copy_only=False)
+            sizes = lists.value_lengths().to_numpy(zero_copy_only=False)
+            gaps = lists.flatten().to_numpy(zero_copy_only=False)
+            if code == "raw" and len(gaps):  # raw entries hold the numbers themselves
+                total = np.cumsum(gaps)
+                first = np.cumsum(sizes) - sizes
+                gaps = total - np.repeat((total - gaps)[first], sizes)
+            payload, offsets, bits = encode_lists(gaps, sizes, code, b, width)
+            data = payload.tobytes()
+            own = [pa.array([data[i:j] for i, j in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)], pa.binary()), pa.array(bits, pa.int64())]
             yield pa.RecordBatch.from_arrays([*batch.columns, *own], [*kept, "payload", "bits"])
 
     schema = entries.select(*kept).schema

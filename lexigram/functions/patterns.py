@@ -1,6 +1,7 @@
-"""Patterns in which ``*`` stands for zero or more characters and the whole word must match; ``\\*`` is a literal star.
+"""Patterns in which ``*`` stands for zero or more characters, ``[abc]`` for one of some, and the whole word must match.
 
-Column expressions for tables of patterns, and the same on the driver for single ones with character classes or back-references.
+``\\*`` and ``\\[`` are a literal star and bracket; a bracket that nothing closes, an empty pair and any other backslash stand for themselves.
+The same grammar as column expressions for tables of patterns and on the driver for single ones.
 """
 
 from __future__ import annotations
@@ -13,42 +14,72 @@ from pyspark.sql import functions as F
 
 from lexigram.functions.grams import MARKER, _col, empty_strings, of_text
 
-_STAR = "\x02"  # stands for a literal star while a pattern is cut at its wildcards
+_STAR, _CLASS = "\x02", "\x03"  # stand for a literal star and for a class while a pattern is cut at its wildcards
+_TOKEN = r"(?s)\\[*\[]|\[[^\]]+\]|\*|."
+
+
+def _tokens(pattern: Column | str) -> Column:
+    return F.regexp_extract_all(_col(pattern), F.lit(_TOKEN), F.lit(0))
 
 
 def _cut(pattern: Column | str) -> Column:
-    return F.replace(_col(pattern), F.lit("\\*"), F.lit(_STAR))
+    plain = lambda t: F.when(t == "\\*", _STAR).when(t == "\\[", "[").when(F.char_length(t) > 1, _CLASS).otherwise(t)
+    return F.array_join(F.transform(_tokens(pattern), plain), "")
 
 
 def fragments(pattern: Column | str) -> Column:
-    """Literal pieces between wildcards, with markers at anchored ends; pieces without characters are left out."""
-    parts = F.split(F.concat(F.lit(MARKER), _cut(pattern), F.lit(MARKER)), r"\*+", -1)
+    """Literal pieces between wildcards and classes, with markers at anchored ends; pieces without characters are left out."""
+    parts = F.split(F.concat(F.lit(MARKER), _cut(pattern), F.lit(MARKER)), f"[*{_CLASS}]+", -1)
     return F.transform(F.filter(parts, lambda f: f != ""), lambda f: F.replace(f, F.lit(_STAR), F.lit("*")))
 
 
 def prefix(pattern: Column | str) -> Column:
-    """Literal text before the first wildcard."""
-    return F.replace(F.substring_index(_cut(pattern), "*", 1), F.lit(_STAR), F.lit("*"))
+    """Literal text before the first wildcard or class."""
+    return F.replace(F.regexp_extract(_cut(pattern), f"(?s)^[^*{_CLASS}]*", 0), F.lit(_STAR), F.lit("*"))
 
 
 def is_full(pattern: Column | str) -> Column:
-    return ~F.contains(_cut(pattern), F.lit("*"))
+    """Neither wildcards nor classes."""
+    return ~F.rlike(_cut(pattern), F.lit(f"[*{_CLASS}]"))
+
+
+def literal(pattern: Column | str) -> Column:
+    """The word that a pattern without wildcards and classes stands for."""
+    return F.replace(_cut(pattern), F.lit(_STAR), F.lit("*"))
 
 
 def to_like(pattern: Column | str) -> Column:
-    """The same as a LIKE pattern, with ``\\`` as the escape."""
+    """The same as a LIKE pattern, with ``\\`` as the escape; a class is any character, so ``to_regex`` decides where there is one."""
     quoted = F.regexp_replace(_cut(pattern), r"([%_\\])", r"\\$1")
-    return F.replace(F.replace(quoted, F.lit("*"), F.lit("%")), F.lit(_STAR), F.lit("*"))
+    return F.replace(F.translate(quoted, "*" + _CLASS, "%_"), F.lit(_STAR), F.lit("*"))
 
 
 def to_regex(pattern: Column | str) -> Column:
-    quoted = F.regexp_replace(_cut(pattern), r"([^A-Za-z0-9*\x02])", r"\\$1")
-    return F.concat(F.lit("(?s)^"), F.replace(F.replace(quoted, F.lit("*"), F.lit(".*")), F.lit(_STAR), F.lit("\\*")), F.lit("$"))
+    quote = lambda t: F.regexp_replace(t, r"([^A-Za-z0-9])", r"\\$1")
+    members = lambda t: F.substr(t, F.lit(2), F.char_length(t) - 2)
+    one = lambda t: F.when(t == "*", ".*").when(t == "\\*", "\\*").when(t == "\\[", "\\[").when(F.char_length(t) > 1, F.concat(F.lit("["), quote(members(t)), F.lit("]"))).otherwise(quote(t))
+    return F.concat(F.lit("(?s)^"), F.array_join(F.transform(_tokens(pattern), one), ""), F.lit("\\z"))
+
+
+def shapes(pats: DataFrame) -> DataFrame:
+    """``qid, shape, rx``: what ``MATCHES`` takes."""
+    return pats.select("qid", to_like("pattern").alias("shape"), F.when(F.contains(_cut("pattern"), F.lit(_CLASS)), to_regex("pattern")).alias("rx"))
+
+
+#: Whether ``word`` matches a row of ``shapes``.
+MATCHES = "word like shape and (rx is null or word rlike rx)"
 
 
 def grams(pattern: Column | str, n: int, skip_prefix: bool = False) -> Column:
-    """Distinct n-grams that every match must have; ``skip_prefix`` leaves out those of an anchored first fragment."""
+    """Distinct n-grams that every match must have; ``skip_prefix`` leaves out those of an anchored first fragment.
+
+    Single characters carry no marker.
+    """
     parts = fragments(pattern)
+    if n == 1:
+        first, last = F.lit(MARKER), F.lit(MARKER)
+        parts = F.transform(parts, lambda f, i: F.when((i == 0) & F.startswith(f, first), F.substr(f, F.lit(2))).otherwise(f)) if not skip_prefix else parts
+        parts = F.transform(parts, lambda f, i: F.when((i == F.size(parts) - 1) & F.endswith(f, last), F.substr(f, F.lit(1), F.char_length(f) - 1)).otherwise(f))
     if skip_prefix:
         anchored = lambda f, i: ~((i == 0) & F.startswith(f, F.lit(MARKER)))
         parts = F.filter(parts, anchored)
@@ -81,7 +112,20 @@ def parse(pattern: str) -> list[list[frozenset[str]]]:
     return [f for f in out if f]
 
 
-def clauses(pattern: str, n: int, max_alternatives: int = 64) -> list[list[list[str]]]:
+#: Texts that a piece with classes may stand for, up to which its grams are used; beyond it says nothing, which leaves the work to the matcher.
+ALTERNATIVES = 64
+
+
+def starts_open(pattern: str) -> bool:
+    """Whether a wildcard is at the start."""
+    return pattern.startswith("*")
+
+
+def ends_open(pattern: str) -> bool:
+    return bool(_PART.findall(pattern)) and bool(_PART.findall(pattern)[-1][2])
+
+
+def clauses(pattern: str, n: int, max_alternatives: int = ALTERNATIVES) -> list[list[list[str]]]:
     """Conjunction of disjunctions of conjunctions: for each fragment its alternatives, each a list of grams.
 
     A fragment with more alternatives than the bound says nothing, which leaves the work to the matcher.
@@ -99,7 +143,7 @@ def clauses(pattern: str, n: int, max_alternatives: int = 64) -> list[list[list[
 
 
 def regex(pattern: str) -> str:
-    """A regular expression for a pattern with classes."""
+    """A regular expression for a pattern, as Python writes it; ``to_regex`` is the one for Spark."""
     parts = []
     for literal, members, star, plain in _PART.findall(pattern):
         if star:
@@ -108,4 +152,4 @@ def regex(pattern: str) -> str:
             parts.append("[" + "".join(re.escape(c) for c in members) + "]")
         else:
             parts.append(re.escape(literal or plain))
-    return "(?s)^" + "".join(parts) + "$"
+    return "(?s)^" + "".join(parts) + r"\Z"

@@ -10,10 +10,7 @@ from lexigram.functions.grams import MARKER
 from lexigram.operators import search
 
 
-def scan(lexicon: DataFrame, pats: DataFrame) -> DataFrame:
-    """Every word against every pattern; the patterns are the broadcast side."""
-    shapes = pats.select("qid", patterns.to_like("pattern").alias("shape"))
-    return lexicon.select("ord", "word").join(F.broadcast(shapes), F.expr("word like shape")).select("qid", "ord", "word")
+scan = search.scan
 
 
 def rotations(lexicon: DataFrame) -> DataFrame:

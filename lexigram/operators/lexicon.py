@@ -12,8 +12,8 @@ from pyspark.sql import functions as F
 from lexigram.plans.storage import materialize
 
 TOKENS = {"ascii": r"[A-Za-z]+", "unicode": r"[\p{L}\p{N}]+", "html": r"[A-Za-z]+"}
-#: Words of a shard of the search structures, about the size of the largest lexicon that one machine held.
-SHARD_WORDS = 1_000_000
+#: Words of a shard of the search structures, which one task builds in memory (some 200 MB).
+SHARD_WORDS = 250_000
 
 
 def tokens(df: DataFrame, text: str = "text", doc: str = "doc_id", token: str = "ascii", fold_case: bool = False) -> DataFrame:
@@ -70,9 +70,3 @@ def fetch(lexicon: DataFrame, items: DataFrame) -> DataFrame:
 
 def shards(words: int, shard_words: int = SHARD_WORDS) -> int:
     return max(1, -(-words // shard_words))
-
-
-def with_shard(lexicon: DataFrame, n_shards: int, words: int) -> DataFrame:
-    """Cut ordinals into consecutive ranges of equal length."""
-    size = max(1, -(-words // n_shards))
-    return lexicon.withColumn("shard", F.floor(F.col("ord") / size).cast("int"))

@@ -2,16 +2,22 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from lexigram.functions import codes, grams
 
 
+def item_of(lexicon: DataFrame, block: int = 1) -> Column:
+    """What a word is indexed under: the column ``item`` where a lexicon has been cut into blocks of its own, else stretches of ``block`` ordinals."""
+    if "item" in lexicon.columns:
+        return F.col("item")
+    return F.floor(F.col("ord") / block).cast("long") if block > 1 else F.col("ord")
+
+
 def pairs(lexicon: DataFrame, n: int, block: int = 1, marked: bool = True, drop_first: bool = False) -> DataFrame:
     """Distinct ``gram, item``; an item is a word or a block of ``block`` neighbours, in which a repeat counts once."""
-    item = F.floor(F.col("ord") / block).cast("long") if block > 1 else F.col("ord")
-    return lexicon.select(item.alias("item"), F.explode(F.array_distinct(grams.of_word("word", n, marked, drop_first))).alias("gram")).distinct()
+    return lexicon.select(item_of(lexicon, block).alias("item"), F.explode(F.array_distinct(grams.of_word("word", n, marked, drop_first))).alias("gram")).distinct()
 
 
 def gaps(pairs_: DataFrame) -> DataFrame:

@@ -1,33 +1,121 @@
-"""Shared storage for tables that a plan writes once and reads again."""
+"""Shared storage: tables that a plan writes once and reads again, and files that every executor can open.
+
+Everything goes below the folder that the cluster names in ``spark.checkpoint.dir``, in one folder per application; a temporary folder is used only where
+that setting is absent, as in tests, and is deleted when Python ends.
+"""
 
 from __future__ import annotations
 
+import atexit
+import os
+import shutil
 import tempfile
 import uuid
 
+from pyarrow import fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 
 _OWN: dict[str, str] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in ``spark.checkpoint.dir``; a temporary one only where that is unset, as in tests."""
+    """The folder every executor and the driver can reach."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
-    return _OWN.setdefault(spark.sparkContext.applicationId, tempfile.mkdtemp(prefix="lexigram-"))
+    app = spark.sparkContext.applicationId
+    if app not in _OWN:
+        _OWN[app] = tempfile.mkdtemp(prefix="lexigram-")
+        atexit.register(shutil.rmtree, _OWN[app], ignore_errors=True)
+    return _OWN[app]
 
 
 def scratch(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/lexigram/{tag}-{uuid.uuid4().hex}"
+    """A fresh folder name (not yet created) in shared storage, below one of this application."""
+    return f"{shared_dir(spark)}/lexigram/{spark.sparkContext.applicationId}/{tag}-{uuid.uuid4().hex}"
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Delete a folder of shared storage, through the file system that the cluster has for it."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Delete materialised tables that nothing reads any more."""
+    for df in tables:
+        if df is not None and getattr(df, "stored_at", None):
+            remove(df.sparkSession, df.stored_at)
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Write once and read back: later steps see one state of the rows, and lineage ends here."""
-    path = scratch(df.sparkSession, tag)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+def clear(spark: SparkSession) -> None:
+    """Delete all that this application wrote to shared storage; call it when no result is read any more."""
+    remove(spark, f"{shared_dir(spark)}/lexigram/{spark.sparkContext.applicationId}")
+
+
+def materialize(df: DataFrame, tag: str, codec: str = "snappy") -> DataFrame:
+    """Write ``df`` to shared storage once and return the table read back: cuts lineage, survives lost executors.
+
+    Many small tables are better off with the default codec, which keeps no native state per file; ``zstd`` is for whole texts.
+    """
+    spark = df.sparkSession
+    path = scratch(spark, tag)
+    df.write.option("compression", codec).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+
+
+class Store:
+    """A folder in shared storage, reachable from the driver and every worker through Arrow's file systems."""
+
+    def __init__(self, uri: str):
+        self.uri = uri
+        self.fs, self.path = pafs.FileSystem.from_uri(uri if ":/" in uri else f"file://{uri}")
+
+    def make(self) -> Store:
+        self.fs.create_dir(self.path, recursive=True)
+        return self
+
+    def local(self, name: str) -> str | None:
+        """A path that can be memory-mapped, where the store is mounted; else None."""
+        return f"{self.path}/{name}" if isinstance(self.fs, pafs.LocalFileSystem) else None
+
+    def write(self, name: str, chunks) -> None:
+        """Write under a private name, then rename: a retried or speculative task leaves one whole file."""
+        own = f"{self.path}/.{name}.{uuid.uuid4().hex}"
+        with self.fs.open_output_stream(own) as out:
+            for chunk in chunks:
+                out.write(chunk)
+        self.publish(own, name)
+
+    def private(self, name: str) -> tuple[str, object]:
+        own = f"{self.path}/.{name}.{uuid.uuid4().hex}"
+        return own, self.fs.open_output_stream(own)
+
+    def publish(self, own: str, name: str) -> None:
+        to = f"{self.path}/{name}"
+        if isinstance(self.fs, pafs.LocalFileSystem):
+            os.replace(own, to)
+            return
+        if self.fs.get_file_info(to).type != pafs.FileType.NotFound:
+            self.fs.delete_file(to)
+        self.fs.move(own, to)
+
+    def read(self, name: str, offset: int = 0, length: int | None = None) -> bytes:
+        """A byte range of a file."""
+        with self.fs.open_input_file(f"{self.path}/{name}") as f:
+            f.seek(offset)
+            return f.read(length) if length is not None else f.read()
+
+    def size(self, name: str) -> int:
+        return self.fs.get_file_info(f"{self.path}/{name}").size
+
+    def names(self) -> list[str]:
+        """Files of the folder that were published."""
+        found = self.fs.get_file_info(pafs.FileSelector(self.path, allow_not_found=True))
+        return sorted(f.base_name for f in found if f.is_file and not f.base_name.startswith((".", "_")))

@@ -60,3 +60,14 @@ def test_lengths_match_the_codec(spark):
     rows = spark.range(1, 2000).select("id", codes.bits_gamma(x), codes.bits_delta(x), codes.bits_uniform(x, b), codes.bits_doubling(x, b)).collect()
     for r in rows:
         assert [r[1], r[2], r[3], r[4]] == [codes.encode([r.id], c, 7)[1] for c in ("gamma", "delta", "uniform", "doubling")]
+
+
+@given(st.lists(st.lists(st.integers(1, 60_000), min_size=1, max_size=120), min_size=1, max_size=6), st.integers(1, 3000), st.sampled_from(codes.CODES))
+def test_whole_lists_have_the_codec_of_single_numbers(lists, b, code):
+    import numpy as np
+
+    width = 16
+    payload, offsets, bits = codes.encode_lists(np.array([x for v in lists for x in v]), np.array([len(v) for v in lists]), code, np.full(len(lists), b), width)
+    for v, lo, hi, n in zip(lists, offsets[:-1], offsets[1:], bits, strict=True):
+        assert (payload[lo:hi].tobytes(), n) == codes.encode(v, code, b, width)
+        assert codes.decode_array(payload[lo:hi].tobytes(), code, len(v), b, width).tolist() == v
