@@ -106,9 +106,10 @@ def parse(pattern: str) -> list[list[frozenset[str]]]:
                 out.append([])
         else:
             out[-1].append(frozenset(members or literal or plain))
-    out[-1].append(frozenset(MARKER))
-    if len(out) > 1 and out[0] == [frozenset(MARKER)]:
+    if starts_open(pattern):
         out = out[1:]
+    if not ends_open(pattern):
+        out[-1].append(frozenset(MARKER))
     return [f for f in out if f]
 
 

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from lexigram.functions import grams, patterns
 from lexigram.functions.grams import MARKER
-from lexigram.operators import search
+from lexigram.operators import postings, search
 
 
 scan = search.scan
@@ -35,18 +35,31 @@ def rotation_fragments(pattern: Column | str = "pattern") -> Column:
 def rotation_ranges(rots: DataFrame, pats: DataFrame) -> DataFrame:
     """``qid, fragment, hits``: how many rotations start with each fragment."""
     pieces = pats.select("qid", F.explode(F.array_distinct(rotation_fragments())).alias("fragment"))
-    hit = F.startswith(F.col("rotation"), F.col("fragment"))
-    counted = rots.join(F.broadcast(pieces), hit).groupBy("qid", "fragment").agg(F.count("*").alias("hits"))
-    return pieces.join(counted, ["qid", "fragment"], "left").select("qid", "fragment", F.coalesce("hits", F.lit(0)).alias("hits"))
+    counted = starts(rots.select(F.col("rotation").alias("text")), pieces).groupBy("fragment").agg(F.count("*").alias("hits"))
+    return pieces.join(counted, "fragment", "left").select("qid", "fragment", F.coalesce("hits", F.lit(0)).alias("hits"))
+
+
+def starts(texts: DataFrame, pieces: DataFrame) -> DataFrame:
+    """``texts`` with each ``fragment`` of ``pieces`` that its column ``text`` starts with, by equality of beginnings of the lengths asked for."""
+    some = pieces.select("fragment").distinct()
+    lengths = sorted(r[0] for r in some.select(F.char_length("fragment")).distinct().collect())  # at most the length of the longest pattern
+    fitting = F.filter(F.array(*[F.lit(n) for n in lengths or [0]]), lambda n: n <= F.char_length("text"))
+    cut = texts.withColumn("__n", F.explode(fitting)).withColumn("fragment", F.substr("text", F.lit(1), F.col("__n"))).drop("__n")
+    return cut.join(some, "fragment")
 
 
 def rotation_match(rots: DataFrame, pats: DataFrame, lexicon: DataFrame) -> DataFrame:
     """Answers by rotations: the fragment with the fewest rotations gives the candidates, the matcher the answers."""
     best = rotation_ranges(rots, pats).groupBy("qid").agg(F.min_by("fragment", F.struct("hits", "fragment")).alias("fragment"))
-    cands = rots.join(F.broadcast(best), F.startswith(F.col("rotation"), F.col("fragment"))).select("qid", F.col("ord").alias("item")).distinct()
+    cands = starts(rots.select(F.col("rotation").alias("text"), "ord"), best).join(best, "fragment").select("qid", F.col("ord").alias("item")).distinct()
     return search.verify(cands, pats, lexicon)
 
 
+def longest_fragment(pattern: Column | str = "pattern") -> Column:
+    longest = lambda a, b: F.when(F.char_length(b) > F.char_length(a), b).otherwise(a)
+    return F.aggregate(patterns.fragments(pattern), F.lit(""), longest)
+
+
 def suffixes(lexicon: DataFrame) -> DataFrame:
     """``suffix, ord, offset``: every position of the lexicon, without wrapping round; words are closed by markers."""
     t = F.concat(F.lit(MARKER), F.col("word"), F.lit(MARKER))
@@ -56,10 +69,8 @@ def suffixes(lexicon: DataFrame) -> DataFrame:
 
 def suffix_match(sufs: DataFrame, pats: DataFrame, lexicon: DataFrame) -> DataFrame:
     """Answers by the longest fragment of each pattern, looked up as the start of a suffix."""
-    longest = lambda a, b: F.when(F.char_length(b) > F.char_length(a), b).otherwise(a)
-    key = F.aggregate(patterns.fragments("pattern"), F.lit(""), longest)
-    asked = pats.select("qid", key.alias("key"))
-    cands = sufs.join(F.broadcast(asked), F.startswith(F.col("suffix"), F.col("key"))).select("qid", F.col("ord").alias("item")).distinct()
+    asked = pats.select("qid", longest_fragment().alias("fragment"))
+    cands = starts(sufs.select(F.col("suffix").alias("text"), "ord"), asked).join(asked, "fragment").select("qid", F.col("ord").alias("item")).distinct()
     return search.verify(cands, pats, lexicon)
 
 
@@ -69,16 +80,50 @@ def gram_bit(gram: Column, bits: int) -> Column:
 
 
 def signatures(lexicon: DataFrame, n: int, bits: int = 64, block: int = 1) -> DataFrame:
-    """``item, sig``: a bitmap of hashed grams per word or block, as a 63-bit integer at most."""
-    if bits > 63:
-        raise ValueError("at most 63 bits")
-    each = lexicon.select(F.floor(F.col("ord") / block).cast("long").alias("item"), F.explode(grams.of_word("word", n)).alias("gram"))
-    return each.select("item", F.expr("shiftleft(1L, 0)").alias("one"), gram_bit(F.col("gram"), bits).alias("bit")).groupBy("item").agg(F.bit_or(F.expr("shiftleft(one, bit)")).alias("sig"))
+    """``item, sig``: a bitmap of hashed grams per word or block, as longs of 63 bits."""
+    each = lexicon.select(postings.item_of(lexicon, block).alias("item"), F.explode(grams.of_word("word", n)).alias("gram"))
+    words = each.select("item", gram_bit(F.col("gram"), bits).alias("bit")).groupBy("item", F.floor(F.col("bit") / 63).alias("k")).agg(_bits().alias("v"))
+    filled = F.transform(F.sequence(F.lit(0).cast("long"), F.lit((bits - 1) // 63).cast("long")), lambda k: F.coalesce(F.try_element_at("m", k), F.expr("0L")))
+    return words.groupBy("item").agg(F.map_from_entries(F.collect_list(F.struct("k", "v"))).alias("m")).select("item", filled.alias("sig"))  # a few longs an item
+
+
+def _bits() -> Column:
+    return F.bit_or(F.expr("shiftleft(1L, cast(bit % 63 as int))"))
 
 
 def signature_match(sigs: DataFrame, pats: DataFrame, lexicon: DataFrame, n: int, bits: int = 63, block: int = 1) -> tuple[DataFrame, DataFrame]:
-    """Candidates ``qid, item`` whose signature has all bits of the query, and the answers."""
-    asked = patterns.pattern_grams(pats, n).select("qid", gram_bit(F.col("gram"), bits).alias("bit"), F.expr("1L").alias("one"))
-    masks = pats.select("qid").join(asked.groupBy("qid").agg(F.bit_or(F.expr("shiftleft(one, bit)")).alias("mask")), "qid", "left").select("qid", F.coalesce("mask", F.expr("0L")).alias("mask"))
-    cands = sigs.join(F.broadcast(masks), F.col("sig").bitwiseAND(F.col("mask")) == F.col("mask")).select("qid", "item")
-    return cands, search.verify(cands, pats, lexicon, block)
+    """Candidates ``qid, item`` whose signature has all bits of the query, and the answers. Every signature is read against every query."""
+    asked = patterns.pattern_grams(pats, n).select("qid", gram_bit(F.col("gram"), bits).alias("bit"))
+    longs = asked.groupBy("qid", F.floor(F.col("bit") / 63).alias("k")).agg(_bits().alias("v")).groupBy("qid").agg(F.collect_list(F.struct("k", "v")).alias("mask"))
+    masks = pats.select("qid").join(longs, "qid", "left").select("qid", F.coalesce("mask", F.expr("cast(array() as array<struct<k:bigint,v:bigint>>)")).alias("mask"))
+    has = F.forall("mask", lambda x: F.get("sig", x["k"].cast("int")).bitwiseAND(x["v"]) == x["v"])
+    out = None
+    for part in query_blocks(masks):
+        cands = sigs.join(F.broadcast(part), has).select("qid", "item")
+        out = cands if out is None else out.unionByName(cands)
+    return out, search.verify(out, pats, lexicon, block)
+
+
+def query_blocks(queries: DataFrame, at_once: int = search.BATCH_PATTERNS) -> list[DataFrame]:
+    """Queries in blocks that are small enough to be sent to every task."""
+    parts = max(1, -(-queries.count() // at_once))
+    return [queries] if parts == 1 else [queries.where(F.pmod(F.xxhash64("qid"), F.lit(parts)) == i) for i in range(parts)]
+
+
+def signature_columns(lexicon: DataFrame, n: int, bits: int | None = None, block: int = 1) -> DataFrame:
+    """``column, bucket, bitmap``: the same bits by column, each a bitmap of items; without ``bits`` every gram has a column of its own."""
+    each = lexicon.select((postings.item_of(lexicon, block) + 1).alias("item"), F.explode(F.array_distinct(grams.of_word("word", n))).alias("gram"))
+    column = F.col("gram") if bits is None else gram_bit(F.col("gram"), bits).cast("string")
+    at, bucket = F.bitmap_bit_position("item"), F.bitmap_bucket_number("item")
+    return each.groupBy(column.alias("column"), bucket.alias("bucket")).agg(F.bitmap_construct_agg(at).alias("bitmap"))
+
+
+def column_candidates(columns: DataFrame, pats: DataFrame, n: int, bits: int | None = None) -> DataFrame:
+    """``qid, item``: items whose bit is set in all columns of the query, by the conjunction of their bitmaps."""
+    asked = patterns.pattern_grams(pats, n).select("qid", (F.col("gram") if bits is None else gram_bit(F.col("gram"), bits).cast("string")).alias("column")).distinct()
+    need = asked.groupBy("qid").agg(F.count("*").alias("k"))
+    both = asked.join(columns, "column").groupBy("qid", "bucket").agg(F.bitmap_and_agg("bitmap").alias("bitmap"), F.count("*").alias("m"))
+    whole = both.join(need, "qid").where("m = k").where(F.bitmap_count("bitmap") > 0)
+    filled = whole.select("qid", "bucket", F.explode(F.sequence(F.lit(0), F.octet_length("bitmap") - 1)).alias("i"), "bitmap").withColumn("v", F.conv(F.hex(F.expr("substring(bitmap, i + 1, 1)")), 16, 10).cast("int")).where("v > 0")
+    spots = filled.select("qid", "bucket", "i", F.explode(F.filter(F.sequence(F.lit(0), F.lit(7)), lambda j: F.expr("v").bitwiseAND(F.call_function("shiftleft", F.lit(1), j)) > 0)).alias("j"))
+    return spots.select("qid", ((F.col("bucket") - 1) * 32768 + F.col("i") * 8 + F.col("j")).alias("item"))

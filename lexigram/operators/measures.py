@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import time
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -43,10 +40,10 @@ def lexicon_totals(lexicon: DataFrame) -> tuple[int, int]:
 def index_size(lexicon: DataFrame, n: int, block: int, code: str, drop_first: bool = False, totals: tuple[int, int] | None = None) -> DataFrame:
     """One row: ``n, block, code, grams, gram_bits, pointer_bits, entry_bytes, address_bits, total_bits, share``.
 
-    The gram table holds n bytes a gram and a pointer into the entries; the address table a pointer per item; entries are whole bytes.
+    A lexicon with a column ``item`` is indexed under that instead. The gram table holds n bytes a gram and a pointer into the entries; the address table a pointer per item; entries are whole bytes.
     """
     words, size = totals or lexicon_totals(lexicon)
-    items = -(-words // block)
+    items = -(-words // block) if "item" not in lexicon.columns else (lexicon.agg(F.max("item")).first()[0] or 0) + 1
     sized = postings.entry_sizes(postings.pairs(lexicon, n, block, drop_first=drop_first), code, items)
     total = sized.agg(F.count("*").alias("grams"), F.sum(F.floor((F.col("bits") + 7) / 8).cast("long")).alias("entry_bytes"))
     pointer = F.col("grams") * ceil_log2(F.col("entry_bytes"))
@@ -95,8 +92,9 @@ def false_match_rate(traced: DataFrame) -> DataFrame:
     return total.select("checked", "answers", F.expr("(checked - answers) * 1000000 div greatest(checked, 1)").alias("false_per_million"))
 
 
-def timed(run: Callable[[], DataFrame]) -> float:
-    """Seconds to compute all rows, without keeping them."""
-    start = time.perf_counter()
-    run().write.format("noop").mode("overwrite").save()
-    return time.perf_counter() - start
+def character_code(lexicon: DataFrame) -> DataFrame:
+    """``characters, plain_bits, coded_bits``: the words and their terminators under a code whose lengths are the logarithms of the shares, rounded up."""
+    letters = lexicon.select(F.explode(F.split(F.concat("word", F.lit("\0")), "")).alias("c")).where("c <> ''").groupBy("c").agg(F.count("*").alias("n"))
+    total = letters.agg(F.sum("n").alias("total"))
+    sized = letters.crossJoin(total).withColumn("q", F.expr("(total + n - 1) div n"))  # one row on the right
+    return sized.agg(F.count("*").alias("characters"), (8 * F.max("total")).alias("plain_bits"), F.sum(F.col("n") * ceil_log2(F.col("q"))).alias("coded_bits"))

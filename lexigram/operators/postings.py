@@ -20,16 +20,29 @@ def pairs(lexicon: DataFrame, n: int, block: int = 1, marked: bool = True, drop_
     return lexicon.select(item_of(lexicon, block).alias("item"), F.explode(F.array_distinct(grams.of_word("word", n, marked, drop_first))).alias("gram")).distinct()
 
 
+#: Items of a stretch within which windows over a list run, so that the list of a frequent gram is many tasks.
+STRETCH = 65_536
+
+
 def gaps(pairs_: DataFrame) -> DataFrame:
-    """``gram, item, gap``: the difference from the item before, items counted from 1."""
-    before = F.lag("item", 1, -1).over(Window.partitionBy("gram").orderBy("item"))
-    return pairs_.select("gram", "item", (F.col("item") - before).alias("gap"))
+    """``gram, item, gap``: the difference from the item before, items counted from 1. Lists are cut into stretches, whose ends are joined."""
+    cut = pairs_.select("gram", "item", F.floor(F.col("item") / STRETCH).alias("stretch"))
+    ends = cut.groupBy("gram", "stretch").agg(F.min("item").alias("item"), F.max("item").alias("last"))
+    before = F.lag("last", 1, -1).over(Window.partitionBy("gram").orderBy("stretch"))  # a row per stretch
+    firsts = ends.select("gram", "stretch", F.col("item").alias("first"), before.alias("before"))
+    inside = F.lag("item").over(Window.partitionBy("gram", "stretch").orderBy("item"))
+    joined = cut.withColumn("previous", inside).join(firsts, ["gram", "stretch"])
+    return joined.select("gram", "item", (F.col("item") - F.coalesce("previous", "before")).alias("gap"))
 
 
 def from_gaps(gaps_: DataFrame) -> DataFrame:
-    """The items again, as a running sum."""
-    up = Window.partitionBy("gram").orderBy("item").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    return gaps_.select("gram", (F.sum("gap").over(up) - 1).alias("item"))
+    """The items again, as running sums: within stretches of the list, and over the stretches' totals."""
+    cut = gaps_.select("gram", "item", "gap", F.floor(F.col("item") / STRETCH).alias("stretch"))
+    totals = cut.groupBy("gram", "stretch").agg(F.sum("gap").alias("sum"))
+    ahead = Window.partitionBy("gram").orderBy("stretch").rowsBetween(Window.unboundedPreceding, -1)  # a row per stretch
+    bases = totals.select("gram", "stretch", F.coalesce(F.sum("sum").over(ahead), F.lit(0)).alias("base"))
+    up = Window.partitionBy("gram", "stretch").orderBy("item").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return cut.withColumn("run", F.sum("gap").over(up)).join(bases, ["gram", "stretch"]).select("gram", (F.col("base") + F.col("run") - 1).alias("item"))
 
 
 def entry_sizes(pairs_: DataFrame, code: str, items: int) -> DataFrame:
@@ -44,8 +57,8 @@ def entry_sizes(pairs_: DataFrame, code: str, items: int) -> DataFrame:
     return sized.groupBy("gram").agg(F.first("p").alias("p"), F.first("b").alias("b"), F.sum("x").alias("bits"))
 
 
-def entries(pairs_: DataFrame, code: str, items: int, keys: tuple[str, ...] = ("gram",)) -> DataFrame:
-    """Coded entries ``*keys, p, b, gaps, payload, bits``; a list holds at most the items of its shard."""
+def entries(pairs_: DataFrame, code: str, items: int, keys: tuple[str, ...] = ("shard", "gram")) -> DataFrame:
+    """Coded entries ``*keys, p, b, gaps, payload, bits``; a list holds at most the ``items`` of its shard."""
     lists = pairs_.groupBy(*keys).agg(F.array_sort(F.collect_list("item")).alias("items"), F.count("*").alias("p"))
     shifted = F.transform("items", lambda v, i: v - F.coalesce(F.get("items", i - 1), F.lit(-1).cast("long")))
     lists = lists.select(*keys, "p", shifted.alias("gaps"))

@@ -51,9 +51,9 @@ def missing_grams(pats: DataFrame, pairs_: DataFrame, n: int) -> DataFrame:
     return patterns.pattern_grams(pats, n).join(pairs_.select("gram").distinct(), "gram", "left_anti").select("qid", "gram")
 
 
-def candidates(pats: DataFrame, pairs_: DataFrame, n: int) -> DataFrame:
+def candidates(pats: DataFrame, pairs_: DataFrame, n: int, skip_prefix: bool = False) -> DataFrame:
     """``qid, item`` in all lists of the query (no threshold). Only items of the shortest list are followed into the others."""
-    ranked = ranked_lists(pats, pairs_, n)
+    ranked = ranked_lists(pats, pairs_, n, skip_prefix)
     first = ranked.where("r = 1").join(pairs_, "gram").select("qid", "item", "k")
     rest = first.join(ranked.where("r > 1").select("qid", "gram"), "qid").join(pairs_, ["gram", "item"]).groupBy("qid", "item").agg(F.count("*").alias("m"))
     return first.join(rest, ["qid", "item"], "left").where(F.coalesce("m", F.lit(0)) == F.col("k") - 1).select("qid", "item")
@@ -118,8 +118,8 @@ def scan(lexicon: DataFrame, pats: DataFrame, at_once: int = BATCH_PATTERNS) ->
 
 def match_repeated(pats: DataFrame, lexicon: DataFrame, pairs_: DataFrame, n: int) -> DataFrame:
     """``qid, ord, word`` for ``pats(qid, pattern, rx)``: the literal pattern filters, a regular expression with back-references decides."""
-    cands = candidates(pats, pairs_, n).unionByName(without_grams(pats, n).select("qid").crossJoin(lexicon.select(F.col("ord").alias("item"))))
-    return cands.join(lexicon.select(F.col("ord").alias("item"), "ord", "word"), "item").join(pats.select("qid", "rx"), "qid").where("word rlike rx").select("qid", "ord", "word")
+    found = candidates(pats, pairs_, n).join(lexicon.select(F.col("ord").alias("item"), "ord", "word"), "item").select("qid", "ord", "word")
+    return found.unionByName(scan(lexicon, without_grams(pats, n))).join(pats.select("qid", "rx"), "qid").where("word rlike rx").select("qid", "ord", "word")
 
 
 def tagged_candidates(pats: DataFrame, lexicon: DataFrame) -> DataFrame:

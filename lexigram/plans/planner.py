@@ -9,11 +9,6 @@ from lexigram.functions import patterns
 from lexigram.operators import search
 
 
-def default_threshold(items: int, share: float = 0.015) -> int:
-    """Items below which checking words is cheaper than decoding another list: one to two percent of them."""
-    return max(1, int(items * share))
-
-
 def path(pattern: Column | str, n: int, ordered: bool) -> Column:
     """``lookup``: equality in a sorted lexicon; ``index``: there are grams; ``range``: only a prefix helps; ``scan``: nothing does."""
     some = F.size(patterns.grams(pattern, n, ordered)) > 0

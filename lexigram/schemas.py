@@ -1,8 +1,3 @@
 """Schemas of the artefacts, as DDL."""
 
 LEXICON = "ord long, word string, n_bytes long, byte_off long, occ long, first_doc long, first_pos int"
-SHARD_LEXICON = "shard int, ord long, word string"
-ENTRY = "shard int, gram string, p long, b long, bits long, payload binary"
-ANSWER = "qid long, ord long, word string"
-TRACE = "qid long, shard int, lists_merged int, postings_decoded long, items_left long, words_checked long, answers long"
-META = "n int, block int, code string, order_by string, marker string, drop_first boolean, words long, bytes long, shards int"

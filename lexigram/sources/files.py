@@ -23,6 +23,6 @@ def read(spark: SparkSession, path: str, kind: str, schema: str) -> DataFrame:
     return spark.read.schema(schema).format(kind).load(path)
 
 
-def save_bucketed(df: DataFrame, table: str, key: str, buckets: int) -> None:
-    """A table bucketed and sorted by the key: joins and aggregates on it need no exchange."""
-    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(table)
+def save_bucketed(df: DataFrame, table: str, key: str, buckets: int, path: str) -> None:
+    """A table in ``path``, bucketed and sorted by the key: joins and aggregates on it need no exchange."""
+    df.write.mode("overwrite").option("path", path).bucketBy(buckets, key).sortBy(key).saveAsTable(table)

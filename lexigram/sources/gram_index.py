@@ -1,4 +1,4 @@
-"""A Python data source over a written gram index: ``spark.read.format("gramindex").load(path)`` gives ``ord, word``.
+"""A Python data source over a written gram index: ``spark.read.format("gramindex").load(path)`` gives ``ord, word`` of base and deltas.
 
 Conditions on ``word`` that Spark can push (equal, starts with, ends with, contains) choose the lists to decode; every condition is
 handed back, so Spark checks the rows again and the index stays a crude filter. A partition is a shard.
@@ -6,7 +6,6 @@ handed back, so Spark checks the rows again and the index stays a crude filter.
 
 from __future__ import annotations
 
-import json
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
@@ -14,58 +13,58 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, EqualTo, Filter, InputPartition, StringContains, StringEndsWith, StringStartsWith
 
+from lexigram.functions import patterns
+
 
 @dataclass
 class ShardPartition(InputPartition):
     shard: int
 
 
+def quoted(text: str) -> str:
+    """A pattern that matches just this text."""
+    return text.replace("[", "\\[").replace("*", "\\*")
+
+
 class GramIndexReader(DataSourceReader):
     def __init__(self, path: str):
         self.path = path
         self.patterns: list[str] = []
 
-    def _meta(self):
-        import pyarrow.dataset as ds
-        import pyarrow.fs as pafs
-
-        from lexigram.operators.search import IndexMeta
-
-        fs, root = pafs.FileSystem.from_uri(self.path if "://" in self.path or self.path.startswith("file:") else f"file://{self.path}")
-        files = [f.path for f in fs.get_file_info(pafs.FileSelector(f"{root}/meta")) if f.base_name.startswith("part-")]
-        text = b"".join(fs.open_input_file(f).read() for f in files).decode()
-        return IndexMeta(**json.loads(text)), lambda name: ds.dataset(f"{root}/{name}", filesystem=fs, format="parquet")
-
     def pushFilters(self, filters: list[Filter]) -> Iterable[Filter]:
-        escape = lambda v: v.replace("*", "\\*")
         shapes = {EqualTo: "{}", StringStartsWith: "{}*", StringEndsWith: "*{}", StringContains: "*{}*"}
         for f in filters:
             shape = shapes.get(type(f))
             if shape and f.attribute == ("word",) and f.value:
-                self.patterns.append(shape.format(escape(f.value)))
+                self.patterns.append(shape.format(quoted(f.value)))
             yield f
 
+    def _plans(self, meta) -> list:
+        from lexigram.operators.search import QueryPlan
+
+        return [QueryPlan.of(0, p, meta.n, meta.order_by == "sorted", meta.drop_first) for p in self.patterns]
+
     def partitions(self) -> list[ShardPartition]:
-        return [ShardPartition(i) for i in range(self._meta()[0].shards)]
+        from lexigram.operators.search import read_meta
 
-    def read(self, partition: ShardPartition) -> Iterator[tuple]:
-        import pyarrow.dataset as ds
+        meta = read_meta(self.path)
+        plans = self._plans(meta)
+        return [ShardPartition(i) for i, line in enumerate(meta.shards) if all(p.may_be_in(line) for p in plans)]
 
-        from lexigram.operators.search import QueryPlan, Shard
+    def read(self, partition: ShardPartition) -> Iterator[tuple]:
+        from lexigram.operators.search import Shard, read_meta
 
-        meta, open_ = self._meta()
-        here = ds.field("shard") == partition.shard
-        words = open_("words").to_table(filter=here, columns=["ord", "word"]).sort_by("ord")
-        plans = [QueryPlan.of(0, p, meta.n, meta.order_by == "sorted") for p in self.patterns]
-        asked = sorted({g for p in plans for g in p.grams})
-        lists = open_("entries").to_table(filter=here & ds.field("gram").isin(asked), columns=["gram", "p", "b", "payload"])
-        own = Shard(partition.shard, words["ord"].to_numpy(), words["word"].to_pylist(), lists, meta)
-        kept = None
-        for p in plans:
-            hits = set(own.answer(p, "1%", False))
-            kept = hits if kept is None else kept & hits
-        for i in range(len(own.words)) if kept is None else sorted(kept):
-            yield int(own.ords[i]), own.words[i]
+        meta = read_meta(self.path)
+        own = Shard(partition.shard, self.path, meta.shards[partition.shard], meta)
+        words, kept = own.words, None
+        for p in self._plans(meta):
+            hits = dict(own.answer(p, "1%")[1])
+            kept = hits if kept is None else {i: w for i, w in kept.items() if i in hits}
+        if kept is None:
+            for lo in range(0, words.n, 65_536):
+                yield from ((words.base + lo + i, w) for i, w in enumerate(words.stretch(lo, min(lo + 65_536, words.n))))
+        else:
+            yield from ((words.base + i, w) for i, w in sorted(kept.items()))
 
 
 class GramIndexSource(DataSource):
@@ -87,21 +86,17 @@ def register(spark: SparkSession) -> None:
 
 
 def where_matches(df: DataFrame, column: str, pattern: str) -> DataFrame:
-    """Rows whose column matches a wildcard pattern, with a pushable condition for every literal piece beside the LIKE."""
-    pieces = [p for p in pattern.replace("\\*", "\x02").split("*")]
-    literal = [p.replace("\x02", "*") for p in pieces]
+    """Rows whose column matches a pattern, with a pushable condition for every literal piece beside the whole match."""
     col = F.col(column)
+    parts = patterns.parse(pattern)
     out = df
-    if len(literal) == 1:
-        return out.where(col == literal[0])
-    if literal[0]:
-        out = out.where(col.startswith(literal[0]))
-    if literal[-1]:
-        out = out.where(col.endswith(literal[-1]))
-    for p in literal[1:-1]:
-        if p:
-            out = out.where(col.contains(p))
-    quoted = pattern.replace("\\*", "\x02")
-    for c in "\\%_":
-        quoted = quoted.replace(c, "\\" + c)
-    return out.where(col.like(quoted.replace("*", "%").replace("\x02", "*")))
+    for k, f in enumerate(parts):
+        first, last = k == 0 and not patterns.starts_open(pattern), k == len(parts) - 1 and not patterns.ends_open(pattern)
+        letters = [next(iter(c)) if len(c) == 1 else None for c in f][int(first) : len(f) - int(last)]
+        runs = "".join("\0" if c is None else c for c in letters).split("\0")
+        for i, run in enumerate(runs):
+            if first and last and len(runs) == 1:
+                out = out.where(col == run)
+            elif run:
+                out = out.where(col.startswith(run) if first and i == 0 else col.endswith(run) if last and i == len(runs) - 1 else col.contains(run))
+    return out.where(F.rlike(col, patterns.to_regex(F.lit(pattern))))

@@ -13,6 +13,7 @@ from lexigram import schemas
 from lexigram.functions import codes
 from lexigram.operators import lexicon as lex
 from lexigram.operators import postings, search
+from lexigram.operators.postings import STRETCH
 from lexigram.plans.storage import scratch, table
 from lexigram.sources import files, gram_index
 from lexigram.streaming import jobs
@@ -305,6 +306,40 @@ def ds_contains(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gram_index.where_matches(spark.read.format("gramindex").load(index.uri), "word", "th*tion*")
 
 
+def _source(spark: SparkSession, sf_dir: str) -> DataFrame:
+    gram_index.register(spark)
+    return spark.read.format("gramindex").load(search.GramIndex.write(lexicon(spark, sf_dir, "sorted"), "sorted", 3, 8, "doubling", shards=3).uri)
+
+
+@register("ds_no_filter", with_(lex_sql("sorted"), select="SELECT ord, word FROM lex"))
+def ds_no_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _source(spark, sf_dir)
+
+
+@register("ds_short_literal", with_(lex_sql("sorted"), select="SELECT ord, word FROM lex WHERE contains(word, 'th') AND ends_with(word, 'e')"))
+def ds_short_literal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conditions shorter than a gram."""
+    return _source(spark, sf_dir).where(F.contains("word", F.lit("th")) & F.endswith("word", F.lit("e")))
+
+
+@register("ds_bracket", "SELECT word FROM (SELECT DISTINCT url || '[' || page_id % 3 || ']' AS word FROM pages) WHERE contains(word, '1[2]')")
+def ds_bracket(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Literals with brackets are no classes."""
+    gram_index.register(spark)
+    urls = table(spark, sf_dir, "pages").select(F.concat("url", F.lit("["), (F.col("page_id") % 3).cast("string"), F.lit("]")).alias("u"))
+    index = search.GramIndex.write(lex.of_column(urls, "u"), "sorted", 3, 4, "uniform", shards=2)
+    return spark.read.format("gramindex").load(index.uri).where(F.contains("word", F.lit("1[2]"))).select("word")
+
+
+@register("sink_bucketed", with_(lex_sql(), select="SELECT a.word, a.occ FROM lex a JOIN lex b ON a.word = b.word"))
+def sink_bucketed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A bucketed lexicon joined with itself, without an exchange."""
+    at = scratch(spark, "bucketed")
+    name = "lexicon_" + at[-32:]
+    files.save_bucketed(lexicon(spark, sf_dir), name, "word", 4, at)
+    return spark.table(name).select("word", "occ").join(spark.table(name).select("word"), "word")
+
+
 for _kind in ("text", "csv", "json", "orc", "parquet"):
     register(f"format_{_kind}", with_(lex_sql(), select="SELECT word FROM lex" if _kind == "text" else "SELECT ord, word, occ FROM lex"))(
         lambda s, d, k=_kind: (lambda p: (files.write(lexicon(s, d), p, k), files.read(s, p, k, schemas.LEXICON))[1].select(*(["word"] if k == "text" else ["ord", "word", "occ"])))(scratch(s, f"lexicon-{k}"))
@@ -316,17 +351,20 @@ for _kind in ("text", "csv", "json", "orc", "parquet"):
 
 @register("udf_code_round_trip", with_(lex_sql(), pairs_sql(3), select="SELECT gram, count(*) AS p, CAST(sum(item) AS BIGINT) AS s FROM pairs GROUP BY gram"))
 def udf_code_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Entries coded and decoded again, in batches."""
+    """Entries of stretches of ordinals coded and decoded again, in batches."""
     words = lexicon(spark, sf_dir)
     n = words.count()
-    coded = postings.entries(postings.pairs(words, 3), "doubling", n)
+    local = postings.pairs(words, 3).withColumn("shard", F.floor(F.col("item") / STRETCH).cast("int")).withColumn("item", F.col("item") % STRETCH)
+    coded = postings.entries(local, "doubling", min(n, STRETCH), ("shard", "gram"))
 
     def back(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            items = [codes.from_gaps(codes.decode(x, "doubling", p, w)) for x, p, w in zip(b.column(3).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([sum(i) - len(i) for i in items], pa.int64())], ["gram", "p", "s"])
+            items = [codes.decode_array(x, "doubling", p, w).cumsum() - 1 for x, p, w in zip(b.column(3).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)]
+            sums = [int(i.sum()) + len(i) * s * STRETCH for i, s in zip(items, b.column(4).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(sums, pa.int64())], ["gram", "p", "s"])
 
-    return coded.select("gram", "p", "b", "payload").mapInArrow(back, "gram string, p long, s long")
+    decoded = coded.select("gram", "p", "b", "payload", "shard").mapInArrow(back, "gram string, p long, s long")
+    return decoded.groupBy("gram").agg(F.sum("p").alias("p"), F.sum("s").alias("s"))
 
 
 @register("udf_bits_total", with_(lex_sql(), select="SELECT length(word) AS n, CAST(sum(2 * length(bin(ord + 1)) - 1) AS BIGINT) AS bits FROM lex GROUP BY ALL"))

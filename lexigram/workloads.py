@@ -11,10 +11,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexigram.functions import codes, grams, patterns
-from lexigram.operators import baselines, blocks, measures, postings, search, sorted_lexicon, updates, workload
+from lexigram.operators import baselines, blocks, measures, pointers, postings, search, sorted_lexicon, updates, workload
 from lexigram.operators import lexicon as lex
 from lexigram.plans import planner
-from lexigram.plans.storage import table
+from lexigram.plans.storage import materialize, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -549,16 +549,9 @@ def sorted_part(spark: SparkSession, sf_dir: str) -> DataFrame:
 # Documents.
 
 
-@register("docs_for_pattern", with_(lex_sql(), QUERY_SQL, select="SELECT DISTINCT qid, doc FROM (SELECT qid, word FROM lex JOIN part ON word LIKE replace(pattern, '*', '%') WHERE qid < 20) JOIN tok USING (word)"))
+@register("docs_for_pattern", with_(lex_sql(), QUERY_SQL, select="SELECT DISTINCT qid, doc FROM (SELECT qid, word FROM lex JOIN part ON word LIKE replace(pattern, '*', '%')) JOIN tok USING (word)"))
 def docs_for_pattern(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = documents(spark, sf_dir)
-    found = search.match(queries(spark, sf_dir, "part").where("qid < 20"), lex.build(docs), 3)
-    return search.expand_to_docs(found, lex.tokens(docs))
-
-
-@register("docs_for_pattern_all", with_(lex_sql(), QUERY_SQL, select="SELECT DISTINCT qid, doc FROM (SELECT qid, word FROM lex JOIN part ON word LIKE replace(pattern, '*', '%')) JOIN tok USING (word)"))
-def docs_for_pattern_all(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents of all sample patterns; ``docs_for_pattern`` and its SQL hold the first 20."""
+    """Documents of all part patterns."""
     docs = documents(spark, sf_dir)
     return search.expand_to_docs(search.match(queries(spark, sf_dir, "part"), lex.build(docs), 3), lex.tokens(docs))
 
@@ -624,8 +617,8 @@ def rotation_front_coded(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measures.front_coded_bytes(lex.assign_ordinals(rots, [F.col("word"), F.col("of")]))
 
 
-register("rotation_match", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL + " WHERE q.qid % 10 = 0"))(lambda s, d: (lambda w: baselines.rotation_match(baselines.rotations(w), queries(s, d).where("qid % 10 = 0"), w).select("qid", "word"))(lexicon(s, d)))
-register("rotation_match_all", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: (lambda w: baselines.rotation_match(baselines.rotations(w), queries(s, d), w).select("qid", "word"))(lexicon(s, d)))
+for _key, _kind in (("rotation_match", "rotation"), ("suffix_match", "suffix")):
+    register(_key, with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d, k=_kind: pointers.PointerIndex.write(lexicon(s, d), k, 4).search(queries(s, d)).select("qid", "word"))
 
 ILLUSTRATION = ["in*th*e", "an*d", "*tion*s"]
 _PIECES = [("in*th*e", ["th", "e|in"]), ("an*d", ["d|an"]), ("*tion*s", ["tion", "s|"])]
@@ -638,13 +631,22 @@ def rotation_fragments(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @register("rotation_ranges", with_(lex_sql(), ROTATION_SQL, "fr AS (SELECT CAST(qid AS BIGINT) AS qid, fragment FROM (VALUES " + ", ".join(f"({i}, '{f}')" for i, (_, fs) in enumerate(_PIECES) for f in fs) + ") v(qid, fragment))", select="SELECT qid, fragment, count(rotation) AS hits FROM fr LEFT JOIN rot ON starts_with(rotation, fragment) GROUP BY qid, fragment"))
 def rotation_ranges(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return baselines.rotation_ranges(baselines.rotations(lexicon(spark, sf_dir)), _fixed(spark, ILLUSTRATION))
+    found = pointers.PointerIndex.write(lexicon(spark, sf_dir), "rotation", 3).search(_fixed(spark, ILLUSTRATION), ranges=True)
+    return found.groupBy("qid", "fragment").agg(F.sum("hits").alias("hits"))
+
+
+register("rotation_ranges_relational", SQL["rotation_ranges"])(lambda s, d: baselines.rotation_ranges(baselines.rotations(lexicon(s, d)), _fixed(s, ILLUSTRATION)))
 
 
-register("suffix_match", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL + " WHERE q.qid % 10 = 0"))(lambda s, d: (lambda w: baselines.suffix_match(baselines.suffixes(w), queries(s, d).where("qid % 10 = 0"), w).select("qid", "word"))(lexicon(s, d)))
-register("suffix_match_all", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: (lambda w: baselines.suffix_match(baselines.suffixes(w), queries(s, d), w).select("qid", "word"))(lexicon(s, d)))
 register("signature_match", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: (lambda w: baselines.signature_match(baselines.signatures(w, 3, 63), queries(s, d), w, 3)[1].select("qid", "word"))(lexicon(s, d)))
-register("pointer_lookup", with_(lex_sql("sorted"), QUERY_SQL, select="SELECT qid, ord, word FROM lex JOIN q ON word = pattern"))(lambda s, d: (lambda w: queries(s, d).select("qid", F.col("pattern").alias("word")).join(w, "word").select("qid", "ord", "word"))(lexicon(s, d, "sorted")))
+register("signature_wide", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: (lambda w: baselines.signature_match(baselines.signatures(w, 3, 500, 16), queries(s, d), w, 3, 500, 16)[1].select("qid", "word"))(lexicon(s, d)))
+register("pointer_lookup", with_(lex_sql("sorted"), QUERY_SQL, select="SELECT qid, ord, word FROM lex JOIN q ON word = pattern"))(lambda s, d: pointers.PointerIndex.write(lexicon(s, d, "sorted"), "word", 4).search(queries(s, d)))
+
+
+@register("signature_columns", with_(lex_sql(), pairs_sql(3), QUERY_SQL, pattern_grams_sql(3), select="SELECT pg.qid, item FROM pg JOIN pairs USING (gram) JOIN (SELECT qid, count(*) AS k FROM pg GROUP BY qid) c ON c.qid = pg.qid GROUP BY pg.qid, item, k HAVING count(*) = k"))
+def signature_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A column per gram: conjunctions of bitmaps give what conjunctions of lists give."""
+    return baselines.column_candidates(baselines.signature_columns(lexicon(spark, sf_dir), 3), queries(spark, sf_dir), 3)
 
 
 @register("exactness", "SELECT 0::BIGINT AS missed, 0::BIGINT AS wrong")
@@ -667,3 +669,181 @@ for _key, _order, _n, _block, _code, _t in (
     register(_key, with_(lex_sql(_order), QUERY_SQL, select=ANSWERS_SQL.replace("SELECT qid, word", "SELECT qid, ord, word")))(
         lambda s, d, o=_order, n=_n, b=_block, c=_code, t=_t: search.GramIndex.write(lexicon(s, d, o), o, n, b, c, shards=4).search(queries(s, d), t)
     )
+
+
+@register("drop_first_answers", with_(lex_sql(), QUERY_SQL, select="SELECT layout, qid, word FROM (SELECT unnest(['first_seen', 'sorted', 'sorted, prefix read']) AS layout) CROSS JOIN (" + ANSWERS_SQL + ")"))
+def drop_first_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Indexes without the first gram of each word answer alike, whatever the order and whether prefixes narrow or not."""
+    q, out = queries(spark, sf_dir), []
+    for order in ("first_seen", "sorted"):
+        index = search.GramIndex.write(lexicon(spark, sf_dir, order), order, 3, 4, "uniform", drop_first=True, shards=2)
+        out.append(index.search(q, 10).select(F.lit(order).alias("layout"), "qid", "word"))
+    out.append(index.search(q, 10, skip_prefix=False).select(F.lit("sorted, prefix read").alias("layout"), "qid", "word"))
+    return out[0].unionByName(out[1]).unionByName(out[2])
+
+
+# Classes, and parts that come twice.
+
+FORMS = ("scan", "relational", "index", "sorted index", "rotations", "suffixes")
+_CLASS_SQL = "cq AS (SELECT qid, word AS w FROM qn)"
+
+
+def class_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each word of the sample: two letters, one of four, two letters, anything."""
+    words = workload.sample_words(table(spark, sf_dir, "conversations"))
+    piece = lambda a, n: F.substring("word", a, n)
+    return words.select("qid", F.concat(piece(1, 2), F.lit("["), piece(3, 1), F.lit("aeo]"), piece(4, 2), F.lit("*")).alias("pattern"))
+
+
+@register("class_batch", with_(lex_sql(), QUERY_SQL, _CLASS_SQL, select="SELECT form, qid, word FROM (SELECT unnest([" + ", ".join(f"'{f}'" for f in FORMS) + "]) AS form) CROSS JOIN (SELECT qid, lex.word FROM lex JOIN cq ON lex.word LIKE substr(w, 1, 2) || '_' || substr(w, 4, 2) || '%' AND contains('aeo' || substr(w, 3, 1), substr(lex.word, 3, 1)))"))
+def class_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Patterns with classes, answered by every form."""
+    words, ordered, q = lexicon(spark, sf_dir), lexicon(spark, sf_dir, "sorted"), materialize(class_patterns(spark, sf_dir), "classes")
+    found = [
+        baselines.scan(words, q), search.match(q, words, 3), search.GramIndex.write(words, "first_seen", 3, 4, "delta", shards=2).search(q, 10),
+        search.GramIndex.write(ordered, "sorted", 3, 16, "doubling", drop_first=True, shards=2).search(q, 10),
+        pointers.PointerIndex.write(words, "rotation", 2).search(q), pointers.PointerIndex.write(words, "suffix", 2).search(q),
+    ]
+    out = None
+    for form, df in zip(FORMS, found, strict=True):
+        part = df.select(F.lit(form).alias("form"), "qid", "word")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+REPEATED = ["the", "ing", "an", "er", "ation", "es"]
+
+
+@register("repeat_batch", with_(lex_sql(), "rp AS (SELECT * FROM (VALUES " + ", ".join(f"({i}::BIGINT, '{p}')" for i, p in enumerate(REPEATED)) + ") v(qid, part))", select="SELECT qid, word FROM lex JOIN rp ON word LIKE '%' || part || '%' || part || '%'"))
+def repeat_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words in which some part comes twice, for several parts."""
+    words = lexicon(spark, sf_dir)
+    q = spark.createDataFrame([(i, f"*{p}*", f"({p}).*\\1") for i, p in enumerate(REPEATED)], "qid long, pattern string, rx string")
+    return search.match_repeated(q, words, postings.pairs(words, 3), 3).select("qid", "word")
+
+
+# Single letters with their places.
+
+
+@register("tagged_answers", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))
+def tagged_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Answers from an index of letters that are known to be first, inside or last."""
+    words, q = materialize(lexicon(spark, sf_dir), "tagged"), materialize(queries(spark, sf_dir), "tagged")
+    return search.verify(search.tagged_candidates(q, words), q, words).select("qid", "word")
+
+
+# Sweeps: work and answers of all sample patterns over thresholds and block sizes, from the written index.
+
+THRESHOLDS = (1, 10, 100, 1000, 10_000, 10**9)
+
+
+def sweep_sql(n: int, block: int, thresholds: tuple[int, ...]) -> str:
+    return with_(
+        lex_sql(), pairs_sql(n, block), QUERY_SQL, pattern_grams_sql(n), RANKED_SQL, SURVIVAL_SQL,
+        "alive AS (SELECT r.qid, r.r, max(r.k) AS k, count(surv.item) AS alive FROM ranked r LEFT JOIN surv ON surv.qid = r.qid AND surv.m >= r.r GROUP BY r.qid, r.r)",
+        f"th AS (SELECT unnest([{', '.join(map(str, thresholds))}])::BIGINT AS threshold)",
+        "stops AS (SELECT threshold, qid, coalesce(min(CASE WHEN alive < threshold THEN r END), max(k)) AS s FROM alive, th GROUP BY threshold, qid)",
+        "ends AS (SELECT threshold, ranked.qid, max(s) AS s, sum(p) AS decoded FROM ranked JOIN stops USING (qid) WHERE r <= s GROUP BY threshold, ranked.qid)",
+        "cand AS (SELECT threshold, surv.qid, item FROM surv JOIN ends USING (qid) WHERE m >= s)",
+        f"found AS (SELECT threshold, c.qid, count(DISTINCT c.item) AS items, count(*) AS checked, count(*) FILTER (WHERE word LIKE replace(pattern, '*', '%')) AS answers FROM cand c JOIN lex ON lex.ord // {block} = c.item JOIN q ON q.qid = c.qid GROUP BY threshold, c.qid)",
+        select=f"SELECT {n}::BIGINT AS n, {block}::BIGINT AS block, kind, e.threshold, sum(s)::BIGINT AS lists_merged, sum(decoded)::BIGINT AS postings_decoded, coalesce(sum(items), 0)::BIGINT AS items_left, coalesce(sum(checked), 0)::BIGINT AS words_checked, coalesce(sum(answers), 0)::BIGINT AS answers FROM ends e JOIN q USING (qid) LEFT JOIN found ON found.qid = e.qid AND found.threshold = e.threshold GROUP BY kind, e.threshold",
+    )
+
+
+def sweep(spark: SparkSession, sf_dir: str, n: int, blocks_: tuple[int, ...], thresholds: tuple[int, ...], order: str = "first_seen") -> DataFrame:
+    """``n, block, kind, threshold`` and the work and answers of all queries of that kind, with one shard."""
+    words, q = lexicon(spark, sf_dir, order), materialize(queries(spark, sf_dir), "sweep")
+    out = None
+    for b in blocks_:
+        index = search.GramIndex.write(words, order, n, b, "delta", shards=1)
+        for t in thresholds:
+            work = index.search(q, t, traced=True).select(F.lit(b).cast("long").alias("block"), F.lit(t).cast("long").alias("threshold"), "qid", *SUMS)
+            out = work if out is None else out.unionByName(work)
+    sums = [F.sum(c).cast("long").alias(c) for c in SUMS]
+    return out.join(q.select("qid", "kind"), "qid").groupBy("block", "kind", "threshold").agg(*sums).select(F.lit(n).cast("long").alias("n"), "block", "kind", "threshold", *SUMS)
+
+
+SUMS = ("lists_merged", "postings_decoded", "items_left", "words_checked", "answers")
+for _n in (2, 3, 4):
+    register(f"sweep_threshold_n{_n}", sweep_sql(_n, 1, THRESHOLDS))(lambda s, d, n=_n: sweep(s, d, n, (1,), THRESHOLDS))
+BLOCKS = (1, 4, 16, 64, 256)
+register("sweep_blocks", " UNION ALL ".join(f"SELECT * FROM ({sweep_sql(3, b, (1, 1000))})" for b in BLOCKS))(lambda s, d: sweep(s, d, 3, BLOCKS, (1, 1000)))
+
+
+@register("best_points", with_(lex_sql("sorted"), QUERY_SQL, select="SELECT threshold, qid, ord, word FROM (SELECT unnest([10, 100, 1000])::BIGINT AS threshold) CROSS JOIN (" + ANSWERS_SQL.replace("SELECT qid, word", "SELECT qid, ord, word") + ")"))
+def best_points(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The fastest configurations for part patterns: sorted, four letters, no blocks."""
+    index, out = search.GramIndex.write(lexicon(spark, sf_dir, "sorted"), "sorted", 4, 1, "delta", shards=2), None
+    for t in (10, 100, 1000):
+        part = index.search(queries(spark, sf_dir), t).select(F.lit(t).cast("long").alias("threshold"), "qid", "ord", "word")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+for _n in (2, 4):
+    _traced = trace_sql(1).replace(pairs_sql(3), pairs_sql(_n)).replace(pattern_grams_sql(3), pattern_grams_sql(_n))
+    register(f"false_match_rate_n{_n}", SQL["false_match_rate"].replace(trace_sql(1), _traced))(lambda s, d, n=_n: measures.false_match_rate(search.trace(queries(s, d), lexicon(s, d), n)))
+
+
+# Other blocks as indexes, and other codes of words.
+
+_BYTES_SQL = "off AS (SELECT ord, word, n_bytes, CAST(coalesce(sum(n_bytes) OVER (ORDER BY ord ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) // 256 AS item FROM lex)"
+
+
+def byte_blocks(spark: SparkSession, sf_dir: str, budget: int = 256) -> DataFrame:
+    return lexicon(spark, sf_dir).withColumn("item", F.floor(F.col("byte_off") / budget).cast("long"))
+
+
+@register("blocks_bytes_entries", with_(lex_sql(), _BYTES_SQL, "pairs AS (SELECT DISTINCT item, unnest(" + grams_sql("f", 3) + ") AS gram FROM (SELECT item, '|' || word || '|' AS f FROM off))", entry_sql("uniform").replace("SELECT (count(*) + 1 - 1) // 1 AS n FROM lex", "SELECT max(item) + 1 AS n FROM off"), select="SELECT gram, p, b, bits FROM entry"))
+def blocks_bytes_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Entries of an index of blocks of 256 bytes."""
+    words = byte_blocks(spark, sf_dir)
+    return postings.entry_sizes(postings.pairs(words, 3), "uniform", words.agg(F.max("item")).first()[0] + 1)
+
+
+register("blocks_bytes_answers", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: search.match(queries(s, d), byte_blocks(s, d), 3).select("qid", "word"))
+register("blocks_clustered_answers", with_(lex_sql(), QUERY_SQL, select=ANSWERS_SQL))(lambda s, d: search.match(queries(s, d), blocks.clustered(lexicon(s, d)), 3, 16, 100).select("qid", "word"))
+
+
+@register("blocks_clustered_postings", with_(lex_sql(), f"cl AS (SELECT row_number() OVER (ORDER BY {_KEYS}, word) - 1 AS ord, word FROM (SELECT word, '|' || word || '|' AS f FROM lex))", pairs_sql(3, 16, source="cl"), pairs_sql(3, 16, "plain"), select="SELECT (SELECT count(*) FROM plain) AS first_seen, (SELECT count(*) FROM pairs) AS clustered"))
+def blocks_clustered_postings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Postings of blocks of 16 words in the order of the text and of blocks of like words."""
+    words = lexicon(spark, sf_dir)
+    count = lambda w, name: postings.pairs(w, 3, 16).agg(F.count("*").alias(name))
+    return count(words, "first_seen").crossJoin(count(blocks.clustered(words), "clustered"))
+
+
+@register("character_code", with_(lex_sql(), "ch AS (SELECT c, count(*) AS n FROM (SELECT unnest(string_split(word, '')) AS c FROM lex) WHERE c <> '' GROUP BY c UNION ALL SELECT 'end', count(*) FROM lex)", "qs AS (SELECT n, (sum(n) OVER () + n - 1) // n AS q, sum(n) OVER () AS total FROM ch)", select="SELECT count(*) AS characters, CAST(8 * max(total) AS BIGINT) AS plain_bits, CAST(sum(n * CASE WHEN q <= 1 THEN 0 ELSE length(bin((q - 1)::BIGINT)) END) AS BIGINT) AS coded_bits FROM qs"))
+def character_code(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What a code for single characters would make of the words."""
+    return measures.character_code(lexicon(spark, sf_dir))
+
+
+@register("gram_table_share", " UNION ALL ".join(f"SELECT n, CAST((gram_bits + pointer_bits) * 1000 // total_bits AS BIGINT) AS share_per_mille FROM ({index_size_sql(n, 1, 'uniform', 'first_seen')})" for n in (2, 3, 4)))
+def gram_table_share(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Share of the index that the grams and the pointers to their entries take."""
+    sizes = _sizes([(n, 1, "uniform") for n in (2, 3, 4)], "first_seen")[0](spark, sf_dir)
+    return sizes.select("n", F.expr("(gram_bits + pointer_bits) * 1000 div total_bits").alias("share_per_mille"))
+
+
+# Growth of a written index.
+
+_GROWN_SQL = SQL["append_equals_rebuild"][: SQL["append_equals_rebuild"].index(",\npairs AS")]
+
+
+@register("index_append", _GROWN_SQL + ",\n" + QUERY_SQL + "\nSELECT state, qid, word FROM (SELECT unnest(['base and delta', 'compacted']) AS state) CROSS JOIN (" + ANSWERS_SQL.replace("FROM lex", "FROM grown") + ")")
+def index_append(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Answers after the words of a third of the documents were added to an index of the others, before and after it is compacted."""
+    docs, q = documents(spark, sf_dir), queries(spark, sf_dir)
+    index = search.GramIndex.write(lex.build(docs.where("doc_id % 3 <> 0"), order="sorted"), "sorted", 3, 8, "doubling", drop_first=True, shards=2)
+    index = index.append(lex.build(docs.where("doc_id % 3 = 0")))
+    named = lambda i, name: i.search(q, 10).select(F.lit(name).alias("state"), "qid", "word")
+    return named(index, "base and delta").unionByName(named(index.compact(), "compacted"))
+
+
+@register("index_append_entries", _GROWN_SQL + ",\n" + pairs_sql(3, source="grown") + "\nSELECT gram, count(*) AS p FROM pairs GROUP BY gram")
+def index_append_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Postings that the coded entries of base and delta hold together."""
+    docs = documents(spark, sf_dir)
+    index = search.GramIndex.write(lex.build(docs.where("doc_id % 3 <> 0")), "first_seen", 3, 1, "uniform", shards=2)
+    return index.append(lex.build(docs.where("doc_id % 3 = 0"))).entries().groupBy("gram").agg(F.sum("p").alias("p"))
