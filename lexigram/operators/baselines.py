@@ -124,6 +124,4 @@ def column_candidates(columns: DataFrame, pats: DataFrame, n: int, bits: int | N
     need = asked.groupBy("qid").agg(F.count("*").alias("k"))
     both = asked.join(columns, "column").groupBy("qid", "bucket").agg(F.bitmap_and_agg("bitmap").alias("bitmap"), F.count("*").alias("m"))
     whole = both.join(need, "qid").where("m = k").where(F.bitmap_count("bitmap") > 0)
-    filled = whole.select("qid", "bucket", F.explode(F.sequence(F.lit(0), F.octet_length("bitmap") - 1)).alias("i"), "bitmap").withColumn("v", F.conv(F.hex(F.expr("substring(bitmap, i + 1, 1)")), 16, 10).cast("int")).where("v > 0")
-    spots = filled.select("qid", "bucket", "i", F.explode(F.filter(F.sequence(F.lit(0), F.lit(7)), lambda j: F.expr("v").bitwiseAND(F.call_function("shiftleft", F.lit(1), j)) > 0)).alias("j"))
-    return spots.select("qid", ((F.col("bucket") - 1) * 32768 + F.col("i") * 8 + F.col("j")).alias("item"))
+    return postings.items_of_bitmaps(whole)

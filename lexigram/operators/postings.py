@@ -72,6 +72,13 @@ def entries(pairs_: DataFrame, code: str, items: int, keys: tuple[str, ...] = ("
 
 
 def as_bitmap(pairs_: DataFrame) -> DataFrame:
-    """``gram, bucket, bitmap``: the same lists as bitmaps of 32,768 items each."""
+    """``gram, bucket, bitmap``: the same lists as bitmaps of 32,768 items each; buckets and bits count items from 1."""
     at, bucket = F.bitmap_bit_position("item"), F.bitmap_bucket_number("item")
     return pairs_.groupBy("gram", bucket.alias("bucket")).agg(F.bitmap_construct_agg(at).alias("bitmap"))
+
+
+def items_of_bitmaps(bitmaps: DataFrame) -> DataFrame:
+    """``qid, item`` of ``bitmaps(qid, bucket, bitmap)`` whose buckets start at 1 and whose first bit is item 0."""
+    spread = bitmaps.select("qid", "bucket", F.posexplode(F.filter(F.transform(F.sequence(F.lit(0), F.octet_length("bitmap") - 1), lambda i: F.struct(i.alias("i"), F.conv(F.hex(F.substr("bitmap", i + 1, F.lit(1))), 16, 10).cast("int").alias("v"))), lambda x: x["v"] > 0)).alias("k", "x"))
+    bits = F.filter(F.sequence(F.lit(0), F.lit(7)), lambda j: F.col("x.v").bitwiseAND(F.call_function("shiftleft", F.lit(1), j)) > 0)
+    return spread.select("qid", "bucket", "x.i", F.explode(bits).alias("j")).select("qid", ((F.col("bucket") - 1) * 32768 + F.col("i") * 8 + F.col("j")).alias("item"))

@@ -140,9 +140,10 @@ def tagged_candidates(pats: DataFrame, lexicon: DataFrame) -> DataFrame:
     asked = split.where(~ends).select("qid", letter.alias("letter"), tags.alias("tags")).distinct()
     need = asked.groupBy("qid").agg(F.count("*").alias("k"))
     lists = asked.withColumn("gram", F.explode(F.transform("tags", lambda t: F.concat(F.col("letter"), t))))
-    postings_ = lexicon.select(F.col("ord").alias("item"), F.explode(F.array_distinct(grams.tagged_unigrams("word"))).alias("gram"))
-    met = lists.join(postings_, "gram").select("qid", "letter", "tags", "item").distinct().groupBy("qid", "item").agg(F.count("*").alias("m"))
-    return met.join(need, "qid").where("m = k").select("qid", "item")
+    tagged = lexicon.select((F.col("ord") + 1).alias("item"), F.explode(F.array_distinct(grams.tagged_unigrams("word"))).alias("gram"))
+    some = lists.join(postings.as_bitmap(tagged), "gram").groupBy("qid", "letter", "tags", "bucket").agg(F.bitmap_or_agg("bitmap").alias("bitmap"))
+    every = some.groupBy("qid", "bucket").agg(F.bitmap_and_agg("bitmap").alias("bitmap"), F.count("*").alias("m")).join(need, "qid").where("m = k")
+    return postings.items_of_bitmaps(every.where(F.bitmap_count("bitmap") > 0))
 
 
 def trace(pats: DataFrame, lexicon: DataFrame, n: int = 3, block: int = 1, threshold: int | None = 1, pairs_: DataFrame | None = None) -> DataFrame:

@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lexigram.operators import lexicon as lex
+from lexigram.operators.search import GramIndex
 from lexigram.plans.storage import scratch, table
 
 
@@ -23,6 +24,14 @@ def stream(spark: SparkSession, sf_dir: str, name: str, files_a_batch: int = 1)
     return rows.withColumns({c: F.col(c).cast("timestamp") for c in zoneless}) if zoneless else rows
 
 
+def stream_of(parts: list[DataFrame]) -> DataFrame:
+    """Tables as a file stream, a batch each, in their order."""
+    spark, at = parts[0].sparkSession, scratch(parts[0].sparkSession, "stream-in")
+    for i, part in enumerate(parts):  # files come in the order of their writing
+        part.coalesce(1).write.parquet(f"{at}/part={i}")
+    return spark.readStream.schema(parts[0].schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(at)
+
+
 def run(df: DataFrame, mode: str) -> DataFrame:
     """Run to the end. With ``complete`` the last batch is the result, else all batches together."""
     spark = df.sparkSession
@@ -64,6 +73,23 @@ def lexicon_growth(texts: DataFrame, known: DataFrame | None = None, doc: str =
     return words.dropDuplicates(["word"])
 
 
+def once(events: DataFrame, key: str = "event_id", delay: str = "2 hours") -> DataFrame:
+    """Rows whose key has not come within the watermark's delay; state is dropped behind it."""
+    return events.withWatermark("ts", delay).dropDuplicatesWithinWatermark([key])
+
+
+def grow_index(texts: DataFrame, index: GramIndex, doc: str) -> GramIndex:
+    """Feed a stream of texts to a written index: the new words of every batch become a delta. A batch that is run again finds its words there."""
+    now = {"index": index}
+
+    def add(batch: DataFrame, number: int) -> None:
+        fresh = lex.vocabulary(lex.tokens(batch, "text", doc))
+        now["index"] = now["index"].append(fresh)
+
+    texts.writeStream.foreachBatch(add).option("checkpointLocation", scratch(texts.sparkSession, "stream-state")).trigger(availableNow=True).start().awaitTermination()
+    return now["index"]
+
+
 def known_tokens(texts: DataFrame, known: DataFrame) -> DataFrame:
     """Stream-static join: tokens per role that the lexicon has."""
     tokens = texts.select("role", F.explode(F.regexp_extract_all("text", F.lit("[A-Za-z]+"), F.lit(0))).alias("word"))

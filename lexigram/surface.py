@@ -295,6 +295,34 @@ def stream_user_totals(spark: SparkSession, sf_dir: str) -> DataFrame:
     return totals.groupBy("user_id").agg(F.max("n").alias("n"), F.max_by("cents", "n").alias("cents"))
 
 
+def _instants(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+@register("stream_late", TUMBLING_SQL.replace("FROM events", "FROM events WHERE ts >= TIMESTAMP '2024-01-10'"))
+def stream_late(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The third batch lies behind the watermark that the first has set when the second begins, so nothing of it counts."""
+    events = _instants(spark, sf_dir)
+    recent = F.col("ts") >= F.lit("2024-01-10").cast("timestamp")
+    counted = jobs.run(jobs.tumbling(jobs.stream_of([events.where(recent & (F.col("event_id") % 2 == i)) for i in (0, 1)] + [events.where(~recent)])), "update")
+    return counted.groupBy("start", "event_type").agg(F.max("n").alias("n"))
+
+
+@register("stream_once", "SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
+def stream_once(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every event comes in two batches and counts once."""
+    events = _instants(spark, sf_dir)
+    return jobs.run(jobs.once(jobs.stream_of([events, events]), delay="60 days"), "append").groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+@register("stream_index", "SELECT unnest(regexp_extract_all(text, '[A-Za-z]+')) AS word FROM conversations UNION SELECT unnest(regexp_extract_all(text, '[A-Za-z]+')) FROM benchmark")
+def stream_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An index of one table's words that a stream of another's texts makes grow, batch by batch."""
+    texts = table(spark, sf_dir, "conversations")
+    index = search.GramIndex.write(lex.build(table(spark, sf_dir, "benchmark"), doc="item_id"), "first_seen", 3, 1, "delta", shards=2)
+    return jobs.grow_index(jobs.stream_of([texts.where(F.col("conv_id") % 3 == i) for i in range(3)]), index, "conv_id").words().select("word")
+
+
 # Sources.
 
 
@@ -322,13 +350,13 @@ def ds_short_literal(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _source(spark, sf_dir).where(F.contains("word", F.lit("th")) & F.endswith("word", F.lit("e")))
 
 
-@register("ds_bracket", "SELECT word FROM (SELECT DISTINCT url || '[' || page_id % 3 || ']' AS word FROM pages) WHERE contains(word, '1[2]')")
+@register("ds_bracket", "SELECT word FROM (SELECT DISTINCT url || '[' || page_id % 3 || ']' AS word FROM pages) WHERE contains(word, '[2]')")
 def ds_bracket(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Literals with brackets are no classes."""
     gram_index.register(spark)
     urls = table(spark, sf_dir, "pages").select(F.concat("url", F.lit("["), (F.col("page_id") % 3).cast("string"), F.lit("]")).alias("u"))
     index = search.GramIndex.write(lex.of_column(urls, "u"), "sorted", 3, 4, "uniform", shards=2)
-    return spark.read.format("gramindex").load(index.uri).where(F.contains("word", F.lit("1[2]"))).select("word")
+    return spark.read.format("gramindex").load(index.uri).where(F.contains("word", F.lit("[2]"))).select("word")
 
 
 @register("sink_bucketed", with_(lex_sql(), select="SELECT a.word, a.occ FROM lex a JOIN lex b ON a.word = b.word"))
