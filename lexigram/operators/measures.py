@@ -37,14 +37,14 @@ def lexicon_totals(lexicon: DataFrame) -> tuple[int, int]:
     return tuple(lexicon.agg(F.count("*"), F.coalesce(F.sum("n_bytes"), F.lit(0))).first())
 
 
-def index_size(lexicon: DataFrame, n: int, block: int, code: str, drop_first: bool = False, totals: tuple[int, int] | None = None) -> DataFrame:
+def index_size(lexicon: DataFrame, n: int, block: int, code: str, drop_first: bool = False, totals: tuple[int, int] | None = None, gaps: DataFrame | None = None) -> DataFrame:
     """One row: ``n, block, code, grams, gram_bits, pointer_bits, entry_bytes, address_bits, total_bits, share``.
 
     A lexicon with a column ``item`` is indexed under that instead. The gram table holds n bytes a gram and a pointer into the entries; the address table a pointer per item; entries are whole bytes.
     """
     words, size = totals or lexicon_totals(lexicon)
     items = -(-words // block) if "item" not in lexicon.columns else (lexicon.agg(F.max("item")).first()[0] or 0) + 1
-    sized = postings.entry_sizes(postings.pairs(lexicon, n, block, drop_first=drop_first), code, items)
+    sized = postings.entry_sizes(postings.pairs(lexicon, n, block, drop_first=drop_first) if gaps is None else gaps, code, items)
     total = sized.agg(F.count("*").alias("grams"), F.sum(F.floor((F.col("bits") + 7) / 8).cast("long")).alias("entry_bytes"))
     pointer = F.col("grams") * ceil_log2(F.col("entry_bytes"))
     address = items * max(1, (size - 1).bit_length())

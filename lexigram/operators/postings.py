@@ -46,8 +46,8 @@ def from_gaps(gaps_: DataFrame) -> DataFrame:
 
 
 def entry_sizes(pairs_: DataFrame, code: str, items: int) -> DataFrame:
-    """``gram, p, b, bits`` of every entry, from closed forms; nothing is coded."""
-    g = gaps(pairs_)
+    """``gram, p, b, bits`` of every entry, from closed forms; nothing is coded. Takes gaps as well as pairs."""
+    g = pairs_ if "gap" in pairs_.columns else gaps(pairs_)
     if code == "doubling":
         facts = g.groupBy("gram").agg(F.count("*").alias("p"), F.expr("cast(percentile_disc(0.5) within group (order by gap) as bigint)").alias("b"))
     else:

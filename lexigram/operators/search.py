@@ -29,7 +29,7 @@ from lexigram.functions import grams, patterns
 from lexigram.operators import lexicon as lex
 from lexigram.operators import postings
 from lexigram.operators.shards import GramShard, Words, write_gram_shard
-from lexigram.plans.storage import Store, scratch
+from lexigram.plans.storage import Store, materialize, scratch
 
 #: Patterns that travel inside a task's closure, or are broadcast, at a time.
 BATCH_PATTERNS = 20_000
@@ -148,9 +148,9 @@ def tagged_candidates(pats: DataFrame, lexicon: DataFrame) -> DataFrame:
 
 def trace(pats: DataFrame, lexicon: DataFrame, n: int = 3, block: int = 1, threshold: int | None = 1, pairs_: DataFrame | None = None) -> DataFrame:
     """``qid, lists_merged, postings_decoded, items_left, words_checked, answers`` of every query that has grams."""
-    pairs_ = postings.pairs(lexicon, n, block) if pairs_ is None else pairs_
-    ranked = ranked_lists(pats, pairs_, n)
-    survivors = survival(ranked, pairs_)
+    pairs_ = materialize(postings.pairs(lexicon, n, block), "pairs") if pairs_ is None else pairs_
+    ranked = materialize(ranked_lists(pats, pairs_, n), "ranked")
+    survivors = materialize(survival(ranked, pairs_), "survivors")
     ends = stopped(ranked, survivors, threshold)
     left = survivors.join(ends, "qid").where("m >= s").select("qid", "item")
     words = lexicon.groupBy((F.floor(F.col("ord") / block)).cast("long").alias("item")).agg(F.count("*").alias("w"))
@@ -163,8 +163,9 @@ def trace(pats: DataFrame, lexicon: DataFrame, n: int = 3, block: int = 1, thres
 
 
 def expand_to_docs(answers: DataFrame, tokens_: DataFrame) -> DataFrame:
-    """``qid, doc``: documents with a word that answers the query."""
-    return answers.select("qid", "word").join(tokens_.select("word", "doc").distinct(), "word").select("qid", "doc").distinct()
+    """``qid, doc``: documents with a word that answers the query. Only tokens that answer some query are shuffled."""
+    some = tokens_.select("word", "doc").join(answers.select("word").distinct(), "word", "left_semi").distinct()
+    return answers.select("qid", "word").join(some, "word").select("qid", "doc").distinct()
 
 
 def docs_all_of(docs: DataFrame, queries: int) -> DataFrame:

@@ -209,3 +209,7 @@ class GramShard:
             gaps = codes.decode_array(self.payload(i), self.code, self.size(i), int(self.file.array("b")[i]), self.width)
             self.decoded[i] = gaps - 1 if self.code == "raw" else np.cumsum(gaps) - 1
         return self.decoded[i]
+
+    def places_bytes(self) -> int:
+        """Bytes of all entries."""
+        return int(self.file.array("payload_starts")[-1])

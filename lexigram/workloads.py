@@ -289,9 +289,11 @@ def index_size_sql(n: int, block: int, code: str, order: str, drop_first: bool =
 def _sizes(configs: list[tuple[int, int, str]], order: str) -> tuple[Query, str]:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         words = lexicon(spark, sf_dir, order)
-        totals, out = measures.lexicon_totals(words), None
+        totals, out, gaps = measures.lexicon_totals(words), None, {}
         for n, block, code in configs:
-            row = measures.index_size(words, n, block, code, totals=totals)
+            if (n, block) not in gaps:
+                gaps[n, block] = materialize(postings.gaps(postings.pairs(words, n, block)), "gaps")
+            row = measures.index_size(words, n, block, code, totals=totals, gaps=gaps[n, block])
             out = row if out is None else out.unionByName(row)
         return out
 
