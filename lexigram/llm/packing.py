@@ -34,6 +34,8 @@ from lexigram.llm.token_files import default_vocabulary, encoder
 
 #: Rows of the pattern table up to which it is broadcast; a larger one is joined by a shuffle on length.
 BROADCAST_PATTERNS = 200_000
+#: The encoder's memo in the pipeline, where executors hold what the stages before have left in their heaps.
+STAGE_MEMO_BYTES = 24 << 20
 
 
 class ComplementPacker:
@@ -138,15 +140,15 @@ class ComplementPacker:
         return self.patterns
 
 
-def cut_pieces(docs: DataFrame, capacity: int = 4096, vocabulary: str | None = None, end_id: int = 1, with_ids: bool = False) -> DataFrame:
-    """Encode and cut: ``part, doc_id, piece, start, length, ids_crc32`` and, if asked for, ``ids``."""
+def cut_pieces(docs: DataFrame, capacity: int = 4096, vocabulary: str | None = None, end_id: int = 1, with_ids: bool = False, memo_bytes: int | None = None) -> DataFrame:
+    """Encode and cut: ``part, doc_id, piece, start, length, ids_crc32`` and, if asked for, ``ids``; ``memo_bytes`` trades a worker's memory for time."""
     spark, vocabulary = docs.sparkSession, vocabulary or default_vocabulary()
     bounded_batches(spark)
     schema = "part int, doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<long>" * with_ids
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         claim("encoder")
-        code, pid = encoder(vocabulary, end_id), TaskContext.get().partitionId()
+        code, pid = encoder(vocabulary, end_id, memo_bytes), TaskContext.get().partitionId()
         for batch in batches:
             rows = []
             for doc_id, coded in zip(batch.column(0).to_pylist(), code.encode_all(batch.column(1).to_pylist()), strict=True):
@@ -202,9 +204,9 @@ def assemble(packed: DataFrame) -> DataFrame:
     return packed.groupBy("sequence_id").agg(parts.alias("p")).select("sequence_id", F.flatten(F.col("p.ids")).alias("ids"), F.col("p.doc_id").alias("doc_ids"))
 
 
-def pack_documents(docs: DataFrame, capacity: int = 4096, vocabulary: str | None = None, end_id: int = 1, with_ids: bool = False) -> DataFrame:
+def pack_documents(docs: DataFrame, capacity: int = 4096, vocabulary: str | None = None, end_id: int = 1, with_ids: bool = False, memo_bytes: int | None = None) -> DataFrame:
     """Encode, cut and pack ``docs(doc_id, text)``; a row per piece with its sequence and its place there."""
-    return pack_pieces(materialize(cut_pieces(docs, capacity, vocabulary, end_id, with_ids), "pieces"), capacity)
+    return pack_pieces(materialize(cut_pieces(docs, capacity, vocabulary, end_id, with_ids, memo_bytes), "pieces"), capacity)
 
 
 def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -215,4 +217,4 @@ def op10_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def pack_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pipeline stage: the packed pieces of all documents; copies of a document are packed each."""
-    return pack_documents(docs).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
+    return pack_documents(docs, memo_bytes=STAGE_MEMO_BYTES).select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")

@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from lexigram.llm.shared import Store, bounded_batches, claim, forgettable, release_memory, scratch, table, text_or_empty
 
 #: Bytes, as estimated, of a generation of a worker's memo of encoded words; two are kept, which bounds memory, never results.
-MEMO_BYTES = 24 << 20
+MEMO_BYTES = 96 << 20
 #: What an entry takes besides its letters and ids.
 MEMO_ENTRY = 150
 #: Latin letters that are their own composed form and lower-case one by one.
@@ -70,7 +70,7 @@ class WordMemoEncoder:
     Other tokenizers, told by their normaliser and pre-tokenizer (or by ``by_word=False``), get whole texts.
     """
 
-    def __init__(self, path: str, end_id: int | None = 1, by_word: bool | None = None):
+    def __init__(self, path: str, end_id: int | None = 1, by_word: bool | None = None, memo_bytes: int | None = None):
         from tokenizers import Tokenizer
         from tokenizers.pre_tokenizers import ByteLevel
 
@@ -78,7 +78,7 @@ class WordMemoEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.end = b"" if end_id is None else struct.pack("<I", end_id)
         self.by_word = works_by_word(self.tokenizer) if by_word is None else by_word
-        self.held = 0
+        self.held, self.most = 0, MEMO_BYTES if memo_bytes is None else memo_bytes
         self.memo: dict[bytes, bytes] = {}
         self.older: dict[bytes, bytes] = {}
         self.packed = [struct.pack("<I", i) for i in range(self.tokenizer.get_vocab_size())]
@@ -121,7 +121,7 @@ class WordMemoEncoder:
             return [np.array(c.ids, "<u4").tobytes() + self.end for c in whole]
         # lower case first, for fewer distinct words, unless that could make up a special token
         parts = [(data if b"<|" in data else data.lower()).split() for data in (t.encode() for t in texts)]
-        if self.held > MEMO_BYTES:
+        if self.held > self.most:
             self.memo, self.older, self.held = {}, self.memo, 0
         new = set().union(*parts).difference(self.memo)
         if new:
@@ -133,11 +133,12 @@ class WordMemoEncoder:
         return self.encode_all([text])[0]
 
 
-def encoder(path: str, end_id: int | None) -> WordMemoEncoder:
-    """One encoder per worker process, kept over its tasks."""
+def encoder(path: str, end_id: int | None, memo_bytes: int | None = None) -> WordMemoEncoder:
+    """One encoder per worker process, kept over its tasks; ``memo_bytes`` bounds a generation of its memo."""
     key = (path, end_id)
     if key not in _ENCODERS:
         _ENCODERS[key] = WordMemoEncoder(path, end_id)
+    _ENCODERS[key].most = MEMO_BYTES if memo_bytes is None else memo_bytes
     return _ENCODERS[key]
 
 
