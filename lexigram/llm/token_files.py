@@ -23,7 +23,7 @@ import os
 import re
 import struct
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -48,6 +48,18 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+class Memo(dict):
+    """Ids of parts; those of a part that is not there are worked out when it is looked up."""
+
+    def __init__(self, learn: Callable[[bytes], bytes]):
+        super().__init__()
+        self.learn = learn
+
+    def __missing__(self, part: bytes) -> bytes:
+        ids = self[part] = self.learn(part)
+        return ids
+
+
 def works_by_word(tokenizer) -> bool:
     """Whether ids of a text are those of its parts between ASCII white space: it lower-cases, makes white space plain, drops it, never joins across it."""
     spec = json.loads(tokenizer.to_str())
@@ -78,41 +90,42 @@ class WordMemoEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.end = b"" if end_id is None else struct.pack("<I", end_id)
         self.by_word = works_by_word(self.tokenizer) if by_word is None else by_word
-        self.held, self.most = 0, MEMO_BYTES if memo_bytes is None else memo_bytes
-        self.memo: dict[bytes, bytes] = {}
-        self.older: dict[bytes, bytes] = {}
+        self.most = MEMO_BYTES if memo_bytes is None else memo_bytes
+        self.forget()
         self.packed = [struct.pack("<I", i) for i in range(self.tokenizer.get_vocab_size())]
         level = ByteLevel(add_prefix_space=False, use_regex=False)
+        self.ends = {x: self._library(x) for x in (b",", b".")} if self.by_word else {}
         #: the model's letters for the bytes of two-byte Latin letters, by letter
         self.letters = {c: level.pre_tokenize_str(chr(c))[0][0] for c in range(0xC0, 0x250)}
 
-    def _library(self, words: list[bytes]) -> None:
-        coded = self.tokenizer.encode_batch_fast([w.decode() for w in words], add_special_tokens=False)
-        self.memo.update((w, b"".join([self.packed[i] for i in c.ids])) for w, c in zip(words, coded, strict=True))
-
-    def _learn(self, words: set[bytes]) -> None:
-        memo, older, packed, model, rest = self.memo, self.older, self.packed, self.tokenizer.model, []
-        self._library([b",", b"."])
-        ends = {x: memo[x] for x in (b",", b".")}
-        for w in words:
-            if w in older:
-                memo[w] = older[w]
-                continue
-            end = ends.get(w[-1:])
-            core = w[:-1] if end else w
+    def forget(self) -> None:
+        self.memo, self.older, self.held = Memo(self._ids), Memo(self._ids), 0
+
+    def _library(self, part: bytes) -> bytes:
+        return b"".join([self.packed[i] for i in self.tokenizer.encode_batch_fast([part.decode()], add_special_tokens=False)[0].ids])
+
+    def _ids(self, part: bytes) -> bytes:
+        """Ids of a part that the memo lacks."""
+        ids = self.older.get(part)
+        if ids is None:
+            end = self.ends.get(part[-1:])
+            core = part[:-1] if end else part
+            plain = None
             if core.isalpha():  # ASCII letters
                 plain = core.decode().lower()
             elif LATIN(s := core.decode()):
                 plain = s.lower().translate(self.letters)
+            if plain is None:
+                ids = self._library(part)
             else:
-                rest.append(w)
-                continue
-            ids = memo.get(core) if end else None
-            if ids is None:
-                ids = b"".join([packed[t.id] for t in model.tokenize(plain)])
-            memo[w] = ids + end if end else ids
-        self._library(rest)
-        self.held += sum(len(w) + len(memo[w]) + MEMO_ENTRY for w in words)
+                packed = self.packed
+                ids = self.memo.get(core) if end else None
+                if ids is None:
+                    ids = b"".join([packed[t.id] for t in self.tokenizer.model.tokenize(plain)])
+                if end:
+                    ids += end
+        self.held += len(part) + len(ids) + MEMO_ENTRY
+        return ids
 
     def encode_all(self, texts: list[str]) -> list[bytes]:
         """Ids of whole texts, each with the end id, as little-endian 32-bit integers."""
@@ -122,10 +135,7 @@ class WordMemoEncoder:
         # lower case first, for fewer distinct words, unless that could make up a special token
         parts = [(data if b"<|" in data else data.lower()).split() for data in (t.encode() for t in texts)]
         if self.held > self.most:
-            self.memo, self.older, self.held = {}, self.memo, 0
-        new = set().union(*parts).difference(self.memo)
-        if new:
-            self._learn(new)
+            self.memo, self.older, self.held = Memo(self._ids), self.memo, 0
         look = self.memo.__getitem__
         return [b"".join(map(look, words)) + self.end for words in parts]
 
@@ -146,7 +156,7 @@ def encoder(path: str, end_id: int | None, memo_bytes: int | None = None) -> Wor
 def _forget() -> None:
     """Drop the memos; the encoders stay."""
     for e in _ENCODERS.values():
-        e.memo, e.older, e.held = {}, {}, 0
+        e.forget()
 
 
 def _width(path: str) -> str:
