@@ -1,9 +1,12 @@
 """Operator 6: MPEG audio as a media column.
 
-Reading. Frame headers of MPEG 1, 2 and 2.5, layers I to III, are found by resynchronising: a header counts where the next one follows
-at the distance it states, or the stream ends there. ID3v1 and ID3v2 tags and the Xing, Info and VBRI tables of variable-bitrate
-streams are parsed, checksums of protected frames of layers I and III are verified (layer II is counted as unchecked), and a
-row gets its exact number of samples, its duration as a fraction and the byte offset of every frame for seeking.
+Reading. Frame headers of MPEG 1, 2 and 2.5, layers I to III, are found by resynchronising: out of step, a header counts where the next one
+follows at the distance it states, or the stream ends there; in step, one that has version, layer and sampling rate of the frame before it counts
+by itself, so the last whole frame before damage is kept. Free-format frames, which state no bitrate, get their size from the distance
+to the next header alike, where a third one confirms it or the stream ends. ID3v1 and ID3v2 tags (with unsynchronisation undone) and the Xing, Info and
+VBRI tables of variable-bitrate streams are parsed, checksums of protected frames of all three layers are verified, and a row gets
+its number of samples (without the encoder's delay and padding where the table states them), its duration in microseconds and the byte
+offset of every frame for seeking.
 
 Writing. Any payload can be stored losslessly: frames of layer III are silent, hold no coded sound, and carry the payload bytes in
 the room that the format leaves for ancillary data; the bitrate of the last frame follows what is left, so the stream is a variable-bitrate
@@ -19,7 +22,7 @@ import hashlib
 import json
 import zlib
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -37,6 +40,7 @@ RATES = {
 }
 SAMPLING = {1: (44100, 48000, 32000), 2: (22050, 24000, 16000), 2.5: (11025, 12000, 8000)}
 VERSIONS = {0: 2.5, 2: 2, 3: 1}
+ENCODERS = (b"LAME", b"Lavc", b"Lavf")  # begin the field that states delay and padding
 OWNER = b"payload\0"
 
 
@@ -51,6 +55,7 @@ class Header:
     mono: bool
     mode_extension: int
     joint: bool
+    free: int = 0  # bytes of a free-format frame without padding
 
     @property
     def samples(self) -> int:
@@ -58,10 +63,16 @@ class Header:
 
     @property
     def size(self) -> int:
+        if self.free:
+            return self.free + self.padding * (4 if self.layer == 1 else 1)
         if self.layer == 1:
             return (12 * self.bitrate * 1000 // self.rate + self.padding) * 4
         return self.samples // 8 * self.bitrate * 1000 // self.rate + self.padding
 
+    @property
+    def kind(self) -> tuple[float, int, int]:
+        return self.version, self.layer, self.rate
+
     @property
     def side(self) -> int:
         """Bytes of layer III's side information."""
@@ -71,22 +82,57 @@ class Header:
 _HEADERS: dict[bytes, Header | None] = {}
 
 
-def header(four: bytes) -> Header | None:
-    """The frame header in four bytes, if it is one; free-format streams are not."""
-    if four in _HEADERS:
-        return _HEADERS[four]
-    found = None
+def _fields(four: bytes) -> Header | None:
+    """A header with any bitrate index but the forbidden one; index 0, free format, has bitrate 0."""
     if len(four) == 4 and four[0] == 0xFF and four[1] & 0xE0 == 0xE0:
         version, layer = VERSIONS.get(four[1] >> 3 & 3), 4 - (four[1] >> 1 & 3)
         bits, rate = four[2] >> 4, four[2] >> 2 & 3
-        if version and layer < 4 and 0 < bits < 15 and rate < 3 and four[3] & 3 != 2:
-            kind = (1, layer) if version == 1 else (2, min(layer, 2))
-            found = Header(version, layer, not four[1] & 1, RATES[kind][bits - 1], SAMPLING[version][rate], four[2] >> 1 & 1, four[3] >> 6 == 3, four[3] >> 4 & 3, four[3] >> 6 == 1)
+        if version and layer < 4 and bits < 15 and rate < 3 and four[3] & 3 != 2:
+            rates = RATES[(1, layer) if version == 1 else (2, min(layer, 2))]
+            return Header(version, layer, not four[1] & 1, rates[bits - 1] if bits else 0, SAMPLING[version][rate], four[2] >> 1 & 1, four[3] >> 6 == 3, four[3] >> 4 & 3, four[3] >> 6 == 1)
+    return None
+
+
+def header(four: bytes) -> Header | None:
+    """The frame header in four bytes, if it is one that states a bitrate."""
+    if four in _HEADERS:
+        return _HEADERS[four]
+    found = _fields(four)
+    if found and not found.bitrate:
+        found = None
     if len(_HEADERS) < 65536:
         _HEADERS[four] = found
     return found
 
 
+# A free-format frame is taken to be no longer than this; the format's highest bitrates need a fraction of it.
+FREE_LONGEST = 16384
+
+
+def free_header(data: bytes, at: int, end: int, known: int = 0) -> Header | None:
+    """The free-format frame at ``at``; ``known`` is the size without padding that the stream's frames before it had."""
+    h = _fields(data[at : at + 4])
+    if h is None or h.bitrate:
+        return None
+    unit = 4 if h.layer == 1 else 1
+
+    def follows(to: int) -> Header | None:
+        next_ = _fields(data[to : to + 4])
+        return next_ if next_ and not next_.bitrate and next_.kind == h.kind else None
+
+    if known:
+        return replace(h, free=known)
+    to = at + 4 + h.side * (h.layer == 3)
+    while (to := data.find(data[at : at + 2], to, min(end, at + FREE_LONGEST) + 2)) >= 0:
+        base = to - at - h.padding * unit
+        if base > 0 and (base % unit == 0) and (second := follows(to)):
+            third = to + base + second.padding * unit
+            if third <= end < third + 4 or follows(third):
+                return replace(h, free=base)
+        to += 1
+    return None
+
+
 def _crc_table() -> list[int]:
     table_ = []
     for i in range(256):
@@ -122,16 +168,50 @@ def crc16_bits(data: bytes, bits: int) -> int:
 
 
 def checksum_holds(frame: bytes, h: Header) -> bool | None:
-    """Whether a protected frame's checksum holds; None where it has none or it is not checked."""
-    if not h.protected or h.layer == 2:
+    """Whether a protected frame's checksum holds; None where it has none."""
+    if not h.protected:
         return None
     stored = int.from_bytes(frame[4:6], "big")
     if h.layer == 3:
         return crc16(frame[2:4] + frame[6 : 6 + h.side]) == stored
-    shared = 4 * (h.mode_extension + 1) if h.joint else 32
-    bands = 32 if h.mono else shared * 2 + 32 - shared
-    bits = 4 * bands
-    return crc16_bits(frame[2:4] + frame[6 : 6 + (bits + 7) // 8], 16 + bits) == stored
+    if h.layer == 2:
+        bits = _layer2_bits(frame, h)
+    else:
+        shared = 4 * (h.mode_extension + 1) if h.joint else 32
+        bits = 4 * (32 if h.mono else shared * 2 + 32 - shared)
+    covered = frame[6 : 6 + (bits + 7) // 8]
+    return len(covered) * 8 >= bits and crc16_bits(frame[2:4] + covered, 16 + bits) == stored
+
+
+# Fixed values of layer II: how many subbands in a row have an allocation field of how many bits.
+ALLOCATION = {"full": ((11, 4), (12, 3), (7, 2)), "few": ((2, 4), (10, 3)), "low_rate": ((4, 4), (7, 3), (19, 2))}
+
+
+def _layer2_widths(h: Header) -> list[int]:
+    """Bits of the allocation field of each subband that a layer II frame codes."""
+    name, bands = "low_rate", 30
+    if h.version == 1:
+        kbit = (h.bitrate or 384) // (1 if h.mono else 2)
+        name = "few" if kbit < 56 else "full"
+        if name == "few":
+            bands = 12 if h.rate == 32000 else 8
+        else:
+            bands = 30 if kbit >= 96 and h.rate != 48000 else 27
+    return [width for n, width in ALLOCATION[name] for _ in range(n)][:bands]
+
+
+def _layer2_bits(frame: bytes, h: Header) -> int:
+    """Bits after the checksum that it covers: allocations, and the two bits of scale factor selection of every allocated subband and channel."""
+    room = int.from_bytes(frame[6:70], "big")  # 30 subbands of two channels have 188 bits at most
+    total, at, chosen = 8 * len(frame[6:70]), 0, 0
+    channels = 1 if h.mono else 2
+    for band, width in enumerate(_layer2_widths(h)):
+        alone = h.joint and band >= 4 * (h.mode_extension + 1)
+        for _ in range(1 if alone else channels):
+            at += width
+            if at <= total and room >> total - at & (1 << width) - 1:
+                chosen += 2 if alone else 1
+    return at + 2 * chosen
 
 
 @dataclass
@@ -144,14 +224,22 @@ class Stream:
     frames: list[tuple[int, Header]] = field(default_factory=list)  # those with sound, without the table's
     checked: int = 0
     bad: int = 0
-    unchecked: int = 0
     resyncs: int = 0
     skipped: int = 0
 
     @property
-    def samples(self) -> int:
+    def coded(self) -> int:
         return sum(h.samples for _, h in self.frames)
 
+    @property
+    def delay(self) -> int:
+        return (self.vbr or {}).get("delay", 0)
+
+    @property
+    def samples(self) -> int:
+        """Samples that sound: those coded less what the encoder put before and after them."""
+        return max(0, self.coded - self.delay - (self.vbr or {}).get("padding", 0))
+
     @property
     def rate(self) -> int:
         return self.frames[0][1].rate if self.frames else 0
@@ -161,10 +249,10 @@ class Stream:
         return self.samples * 1_000_000 // self.rate if self.rate else 0
 
     def seek(self, sample: int) -> int | None:
-        """Byte offset of the frame that holds a sample."""
+        """Byte offset of the frame that holds a sample, counted from the first that sounds."""
         if not self.frames or not 0 <= sample < self.samples:
             return None
-        return self.frames[sample // self.frames[0][1].samples][0]
+        return self.frames[(sample + self.delay) // self.frames[0][1].samples][0]
 
 
 def _syncsafe(b: bytes) -> int:
@@ -176,7 +264,12 @@ def _id3v2(data: bytes, out: Stream) -> int:
     if len(data) < 10 or data[:3] != b"ID3":
         return 0
     major, flags, size = data[3], data[5], _syncsafe(data[6:10])
-    end, at = min(len(data), 10 + size), 10
+    whole = min(len(data), 10 + size + (10 if flags & 0x10 else 0))
+    plain = lambda b: b.replace(b"\xff\x00", b"\xff")
+    data = data[: 10 + size]
+    if flags & 0x80 and major < 4:  # from version 4 on every frame says it for itself
+        data = data[:10] + plain(data[10:])
+    end, at = len(data), 10
     if flags & 0x40 and major >= 3 and at + 4 <= end:
         at += _syncsafe(data[at : at + 4]) if major == 4 else 4 + int.from_bytes(data[at : at + 4], "big")
     wide = 6 if major == 2 else 10
@@ -185,13 +278,16 @@ def _id3v2(data: bytes, out: Stream) -> int:
         raw = data[at + 3 : at + 6] if major == 2 else data[at + 4 : at + 8]
         n = _syncsafe(raw) if major == 4 else int.from_bytes(raw, "big")
         body = data[at + wide : min(end, at + wide + n)]
+        if major == 4:
+            body = body[4:] if data[at + 9] & 1 else body  # the length that it had
+            body = plain(body) if data[at + 9] & 2 else body
         if name == "PRIV":
             owner, _, value = body.partition(b"\0")
             out.private[owner + b"\0"] = value
         else:
             out.tags[name] = body
         at += wide + n
-    return min(len(data), 10 + size + (10 if flags & 0x10 else 0))
+    return whole
 
 
 def _table(frame: bytes, h: Header) -> dict | None:
@@ -205,6 +301,9 @@ def _table(frame: bytes, h: Header) -> dict | None:
             if flags & bit:
                 raw, at = frame[at : at + n], at + n
                 out[name] = list(raw) if name == "toc" else int.from_bytes(raw, "big")
+        if frame[at : at + 4] in ENCODERS and len(frame) >= at + 24:
+            both = int.from_bytes(frame[at + 21 : at + 24], "big")
+            out |= {"delay": both >> 12, "padding": both & 0xFFF}
         return out
     if frame[36:40] == b"VBRI":
         n = lambda a, b: int.from_bytes(frame[a:b], "big")
@@ -224,11 +323,12 @@ def parse(data: bytes) -> Stream:
         for name, a, b in (("title", 3, 33), ("artist", 33, 63), ("album", 63, 93), ("year", 93, 97), ("comment", 97, 127)):
             if value := data[end + a : end + b].rstrip(b"\0 "):
                 out.tags[name] = value
-    first, synced = True, False
+    first, synced, kind, known = True, False, None, 0
     while at + 4 <= end:
-        h = header(data[at : at + 4])
+        h = header(data[at : at + 4]) or free_header(data, at, end, known if synced else 0)
         after = at + h.size if h else 0
-        good = bool(h) and h.size >= 4 and after <= end and (synced or after == end or after + 4 > end or header(data[after : after + 4]) is not None)
+        good = bool(h) and h.size >= 4 and after <= end
+        good = good and (h.free > 0 or (synced and h.kind == kind) or after == end or after + 4 > end or header(data[after : after + 4]) is not None)
         if not good:
             if synced:
                 out.resyncs += 1
@@ -238,11 +338,10 @@ def parse(data: bytes) -> Stream:
             out.skipped += to - at
             at = to
             continue
-        synced, frame = True, data[at:after]
+        synced, kind, known, frame = True, h.kind, h.free, data[at:after]
         holds = checksum_holds(frame, h)
         out.checked += holds is not None
         out.bad += holds is False
-        out.unchecked += holds is None and h.protected
         vbr = _table(frame, h) if first else None
         if vbr:
             out.vbr = vbr
@@ -302,7 +401,7 @@ def feature(s: Stream) -> str:
     offsets = b"".join(at.to_bytes(8, "little") for at, _ in s.frames)
     kinds = sorted({(h.version, h.layer, h.rate, 1 if h.mono else 2) for _, h in s.frames})
     return json.dumps(
-        {"kinds": kinds, "frames": len(s.frames), "samples": s.samples, "duration_us": s.duration_us, "bitrates": sorted({h.bitrate for _, h in s.frames}), "vbr_frames": (s.vbr or {}).get("frames"), "vbr_bytes": (s.vbr or {}).get("bytes"), "checked": s.checked, "bad": s.bad, "resyncs": s.resyncs, "skipped": s.skipped, "tags": sorted(s.tags), "seek_crc32": zlib.crc32(offsets)},
+        {"kinds": kinds, "frames": len(s.frames), "samples": s.samples, "duration_us": s.duration_us, "bitrates": sorted({h.bitrate or h.free * 8 * h.rate // h.samples // 1000 for _, h in s.frames}), "vbr_frames": (s.vbr or {}).get("frames"), "vbr_bytes": (s.vbr or {}).get("bytes"), "checked": s.checked, "bad": s.bad, "resyncs": s.resyncs, "skipped": s.skipped, "tags": sorted(s.tags), "seek_crc32": zlib.crc32(offsets)},
         separators=(",", ":"),
     )
 
