@@ -187,13 +187,18 @@ def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.9
                 shared, bare = materialize(shared.join(sets.select("id", "signature"), "id"), "path-shared"), shared
                 discard(bare)
             found.append(_brute_force(shared.where(F.col("m") <= bucket), threshold - 0.22, threshold))
-            large = materialize(_near_hub(shared.where(F.col("m") > bucket), threshold - 0.22, threshold), "path-large")
-            used += [shared, large]
-            ended = F.col("near") & (F.lit(level >= depth - 1) | (F.col("m") >= alike * F.col("from_m")))
-            found.append(large.where(ended & (F.col("id") != F.col("hub"))).select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"), "strong"))
-            if large.where(~ended).isEmpty():
+            used.append(shared)
+            rest = shared.where(F.col("m") > bucket)
+            if level:  # members may end only in nodes that kept most of their parent, or late; the others go on without a look at the hub
+                due = F.lit(level >= depth - 1) | (F.col("m") >= alike * F.col("from_m"))
+                large = materialize(_near_hub(rest.where(due), threshold - 0.22, threshold), "path-large")
+                used.append(large)
+                found.append(large.where(F.col("near") & (F.col("id") != F.col("hub"))).select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"), "strong"))
+                on = ["node", "id", "m", "signature"]
+                rest = rest.where(~due).select(*on).unionByName(large.where(~F.col("near")).select(*on))
+            if rest.isEmpty():
                 break
-            steps = _next_split(large.where(~ended), threshold)
+            steps = _next_split(rest, threshold)
         else:
             raise RuntimeError(f"nodes of more than {bucket} members are left after {most_splits} splits")
         links = found[0]
