@@ -8,15 +8,17 @@ Sets are the distinct five-word shingles of texts; equal texts are one set with
    member are dropped, those with up to ``bucket`` members are brute-forced on their signatures, larger ones split further.
    A large node that kept ``alike`` of its parent's members holds sets that share most tokens, which more splits would not part: members
    that agree with its hub, one that a hash of the node picks, are linked to it and end there, the others are split on. After ``depth`` splits this holds
-   for every large node, and what agrees with no hub is split until it is in small nodes.
+   for every large node, and what agrees with no hub is split until it is in small nodes. A node of up to ``LOCAL`` members is split to the end by
+   one task, without a shuffle; larger ones are split, and compared with their hubs, by all tasks.
 3. Runs are repeated in rounds, two at least, until the links of a round whose signatures reach the threshold join at most a share of ``1 - recall``
-   as many pairs of components as were known. A limit of rounds or splits that is met is an error.
+   as many pairs of components as were known. The first two run together. A limit of rounds or splits that is met is an error.
 4. These links are candidates. Their connected components bound where true links can be; within each component all pairs are
    compared exactly on whole shingle sets, in blocks of bounded size, pruned by set size. That yields each set's exact number of
    links, and a spanning forest of true links, whose components are the classes.
 
 Nothing emits all pairs of a group: small nodes emit at most ``bucket**2 / 2`` candidates, large ones a star, and blocks give a count per member
-and a forest. Components are found by large-star/small-star rounds over tables in shared storage, never on the driver.
+and a forest. Components are joined within tasks first; what is left is joined by one task if it is at most ``FITS`` edges, else by large-star/small-star rounds
+over tables in shared storage, never on the driver.
 
 Defined results: a null text is an empty text; texts without words have no shingles, so each row of one is a class of its own with no
 links, however many there are; texts of fewer than five words are one shingle; equal texts always link; rows whose ``doc_id`` is null take part like others; rows that
@@ -40,6 +42,12 @@ from lexigram.llm.shingles import mix, shingle_sets, signatures
 SIGNATURE = 64
 #: Shingles that a block of the exact comparison holds.
 BLOCK = 1_000_000
+#: What a signature may agree less than the threshold in a candidate link.
+SLACK = 0.22
+#: Members of a node that one task splits to the end; larger nodes are split over all tasks.
+LOCAL = 4096
+#: Edges that one task joins at a time.
+FITS = 1 << 20
 #: Members of a large node that meet one copy of its hub.
 HUB_ROWS = 1024
 #: Stands for a null id where a row is to be found again by id and digest; a row with this id is told from it by nothing, and need not be.
@@ -81,34 +89,34 @@ def _children(nodes: np.ndarray, sigs: np.ndarray, threshold: float) -> tuple[np
     return (np.concatenate(rows), np.concatenate(out)) if rows else (np.zeros(0, np.int64), np.zeros(0, np.uint64))
 
 
-def _first_split(sets: DataFrame, runs: range, threshold: float) -> DataFrame:
-    """``node, id, parent`` for the children of the roots of these runs; ``parent`` is the size of the node split, here without bound."""
+def _first_split(sets: DataFrame, rounds: range, runs_a_round: int, threshold: float) -> DataFrame:
+    """``node, id, round`` for the children of the roots of the runs of these rounds."""
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             ids = b.column(0).to_numpy(zero_copy_only=False)
             sigs = np.frombuffer(b"".join(b.column(1).to_pylist()), np.uint32).reshape(-1, SIGNATURE)
-            for run in runs:
+            for run in range(rounds.start * runs_a_round, rounds.stop * runs_a_round):
                 root = mix(np.array([run + 1], np.uint64))
                 r, child = _children(np.broadcast_to(root, len(ids)), sigs, threshold)
-                yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r]), pa.array(np.full(len(r), 1 << 62))], ["node", "id", "parent"])
+                yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r]), pa.array(np.full(len(r), run // runs_a_round, np.int32))], ["node", "id", "round"])
 
-    return sets.select("id", "signature").mapInArrow(split, "node long, id long, parent long")
+    return sets.select("id", "signature").mapInArrow(split, "node long, id long, round int")
 
 
 def _next_split(members: DataFrame, threshold: float) -> DataFrame:
-    """The same one level down, for ``members(node, id, m, signature)`` of nodes of m members; the few rows that come here carry their signatures on."""
+    """The same one level down, for ``members(node, id, round, m, signature)`` of nodes of m members, with ``parent``, the size of the node split; signatures are carried on."""
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             nodes = b.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
             ids = b.column(1).to_numpy(zero_copy_only=False)
-            size = b.column(2).to_numpy(zero_copy_only=False)
-            sigs = np.frombuffer(b"".join(b.column(3).to_pylist()), np.uint32).reshape(-1, SIGNATURE)
+            sigs = np.frombuffer(b"".join(b.column(4).to_pylist()), np.uint32).reshape(-1, SIGNATURE)
             r, child = _children(nodes, sigs, threshold)
-            yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r]), pa.array(size[r]), pa.array([s.tobytes() for s in sigs[r]], pa.binary())], ["node", "id", "parent", "signature"])
+            of = pa.array(r)
+            yield pa.RecordBatch.from_arrays([pa.array(child.view(np.int64)), pa.array(ids[r]), b.column(2).take(of), b.column(3).take(of), b.column(4).take(of)], ["node", "id", "round", "parent", "signature"])
 
-    return members.select("node", "id", "m", "signature").mapInArrow(split, "node long, id long, parent long, signature binary")
+    return members.select("node", "id", "round", "m", "signature").mapInArrow(split, "node long, id long, round int, parent long, signature binary")
 
 
 def _grouped(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[list]]:
@@ -127,28 +135,90 @@ def _grouped(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[list
         yield held
 
 
-def _brute_force(small: DataFrame, least: float, strong: float) -> DataFrame:
-    """Candidate links ``a, b`` (a < b) within small nodes ``small(node, id, signature)`` whose signatures agree in ``least`` of all places;
-    ``strong`` if in as many as the threshold."""
+def _descend(node: np.ndarray, ids: np.ndarray, from_m: np.ndarray, sigs: np.ndarray, level: int, threshold: float, bucket: int, depth: int, alike: float, most_splits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row numbers of both ends of every candidate link below whole nodes of this level, split to the end, and whether it is strong."""
+    least = threshold - SLACK
+    row = np.arange(len(node))
+    left, right, strong = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, bool)]
 
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, ids, sig in _grouped(batches, 1):
-            s = np.frombuffer(b"".join(sig), np.uint32).reshape(-1, SIGNATURE)
-            agree = (s[:, None, :] == s[None, :, :]).mean(2)
-            i, j = np.nonzero(np.triu(agree >= least, 1))
-            if len(i):
-                x = np.array(ids)
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x[i], x[j])), pa.array(np.maximum(x[i], x[j])), pa.array(agree[i, j] >= strong)], ["a", "b", "strong"])
+    def agreeing(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        agree = np.concatenate([(sigs[x[lo : lo + 8192]] == sigs[y[lo : lo + 8192]]).mean(1) for lo in range(0, len(x), 8192)] or [np.zeros(0)])
+        near = agree >= least
+        kept = near & (x != y)
+        left.append(x[kept])
+        right.append(y[kept])
+        strong.append(agree[kept] >= threshold)
+        return near
 
-    return small.repartition("node").sortWithinPartitions("node").select("node", "id", "signature").mapInArrow(compare, "a long, b long, strong boolean")
+    while len(node):
+        if level >= most_splits:
+            raise RuntimeError(f"nodes of more than {bucket} members are left after {most_splits} splits")
+        order = np.argsort(node, kind="stable")
+        node, row, from_m = node[order], row[order], from_m[order]
+        starts = np.flatnonzero(np.concatenate([[True], node[1:] != node[:-1]]))
+        sizes = np.diff(np.append(starts, len(node)))
+        m = np.repeat(sizes, sizes)
+        small = (m > 1) & (m <= bucket)
+        of, at = node[small], row[small]
+        for d in range(1, bucket):
+            i = np.flatnonzero(of[d:] == of[:-d])
+            if not len(i):
+                break
+            agreeing(at[i], at[i + d])
+        go = m > bucket
+        if level and go.any():  # members may end only in nodes that kept most of their parent, or late; the others go on without a look at the hub
+            due = np.flatnonzero(go & ((level >= depth - 1) | (m >= alike * from_m)))
+            rank = mix(node ^ mix(ids[row].view(np.uint64)))
+            hub = row[np.flatnonzero(rank == np.repeat(np.minimum.reduceat(rank, starts), sizes))]
+            go[due[agreeing(row[due], np.repeat(hub, sizes)[due])]] = False
+        r, child = _children(node[go], sigs[row[go]], threshold)
+        node, row, from_m, level = child, row[go][r], m[go][r], level + 1
+    return np.concatenate(left), np.concatenate(right), np.concatenate(strong)
+
+
+def _whole_nodes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by their first column, in stretches of some thousand that end where a node ends."""
+    held: list[pa.RecordBatch] = []
+    rows = 0
+    for b in batches:
+        held.append(b)
+        rows += len(b)
+        if rows >= 2 * LOCAL:
+            whole = pa.concat_batches(held)
+            node = whole.column(0).to_numpy(zero_copy_only=False)
+            cut = int(np.searchsorted(node, node[-1]))
+            if cut:
+                yield whole.slice(0, cut)
+            held, rows = [whole.slice(cut)], len(whole) - cut
+    if rows:
+        yield pa.concat_batches(held)
+
+
+def _within(nodes: DataFrame, level: int, *limits) -> DataFrame:
+    """Candidate links ``a, b, strong, round`` (a < b) below ``nodes(node, id, round, from_m, signature)`` of up to ``LOCAL`` members, each worked out in one task;
+    signatures agree in ``SLACK`` less than the threshold at least, ``strong`` if in as many places as the threshold."""
+
+    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in _whole_nodes(batches):
+            node, ids, round_, from_m = (b.column(k).to_numpy(zero_copy_only=False) for k in range(4))
+            sigs = np.frombuffer(b"".join(b.column(4).to_pylist()), np.uint32).reshape(-1, SIGNATURE)
+            i, j, strong = _descend(node.view(np.uint64), ids, from_m, sigs, level, *limits)
+            links = np.stack([np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j]), strong, round_[i]], 1).astype(np.int64)
+            if len(links):
+                links = links[np.lexsort(links.T)]
+                links = links[np.append(True, (links[1:] != links[:-1]).any(1))]
+                yield pa.RecordBatch.from_arrays([pa.array(links[:, 0]), pa.array(links[:, 1]), pa.array(links[:, 2] == 1), pa.array(links[:, 3].astype(np.int32))], ["a", "b", "strong", "round"])
+
+    rows = nodes.select("node", "id", "round", "from_m", "signature").repartition("node").sortWithinPartitions("node")
+    return rows.mapInArrow(search, "a long, b long, strong boolean, round int")
 
 
 def _near_hub(large: DataFrame, least: float, strong: float) -> DataFrame:
-    """``large(node, id, hub, m, from_m, signature)`` with ``near`` and ``strong``: whether a signature agrees with that of the node's hub in as many places."""
+    """``large(node, id, round, hub, m, signature)`` with ``near`` and ``strong``: whether a signature agrees with that of the node's hub in as many places."""
     copies = F.ceil(F.col("m") / HUB_ROWS).cast("int")
     hubs = large.where("id = hub").select("node", F.col("signature").alias("of_hub"), F.explode(F.sequence(F.lit(0), copies - 1)).alias("part"))
     dealt = large.withColumn("part", F.pmod(F.xxhash64("id"), copies).cast("int"))
-    both = dealt.join(hubs, ["node", "part"]).select("node", "id", "hub", "m", "from_m", "signature", "of_hub")
+    both = dealt.join(hubs, ["node", "part"]).select("node", "id", "round", "hub", "m", "signature", "of_hub")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -156,7 +226,7 @@ def _near_hub(large: DataFrame, least: float, strong: float) -> DataFrame:
             agree = (own == hub).mean(1)
             yield pa.RecordBatch.from_arrays([*b.columns[:6], pa.array(agree >= least), pa.array(agree >= strong)], [*b.schema.names[:6], "near", "strong"])
 
-    return both.mapInArrow(compare, "node long, id long, hub long, m long, from_m long, signature binary, near boolean, strong boolean")
+    return both.mapInArrow(compare, "node long, id long, round int, hub long, m long, signature binary, near boolean, strong boolean")
 
 
 def _joined(links: DataFrame, groups: DataFrame) -> int:
@@ -169,59 +239,118 @@ def _joined(links: DataFrame, groups: DataFrame) -> int:
 def candidate_links(sets: DataFrame, threshold: float = 0.8, recall: float = 0.999, bucket: int = 40, depth: int = 6, alike: float = 0.7, runs_a_round: int = 8, most_rounds: int = 12, most_splits: int = 64) -> DataFrame:
     """Links ``a, b`` between ids of ``sets(id, signature)`` that chosen paths find, in rounds until ``recall``.
 
-    Signatures estimate similarity with a standard error of at most 0.0625, so ``threshold - 0.22`` lets all but about one link in 3,000 pass.
+    Signatures estimate similarity with a standard error of at most 0.0625, so ``SLACK`` lets all but about one link in 3,000 pass.
     """
-    spark = sets.sparkSession
     known: DataFrame | None = None
-    for round_ in range(most_rounds):
+    limits = threshold, bucket, depth, alike, most_splits
+    local = max(bucket, LOCAL)
+    done = 0
+    while done < most_rounds:
+        rounds = range(done, min(most_rounds, done + (1 if done else 2)))  # the first two are always needed and run together
+        done = rounds.stop
         found: list[DataFrame] = []
         used: list[DataFrame] = []
-        steps = _first_split(sets, range(round_ * runs_a_round, (round_ + 1) * runs_a_round), threshold)
+        steps = _first_split(sets, rounds, runs_a_round, threshold)
         for level in range(most_splits):
-            nodes = materialize(steps, "path-steps")
-            hub = F.min_by("id", F.xxhash64("node", "id")).alias("hub")
-            sizes = nodes.groupBy("node").agg(F.count("*").alias("m"), hub, F.max("parent").alias("from_m")).where("m > 1")
-            shared = materialize(nodes.join(sizes, "node"), "path-shared")
+            nodes = None
+            if not level:  # only members of nodes with company need their signatures; their parent, the root, is without bound
+                company = steps.withColumn("m", F.count("*").over(Window.partitionBy("node"))).where("m > 1")
+                shared = company.join(sets.select("id", "signature"), "id").withColumn("from_m", F.lit(1 << 62))
+            else:
+                nodes = materialize(steps, "path-steps")
+                hub = F.min_by("id", F.xxhash64("node", "id")).alias("hub")
+                sizes = nodes.groupBy("node").agg(F.count("*").alias("m"), hub, F.max("parent").alias("from_m")).where("m > 1")
+                shared = nodes.join(sizes, "node")
+            shared = materialize(shared, "path-shared")
             discard(nodes)
-            if not level:  # only members of nodes with company need their signatures
-                shared, bare = materialize(shared.join(sets.select("id", "signature"), "id"), "path-shared"), shared
-                discard(bare)
-            found.append(_brute_force(shared.where(F.col("m") <= bucket), threshold - 0.22, threshold))
             used.append(shared)
-            rest = shared.where(F.col("m") > bucket)
-            if level:  # members may end only in nodes that kept most of their parent, or late; the others go on without a look at the hub
+            found.append(_within(shared.where(F.col("m") <= local), level, *limits))
+            rest = shared.where(F.col("m") > local)
+            if rest.isEmpty():
+                break
+            on = ["node", "id", "round", "m", "signature"]
+            if level:  # as in ``_descend``, with hubs dealt out
                 due = F.lit(level >= depth - 1) | (F.col("m") >= alike * F.col("from_m"))
-                large = materialize(_near_hub(rest.where(due), threshold - 0.22, threshold), "path-large")
+                large = materialize(_near_hub(rest.where(due), threshold - SLACK, threshold), "path-large")
                 used.append(large)
-                found.append(large.where(F.col("near") & (F.col("id") != F.col("hub"))).select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"), "strong"))
-                on = ["node", "id", "m", "signature"]
+                found.append(large.where(F.col("near") & (F.col("id") != F.col("hub"))).select(F.least("id", "hub").alias("a"), F.greatest("id", "hub").alias("b"), "strong", "round"))
                 rest = rest.where(~due).select(*on).unionByName(large.where(~F.col("near")).select(*on))
-            if rest.isEmpty():
-                break
             steps = _next_split(rest, threshold)
         else:
-            raise RuntimeError(f"nodes of more than {bucket} members are left after {most_splits} splits")
+            raise RuntimeError(f"nodes of more than {local} members are left after {most_splits} splits")
         links = found[0]
         for f in found[1:]:
             links = links.unionByName(f)
-        links = materialize(links.distinct(), "path-round")
+        links = materialize(links, "path-round")
         discard(*used)
-        if known is None:
-            known = links
-            continue
-        groups = materialize(components(known), "path-groups")
-        new, total = _joined(links, groups), groups.select("root").distinct().count()
-        known = known.unionByName(links)
-        if new <= (1 - recall) * total:
-            return known
+        for round_ in rounds:
+            own = links.where(F.col("round") == round_)
+            if known is None:
+                known = own
+                continue
+            groups = materialize(components(known), "path-groups")
+            new, total = _joined(own, groups), groups.where("id = root").count()
+            discard(groups)
+            known = known.unionByName(own)
+            if new <= (1 - recall) * total:
+                return known
     raise RuntimeError(f"links were still joining components after {most_rounds} rounds")
 
 
+def _contracted(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The ends of these edges but the least of each component, and that least one."""
+    names, flat = np.unique(np.concatenate([u, v]), return_inverse=True)
+    label = np.arange(len(names))
+    a, b = flat[: len(u)], flat[len(u) :]
+    while True:
+        a, b = label[a], label[b]
+        apart = a != b
+        if not apart.any():
+            break
+        a, b = a[apart], b[apart]
+        np.minimum.at(label, np.maximum(a, b), np.minimum(a, b))
+        while (label[label] != label).any():
+            label = label[label]
+    own = label != np.arange(len(names))
+    return names[own], names[label[own]]
+
+
+def _joined_in_tasks(edges: DataFrame) -> DataFrame:
+    """``edges(u, v)`` with the same components, as stars: those of each stretch of ``FITS`` edges of a task."""
+
+    def contract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        rows = 0
+
+        def stars() -> pa.RecordBatch:
+            all_ = pa.concat_batches(held)
+            u, v = _contracted(*(all_.column(k).to_numpy(zero_copy_only=False) for k in (0, 1)))
+            return pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], ["u", "v"])
+
+        for b in batches:
+            held.append(b)
+            rows += len(b)
+            if rows >= FITS:
+                yield stars()
+                held, rows = [], 0
+        if held:
+            yield stars()
+
+    return edges.select("u", "v").mapInArrow(contract, "u long, v long")
+
+
 def components(links: DataFrame, most_rounds: int = 40) -> DataFrame:
-    """``id, root`` for every end of ``links(a, b)``: the least id of its connected component, by alternating stars."""
-    edges = materialize(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
+    """``id, root`` for every end of ``links(a, b)``: the least id of its connected component.
+
+    The first round joins what each task has read. What is left then is joined in one task if it is at most ``FITS`` edges, and by alternating stars if not.
+    """
+    edges = materialize(_joined_in_tasks(links.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))), "edges")
     last = None
-    for _ in range(most_rounds):
+    for round_ in range(1, most_rounds):
+        if round_ == 1 and edges.count() <= FITS:
+            edges, last_edges = materialize(_joined_in_tasks(edges.coalesce(1)), "edges"), edges
+            discard(last_edges)
+            break
         # large star: larger neighbours go to the least of the neighbourhood
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -238,7 +367,7 @@ def components(links: DataFrame, most_rounds: int = 40) -> DataFrame:
     else:
         raise RuntimeError(f"components still changed after {most_rounds} rounds")
     members = edges.select(F.col("u").alias("id"), F.col("v").alias("root"))
-    return members.unionByName(edges.select(F.col("v").alias("id"), F.col("v").alias("root"))).groupBy("id").agg(F.min("root").alias("root"))
+    return members.unionByName(edges.select(F.col("v").alias("id"), F.col("v").alias("root")).distinct())
 
 
 def _blocks(members: DataFrame) -> DataFrame:

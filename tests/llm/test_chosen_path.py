@@ -168,3 +168,52 @@ def test_hubs_of_large_nodes_are_dealt_out(spark, monkeypatch):
     base = [f"w{i}" for i in range(200)]
     rows = [(i, " ".join(edited(rng, base, 0.004))) for i in range(120)]
     assert run(spark, rows) == sorted(brute(rows))
+
+
+def near_copies(rng, count, share=0.012):
+    base = [f"w{i}" for i in range(120)]
+    return [(i, " ".join(edited(rng, base, share))) for i in range(count)]
+
+
+def test_nodes_that_fit_a_task_are_split_there(spark, monkeypatch):
+    rows, tables, real = near_copies(random.Random(9), 130), [], cp.materialize
+    monkeypatch.setattr(cp, "_next_split", None)
+    monkeypatch.setattr(cp, "materialize", lambda df, tag, *more: tables.append(tag) or real(df, tag, *more))
+    assert run(spark, rows) == sorted(brute(rows))
+    assert tables.count("path-shared") == 1 and tables.count("edges") <= 6
+
+
+def test_nodes_over_all_tasks_give_the_same(spark, monkeypatch):
+    monkeypatch.setattr(cp, "LOCAL", 0)
+    monkeypatch.setattr(cp, "HUB_ROWS", 7)
+    levels, real = [], cp._next_split
+    monkeypatch.setattr(cp, "_next_split", lambda *a: levels.append(1) or real(*a))
+    rows = near_copies(random.Random(10), 130)
+    assert run(spark, rows) == sorted(brute(rows))
+    assert levels
+
+
+def test_components_by_stars(spark, monkeypatch):
+    rng = random.Random(11)
+    links = [(i, i + 1) for i in range(30)] + [(100, 100 + i) for i in range(30)] + [(rng.randrange(200, 260), rng.randrange(200, 260)) for _ in range(45)]
+    both = []
+    for fits in (cp.FITS, 3):
+        monkeypatch.setattr(cp, "FITS", fits)
+        both.append(sorted(map(tuple, cp.components(spark.createDataFrame(links, "a long, b long")).collect())))
+    u, v = cp._contracted(*(np.array(x) for x in zip(*links, strict=True)))
+    assert both[0] == both[1] == sorted({*zip(u.tolist(), v.tolist(), strict=True), *((r, r) for r in v.tolist())})
+
+
+def test_splits_of_a_group_of_near_copies_grow_with_its_size(monkeypatch):
+    rng, made, real = np.random.default_rng(12), [], cp._children
+    monkeypatch.setattr(cp, "_children", lambda *a: made.append(len((out := real(*a))[0])) or out)
+    totals = []
+    for size in (1000, 4000):
+        sigs = np.broadcast_to(rng.integers(0, 1 << 32, 64, np.uint32), (size, 64)).copy()
+        other = rng.random(sigs.shape) < 0.06
+        sigs[other] = rng.integers(0, 1 << 32, other.sum(), np.uint32)
+        made.clear()
+        for run_ in range(16):
+            cp._descend(np.full(size, run_ + 1, np.uint64), np.arange(size), np.full(size, 1 << 62), sigs, 0, 0.8, 40, 6, 0.7, 64)
+        totals.append(sum(made))
+    assert totals[1] < 6 * totals[0]  # in proportion: 4, as the square: 16
