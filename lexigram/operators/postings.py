@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from lexigram.functions import codes, grams
+from lexigram.plans.sides import dealt
 
 
 def item_of(lexicon: DataFrame, block: int = 1) -> Column:
@@ -17,7 +18,7 @@ def item_of(lexicon: DataFrame, block: int = 1) -> Column:
 
 def pairs(lexicon: DataFrame, n: int, block: int = 1, marked: bool = True, drop_first: bool = False) -> DataFrame:
     """Distinct ``gram, item``; an item is a word or a block of ``block`` neighbours, in which a repeat counts once."""
-    return lexicon.select(item_of(lexicon, block).alias("item"), F.explode(F.array_distinct(grams.of_word("word", n, marked, drop_first))).alias("gram")).distinct()
+    return dealt(lexicon.select(item_of(lexicon, block).alias("item"), F.explode(F.array_distinct(grams.of_word("word", n, marked, drop_first))).alias("gram")).distinct())
 
 
 #: Items of a stretch within which windows over a list run, so that the list of a frequent gram is many tasks.

@@ -29,11 +29,9 @@ from lexigram.functions import grams, patterns
 from lexigram.operators import lexicon as lex
 from lexigram.operators import postings
 from lexigram.operators.shards import GramShard, Words, write_gram_shard
+from lexigram.plans.sides import BATCH_PATTERNS, dealt, few, sent
 from lexigram.plans.storage import Store, materialize, scratch
 
-#: Patterns that travel inside a task's closure, or are broadcast, at a time.
-BATCH_PATTERNS = 20_000
-
 
 def ranked_lists(pats: DataFrame, pairs_: DataFrame, n: int, skip_prefix: bool = False) -> DataFrame:
     """``qid, gram, p, r, k``: lists of each query, shortest first; queries with a gram that the index lacks are left out."""
@@ -53,19 +51,26 @@ def missing_grams(pats: DataFrame, pairs_: DataFrame, n: int) -> DataFrame:
 
 def candidates(pats: DataFrame, pairs_: DataFrame, n: int, skip_prefix: bool = False) -> DataFrame:
     """``qid, item`` in all lists of the query (no threshold). Only items of the shortest list are followed into the others."""
-    ranked = ranked_lists(pats, pairs_, n, skip_prefix)
-    first = ranked.where("r = 1").join(pairs_, "gram").select("qid", "item", "k")
-    rest = first.join(ranked.where("r > 1").select("qid", "gram"), "qid").join(pairs_, ["gram", "item"]).groupBy("qid", "item").agg(F.count("*").alias("m"))
+    ranked, small = materialize(ranked_lists(pats, pairs_, n, skip_prefix), "ranked"), few(pats)
+    first = pairs_.join(sent(ranked.where("r = 1"), small), "gram").select("qid", "item", "k")
+    rest = dealt(followed(ranked, first, pairs_, small).groupBy("qid", "item").agg(F.count("*").alias("m")))
     return first.join(rest, ["qid", "item"], "left").where(F.coalesce("m", F.lit(0)) == F.col("k") - 1).select("qid", "item")
 
 
-def survival(ranked: DataFrame, pairs_: DataFrame) -> DataFrame:
-    """``qid, item, m``: the item is in the m shortest lists of the query, and not in the next."""
-    first = ranked.where("r = 1").join(pairs_, "gram").select("qid", "item")
-    later = first.join(ranked.where("r > 1").select("qid", "gram", "r"), "qid").join(pairs_, ["gram", "item"]).select("qid", "item", "r")
+def followed(ranked: DataFrame, first: DataFrame, pairs_: DataFrame, small: bool) -> DataFrame:
+    """``qid, item, r``: items of the shortest list that are in the others as well. Only lists that are asked for are shuffled."""
+    rest = ranked.where("r > 1").select("qid", "gram", "r")
+    lists = dealt(pairs_.join(sent(rest.select("gram").distinct(), small), "gram", "left_semi"))
+    return first.join(sent(rest, small), "qid").join(lists, ["gram", "item"]).select("qid", "item", "r")
+
+
+def survival(ranked: DataFrame, pairs_: DataFrame, small: bool = False) -> DataFrame:
+    """``qid, item, m``: the item is in the m shortest lists of the query, and not in the next. ``small``: the lists are few enough to be sent to every task."""
+    first = pairs_.join(sent(ranked.where("r = 1"), small), "gram").select("qid", "item")
+    later = followed(ranked, first, pairs_, small)
     chain = later.withColumn("nth", F.row_number().over(Window.partitionBy("qid", "item").orderBy("r")) + 1)
     run = chain.where("nth = r").groupBy("qid", "item").agg(F.max("r").alias("m"))
-    return first.join(run, ["qid", "item"], "left").select("qid", "item", F.coalesce("m", F.lit(1)).alias("m"))
+    return first.join(dealt(run), ["qid", "item"], "left").select("qid", "item", F.coalesce("m", F.lit(1)).alias("m"))
 
 
 def stopped(ranked: DataFrame, survivors: DataFrame, threshold: int | None) -> DataFrame:
@@ -79,7 +84,7 @@ def stopped(ranked: DataFrame, survivors: DataFrame, threshold: int | None) -> D
 
 def verify(cands: DataFrame, pats: DataFrame, lexicon: DataFrame, block: int = 1, matcher: str = "like") -> DataFrame:
     """``qid, ord, word`` of candidates that match in full; blocks are opened through their ordinals."""
-    word = lexicon.select(postings.item_of(lexicon, block).alias("item"), "ord", "word")
+    word = dealt(lexicon.select(postings.item_of(lexicon, block).alias("item"), "ord", "word"))
     if matcher == "like":
         return cands.join(word, "item").join(patterns.shapes(pats), "qid").where(patterns.MATCHES).select("qid", "ord", "word")
     joined = cands.join(word, "item").join(pats.select("qid", patterns.to_regex("pattern").alias("rx")), "qid")
@@ -93,12 +98,12 @@ def without_grams(pats: DataFrame, n: int) -> DataFrame:
 
 def match(pats: DataFrame, lexicon: DataFrame, n: int = 3, block: int = 1, threshold: int | None = 1, pairs_: DataFrame | None = None) -> DataFrame:
     """``qid, ord, word``: the answers. Patterns without grams are matched against all words."""
-    pairs_ = postings.pairs(lexicon, n, block) if pairs_ is None else pairs_
+    pairs_ = postings.pairs(lexicon, n, block) if pairs_ is None else dealt(pairs_)
     if threshold == 1:
         cands = candidates(pats, pairs_, n)
     else:
-        ranked = ranked_lists(pats, pairs_, n)
-        survivors = survival(ranked, pairs_)
+        ranked = materialize(ranked_lists(pats, pairs_, n), "ranked")
+        survivors = survival(ranked, pairs_, few(pats))
         cands = survivors.join(stopped(ranked, survivors, threshold), "qid").where("m >= s").select("qid", "item")
     found = verify(cands, pats, lexicon, block)
     return found.unionByName(scan(lexicon, without_grams(pats, n)))
@@ -148,9 +153,9 @@ def tagged_candidates(pats: DataFrame, lexicon: DataFrame) -> DataFrame:
 
 def trace(pats: DataFrame, lexicon: DataFrame, n: int = 3, block: int = 1, threshold: int | None = 1, pairs_: DataFrame | None = None) -> DataFrame:
     """``qid, lists_merged, postings_decoded, items_left, words_checked, answers`` of every query that has grams."""
-    pairs_ = materialize(postings.pairs(lexicon, n, block), "pairs") if pairs_ is None else pairs_
+    pairs_ = dealt(materialize(postings.pairs(lexicon, n, block), "pairs") if pairs_ is None else pairs_)
     ranked = materialize(ranked_lists(pats, pairs_, n), "ranked")
-    survivors = materialize(survival(ranked, pairs_), "survivors")
+    survivors = materialize(survival(ranked, pairs_, few(pats)), "survivors")
     ends = stopped(ranked, survivors, threshold)
     left = survivors.join(ends, "qid").where("m >= s").select("qid", "item")
     words = lexicon.groupBy((F.floor(F.col("ord") / block)).cast("long").alias("item")).agg(F.count("*").alias("w"))
@@ -165,7 +170,7 @@ def trace(pats: DataFrame, lexicon: DataFrame, n: int = 3, block: int = 1, thres
 def expand_to_docs(answers: DataFrame, tokens_: DataFrame) -> DataFrame:
     """``qid, doc``: documents with a word that answers the query. Only tokens that answer some query are shuffled."""
     some = tokens_.select("word", "doc").join(answers.select("word").distinct(), "word", "left_semi").distinct()
-    return answers.select("qid", "word").join(some, "word").select("qid", "doc").distinct()
+    return answers.select("qid", "word").join(dealt(some), "word").select("qid", "doc").distinct()
 
 
 def docs_all_of(docs: DataFrame, queries: int) -> DataFrame:
