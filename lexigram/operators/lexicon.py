@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from lexigram.plans.sides import dealt
 from lexigram.plans.storage import materialize
 
 TOKENS = {"ascii": r"[A-Za-z]+", "unicode": r"[\p{L}\p{N}]+", "html": r"[A-Za-z]+"}
@@ -65,7 +66,7 @@ def of_column(df: DataFrame, column: str, order: str = "sorted") -> DataFrame:
 
 def fetch(lexicon: DataFrame, items: DataFrame) -> DataFrame:
     """Words of ``items(ord)``: the address table is a join on the ordinal."""
-    return items.join(lexicon.select("ord", "word"), "ord")
+    return items.join(dealt(lexicon.select("ord", "word")), "ord")
 
 
 def shards(words: int, shard_words: int = SHARD_WORDS) -> int:
