@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from lexigram.functions import grams, patterns
 from lexigram.functions.grams import MARKER
 from lexigram.operators import postings, search
+from lexigram.plans.sides import BATCH_PATTERNS, dealt, sent
 
 
 scan = search.scan
@@ -42,10 +43,11 @@ def rotation_ranges(rots: DataFrame, pats: DataFrame) -> DataFrame:
 def starts(texts: DataFrame, pieces: DataFrame) -> DataFrame:
     """``texts`` with each ``fragment`` of ``pieces`` that its column ``text`` starts with, by equality of beginnings of the lengths asked for."""
     some = pieces.select("fragment").distinct()
-    lengths = sorted(r[0] for r in some.select(F.char_length("fragment")).distinct().collect())  # at most the length of the longest pattern
+    counts = dict(map(tuple, some.groupBy(F.char_length("fragment")).count().collect()))  # at most as many rows as the longest pattern has characters
+    lengths, small = sorted(counts), sum(counts.values()) <= BATCH_PATTERNS
     fitting = F.filter(F.array(*[F.lit(n) for n in lengths or [0]]), lambda n: n <= F.char_length("text"))
     cut = texts.withColumn("__n", F.explode(fitting)).withColumn("fragment", F.substr("text", F.lit(1), F.col("__n"))).drop("__n")
-    return cut.join(some, "fragment")
+    return dealt(cut).join(sent(some, small), "fragment")
 
 
 def rotation_match(rots: DataFrame, pats: DataFrame, lexicon: DataFrame) -> DataFrame:
