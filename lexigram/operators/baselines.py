@@ -9,6 +9,7 @@ from lexigram.functions import grams, patterns
 from lexigram.functions.grams import MARKER
 from lexigram.operators import postings, search
 from lexigram.plans.sides import BATCH_PATTERNS, dealt, sent
+from lexigram.plans.storage import materialize
 
 
 scan = search.scan
@@ -52,7 +53,7 @@ def starts(texts: DataFrame, pieces: DataFrame) -> DataFrame:
 
 def rotation_match(rots: DataFrame, pats: DataFrame, lexicon: DataFrame) -> DataFrame:
     """Answers by rotations: the fragment with the fewest rotations gives the candidates, the matcher the answers."""
-    best = rotation_ranges(rots, pats).groupBy("qid").agg(F.min_by("fragment", F.struct("hits", "fragment")).alias("fragment"))
+    best = materialize(rotation_ranges(rots, pats).groupBy("qid").agg(F.min_by("fragment", F.struct("hits", "fragment")).alias("fragment")), "fragments")
     cands = starts(rots.select(F.col("rotation").alias("text"), "ord"), best).join(best, "fragment").select("qid", F.col("ord").alias("item")).distinct()
     return search.verify(cands, pats, lexicon)
 
