@@ -123,7 +123,7 @@ def scan(lexicon: DataFrame, pats: DataFrame, at_once: int = BATCH_PATTERNS) ->
 
 def match_repeated(pats: DataFrame, lexicon: DataFrame, pairs_: DataFrame, n: int) -> DataFrame:
     """``qid, ord, word`` for ``pats(qid, pattern, rx)``: the literal pattern filters, a regular expression with back-references decides."""
-    found = candidates(pats, pairs_, n).join(lexicon.select(F.col("ord").alias("item"), "ord", "word"), "item").select("qid", "ord", "word")
+    found = candidates(pats, pairs_, n).join(dealt(lexicon.select(F.col("ord").alias("item"), "ord", "word")), "item").select("qid", "ord", "word")
     return found.unionByName(scan(lexicon, without_grams(pats, n))).join(pats.select("qid", "rx"), "qid").where("word rlike rx").select("qid", "ord", "word")
 
 

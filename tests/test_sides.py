@@ -18,7 +18,7 @@ def gathered(df):
             yield "\n".join(lines[i:end])
 
 
-@pytest.mark.parametrize("name", ["docs_all_of", "repeat_query", "rotation_ranges_relational", "substring_query", "column_c_name", "rotation_simple", "overlap_false_match"])
+@pytest.mark.parametrize("name", ["docs_all_of", "repeat_query", "rotation_ranges_relational", "substring_query", "column_c_name", "rotation_simple", "overlap_false_match", "repeat_batch"])
 def test_nothing_exploded_is_gathered(spark, name):
     found = entry.queries()[name](spark, SF)
     assert not [x for x in gathered(found) if "Generate explode" in x and "FileScan" in x]
