@@ -66,6 +66,12 @@ def materialize(df: DataFrame, tag: str, codec: str = "snappy") -> DataFrame:
     return out
 
 
+def is_folder(spark: SparkSession, path: str) -> bool:
+    """Whether a table is a folder of files or one file, asked of the file system that the cluster has for it."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(at).isDirectory()
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -13,13 +13,15 @@ from pyspark.sql import functions as F
 
 from lexigram.operators import lexicon as lex
 from lexigram.operators.search import GramIndex
-from lexigram.plans.storage import scratch, table
+from lexigram.plans.sides import dealt
+from lexigram.plans.storage import is_folder, materialize, scratch, table
 
 
 def stream(spark: SparkSession, sf_dir: str, name: str, files_a_batch: int = 1) -> DataFrame:
-    """A table of the folder as a file stream."""
-    schema = table(spark, sf_dir, name).schema
-    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_a_batch).option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
+    """A table as a file stream: the one file of its name, or all files of the folder of its name."""
+    schema, at = table(spark, sf_dir, name).schema, f"{sf_dir}/{name}.parquet"
+    files = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_a_batch)
+    rows = files.parquet(at) if is_folder(spark, at) else files.option("pathGlobFilter", f"{name}.parquet").parquet(sf_dir)
     zoneless = [c for c, kind in rows.dtypes if kind == "timestamp_ntz"]  # watermarks need instants
     return rows.withColumns({c: F.col(c).cast("timestamp") for c in zoneless}) if zoneless else rows
 
@@ -65,6 +67,11 @@ def sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
     return marked.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n")).select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
 
 
+def _stored(known: DataFrame) -> DataFrame:
+    """The words of a static lexicon, which every batch reads again."""
+    return dealt(materialize(known.select("word"), "known"))
+
+
 def lexicon_growth(texts: DataFrame, known: DataFrame | None = None, doc: str = "conv_id") -> DataFrame:
     """New words of a stream of texts: state holds one flag a word; a static lexicon takes out the words known before."""
     words = lex.tokens(texts, "text", doc).select("word")
@@ -93,7 +100,7 @@ def grow_index(texts: DataFrame, index: GramIndex, doc: str) -> GramIndex:
 def known_tokens(texts: DataFrame, known: DataFrame) -> DataFrame:
     """Stream-static join: tokens per role that the lexicon has."""
     tokens = texts.select("role", F.explode(F.regexp_extract_all("text", F.lit("[A-Za-z]+"), F.lit(0))).alias("word"))
-    return tokens.join(known.select("word"), "word").groupBy("role").agg(F.count("*").alias("n"))
+    return tokens.join(_stored(known), "word").groupBy("role").agg(F.count("*").alias("n"))
 
 
 def follow_ups(events: DataFrame, later: DataFrame, minutes: int = 30) -> DataFrame:
