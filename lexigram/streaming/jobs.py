@@ -76,7 +76,7 @@ def lexicon_growth(texts: DataFrame, known: DataFrame | None = None, doc: str =
     """New words of a stream of texts: state holds one flag a word; a static lexicon takes out the words known before."""
     words = lex.tokens(texts, "text", doc).select("word")
     if known is not None:
-        words = words.join(known.select("word"), "word", "left_anti")
+        words = words.join(_stored(known), "word", "left_anti")
     return words.dropDuplicates(["word"])
 
 

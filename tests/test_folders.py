@@ -9,7 +9,7 @@ from tests.conftest import SF
 from tests.harness import spark_rows
 
 
-@pytest.mark.parametrize("name", ["stream_known_tokens"])
+@pytest.mark.parametrize("name", ["stream_known_tokens", "stream_lexicon"])
 def test_stream_reads_a_table_of_many_files(spark, tmp_path, name):
     for t in ("documents", "pages"):
         os.symlink(f"{SF}/{t}.parquet", tmp_path / f"{t}.parquet")
