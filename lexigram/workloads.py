@@ -14,6 +14,7 @@ from lexigram.functions import codes, grams, patterns
 from lexigram.operators import baselines, blocks, measures, pointers, postings, search, sorted_lexicon, updates, workload
 from lexigram.operators import lexicon as lex
 from lexigram.plans import planner
+from lexigram.plans.sides import dealt, few, sent
 from lexigram.plans.storage import materialize, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -734,7 +735,7 @@ def tagged_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return search.verify(search.tagged_candidates(q, words), q, words).select("qid", "word")
 
 
-# Sweeps: work and answers of all sample patterns over thresholds and block sizes, from the written index.
+# Sweeps: work and answers of all sample patterns, over thresholds from the written index, over block sizes from relational search.
 
 THRESHOLDS = (1, 10, 100, 1000, 10_000, 10**9)
 
@@ -765,11 +766,37 @@ def sweep(spark: SparkSession, sf_dir: str, n: int, blocks_: tuple[int, ...], th
     return out.join(q.select("qid", "kind"), "qid").groupBy("block", "kind", "threshold").agg(*sums).select(F.lit(n).cast("long").alias("n"), "block", "kind", "threshold", *SUMS)
 
 
+def block_sweep(spark: SparkSession, sf_dir: str, n: int, blocks_: tuple[int, ...], thresholds: tuple[int, ...]) -> DataFrame:
+    """The same for many block sizes, in as many tasks as there are. Lists that no pattern asks for are left out; those of blocks come from those of words.
+
+    Answers depend on no parameter, so they are found once; the words of a block follow from its number.
+    """
+    words, q = materialize(lexicon(spark, sf_dir), "sweep-words"), materialize(queries(spark, sf_dir), "sweep")
+    total, small = words.count(), few(q)
+    asked = patterns.pattern_grams(q, n).select("gram").distinct()
+    lists = dealt(materialize(postings.pairs(words, n).join(sent(asked, small), "gram", "left_semi"), "lists"))
+    answers = materialize(search.match(q, words, n, pairs_=lists).groupBy("qid").agg(F.count("*").alias("answers")), "answers")
+    zero, out = lambda c: F.coalesce(F.col(c), F.lit(0)), None
+    for b in blocks_:
+        pairs_ = lists if b == 1 else dealt(materialize(lists.select("gram", F.floor(F.col("item") / b).cast("long").alias("item")).distinct(), "lists"))
+        ranked = materialize(search.ranked_lists(q, pairs_, n), "ranked")
+        survivors = materialize(search.survival(ranked, pairs_, small), "survivors")
+        inside = F.least(F.lit(b).cast("long"), F.lit(total).cast("long") - F.col("item") * b)
+        for t in thresholds:
+            ends = search.stopped(ranked, survivors, t)
+            left = survivors.join(ends, "qid").where("m >= s").groupBy("qid").agg(F.count("*").alias("items_left"), F.sum(inside).alias("words_checked"))
+            work = ends.withColumnsRenamed({"s": "lists_merged", "decoded": "postings_decoded"}).join(left, "qid", "left").join(answers, "qid", "left").join(q.select("qid", "kind"), "qid")
+            row = work.groupBy("kind").agg(*[F.sum(zero(c)).cast("long").alias(c) for c in SUMS])
+            row = row.select(*[F.lit(v).cast("long").alias(c) for c, v in (("n", n), ("block", b))], "kind", F.lit(t).cast("long").alias("threshold"), *SUMS)
+            out = row if out is None else out.unionByName(row)
+    return out
+
+
 SUMS = ("lists_merged", "postings_decoded", "items_left", "words_checked", "answers")
 for _n in (2, 3, 4):
     register(f"sweep_threshold_n{_n}", sweep_sql(_n, 1, THRESHOLDS))(lambda s, d, n=_n: sweep(s, d, n, (1,), THRESHOLDS))
 BLOCKS = (1, 4, 16, 64, 256)
-register("sweep_blocks", " UNION ALL ".join(f"SELECT * FROM ({sweep_sql(3, b, (1, 1000))})" for b in BLOCKS))(lambda s, d: sweep(s, d, 3, BLOCKS, (1, 1000)))
+register("sweep_blocks", " UNION ALL ".join(f"SELECT * FROM ({sweep_sql(3, b, (1, 1000))})" for b in BLOCKS))(lambda s, d: block_sweep(s, d, 3, BLOCKS, (1, 1000)))
 
 
 @register("best_points", with_(lex_sql("sorted"), QUERY_SQL, select="SELECT threshold, qid, ord, word FROM (SELECT unnest([10, 100, 1000])::BIGINT AS threshold) CROSS JOIN (" + ANSWERS_SQL.replace("SELECT qid, word", "SELECT qid, ord, word") + ")"))
