@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from lexigram.functions import codes, grams
 from lexigram.operators import blocks as blk
 from lexigram.operators import postings
+from lexigram.plans.sides import dealt
+from lexigram.plans.storage import materialize
 
 
 def ceil_log2(x: Column) -> Column:
@@ -92,6 +94,26 @@ def false_match_rate(traced: DataFrame) -> DataFrame:
     return total.select("checked", "answers", F.expr("(checked - answers) * 1000000 div greatest(checked, 1)").alias("false_per_million"))
 
 
+def overlap_matches(lexicon: DataFrame, n: int) -> DataFrame:
+    """``pairs_, apart``: words with both overlapping n-grams of an (n+1)-gram of the lexicon, and how many of them lack it.
+
+    Two n-grams of a word that share n-1 letters are neighbours in it, so that it has the longer gram, unless those letters come twice in it. So only words
+    with such a repeat are joined with themselves; all others give as many pairs as they have longer grams.
+    """
+    words = lexicon.select("word")
+    shared = grams.of_word("word", n - 1)
+    twice = materialize(words.where(F.size(shared) > F.size(F.array_distinct(shared))), "twice")
+    each = lambda df, k, name: df.select("word", F.explode(F.array_distinct(grams.of_word("word", k))).alias(name))
+    left, right = each(twice, n, "a").withColumn("mid", F.substring("a", 2, n - 1)), each(twice, n, "b").withColumn("mid", F.substring("b", 1, n - 1))
+    formed = left.join(dealt(right), ["word", "mid"]).select("word", F.concat("a", F.substring("b", n, 1)).alias("g"))
+    lacking = formed.join(dealt(each(twice, n + 1, "g")), ["word", "g"], "left_anti")
+    asked = dealt(each(words, n + 1, "g").select("g").distinct())
+    apart = lacking.join(asked, "g", "left_semi").select(F.lit(1).cast("long").alias("pairs_"), F.lit(1).cast("long").alias("apart"))
+    whole = words.select(F.size(F.array_distinct(grams.of_word("word", n + 1))).cast("long").alias("pairs_"), F.lit(0).cast("long").alias("apart"))
+    zero = lambda c: F.coalesce(F.sum(c), F.lit(0).cast("long")).alias(c)
+    return whole.unionByName(apart).agg(zero("pairs_"), zero("apart"))
+
+
 def character_code(lexicon: DataFrame) -> DataFrame:
     """``characters, plain_bits, coded_bits``: the words and their terminators under a code whose lengths are the logarithms of the shares, rounded up."""
     letters = lexicon.select(F.explode(F.split(F.concat("word", F.lit("\0")), "")).alias("c")).where("c <> ''").groupBy("c").agg(F.count("*").alias("n"))

@@ -173,13 +173,7 @@ def gram_census(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("overlap_false_match", with_(lex_sql("sorted"), pairs_sql(4), "fives AS (SELECT DISTINCT ord AS item, unnest(" + grams_sql("f", 5) + ") AS g FROM (SELECT ord, '|' || word || '|' AS f FROM lex))", "asked AS (SELECT DISTINCT g FROM fives)", select="SELECT count(*) AS pairs_, count(*) FILTER (WHERE x.item IS NULL) AS apart FROM (SELECT a.item, asked.g FROM asked JOIN pairs a ON a.gram = substr(g, 1, 4) JOIN pairs b ON b.gram = substr(g, 2, 4) AND b.item = a.item) c LEFT JOIN fives x ON x.item = c.item AND x.g = c.g"))
 def overlap_false_match(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words that have both overlapping 4-grams of a 5-gram, and how many of them lack the 5-gram itself."""
-    words = lexicon(spark, sf_dir, "sorted")
-    four = postings.pairs(words, 4)
-    five = postings.pairs(words, 5).select("item", F.col("gram").alias("g"))
-    asked = five.select("g").distinct().select("g", F.substring("g", 1, 4).alias("a"), F.substring("g", 2, 4).alias("b"))
-    both = asked.join(four.select(F.col("gram").alias("a"), "item"), "a").join(four.select(F.col("gram").alias("b"), "item"), ["b", "item"]).select("item", "g")
-    joined = both.join(five.withColumn("there", F.lit(1)), ["item", "g"], "left")
-    return joined.agg(F.count("*").alias("pairs_"), F.count_if(F.col("there").isNull()).alias("apart"))
+    return measures.overlap_matches(lexicon(spark, sf_dir, "sorted"), 4)
 
 
 @register("gram_distance", with_(lex_sql(), "near AS (SELECT a.word AS a, b.word AS b, list_distinct(" + grams_sql("'|' || a.word || '|'", 2) + ") AS x, list_distinct(" + grams_sql("'|' || b.word || '|'", 2) + ") AS y FROM lex a JOIN lex b ON b.ord = a.ord + 1)", select="SELECT a, b, len(x) + len(y) - 2 * len(list_intersect(x, y)) AS distance FROM near"))
